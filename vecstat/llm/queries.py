@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import decontaminate as dc
-from . import exactdedup, mixing, neardup, quality, tokencount
+from . import exactdedup, htmltext, mixing, neardup, quality, suffixdedup, surrogates, tokencount, toxicity
 from .common import is_held_out, table
 
 
@@ -20,6 +20,11 @@ def op1_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = suffixdedup.suffix_dedup(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return found.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), "kept_sha256")
+
+
 def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     model = quality.fit(docs, table(spark, sf_dir, "labels"))
@@ -32,6 +37,12 @@ def op4_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return plan.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"), "copies", "shards")
 
 
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    scored = toxicity.toxicity_scores(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+    return scored.select("doc_id", is_held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= toxicity.THRESHOLD).cast("int").alias("predicted"))
+
+
 def op6_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = neardup.near_components(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return found.select("doc_id", F.col("n").alias("n_shingles"), F.col("component").alias("component_id"), (F.col("doc_id") == F.col("component")).alias("kept"))
@@ -47,4 +58,21 @@ def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups.select("doc_id", "keep_id", F.col("members").alias("group_size"), (F.col("doc_id") == F.col("keep_id")).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"))
 
 
-QUERIES = {f.__name__: f for f in (op1_decontaminate, op3_quality, op4_mix_sources, op6_minhash, op7_token_counts, op8_exact_dedup)}
+def op9_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = htmltext.extracted(table(spark, sf_dir, "pages").select("page_id", "url", "html"))
+    return pages.select("page_id", "url", "text", F.char_length("text").cast("long").alias("n_chars"))
+
+
+def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = surrogates.with_surrogates(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return done.select(
+        "doc_id", "text", F.size("mentions").cast("long").alias("n_entities"),
+        F.size(F.array_distinct(F.transform("mentions", lambda m: m["entity_key"]))).cast("long").alias("n_distinct"),
+        F.transform("mentions", lambda m: m["kind"]).alias("kinds"), (F.size("mentions") > 0).alias("changed"),
+    )
+
+
+QUERIES = {
+    f.__name__: f
+    for f in (op1_decontaminate, op2_suffix_dedup, op3_quality, op4_mix_sources, op5_toxicity, op6_minhash, op7_token_counts, op8_exact_dedup, op9_html_text, op10_pii)
+}
