@@ -8,9 +8,11 @@ probability (1 - (1 - s^ROWS)^SIDE)^2: 0.9999 at 0.75.
 Plan: one pass makes sketches. Equal sets fold into one class (partial aggregation, so copies cost a row
 a task). Group values that no other class has go first; only classes left with a value on both sides
 form pair keys. In a bucket every member is compared with one head, never all with all; verified links
-give components. Buckets that still hold several components get other heads, and at last every pair
-across components whose sketches don't rule it out, so no link in a bucket is lost. Texts of candidate
-classes alone are read again and joined to the pairs.
+give components. Buckets that still hold several components get other heads as long as that finds links. What
+is then open is settled exactly by prefix filtering: two sets of the wanted similarity share one of their
+rarest shingles, so only documents that do, with sizes and positions that allow a link, are compared. No
+link in a bucket is lost, and no group is compared all with all. Texts of candidate classes alone are
+read again and joined to the pairs.
 """
 
 from __future__ import annotations
@@ -20,7 +22,7 @@ from functools import lru_cache
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import BROADCAST_ROWS, Scratch, arrow_pass, utf8, without_ids
@@ -28,11 +30,8 @@ from .components import components
 
 WORDS, PERCENT = 5, 75
 SIDE, ROWS = 12, 2
-#: Of 2 * SIDE groups, two sets of similarity 0.75 share 13.5 on average and fewer than this with
-#: probability 2e-5; pairs below it are not compared in the last step.
-SHARED_GROUPS = 4
-#: Head rounds go on while more pairs are open across components than this times the bucket rows.
-OPEN_SHARE, MAX_HEADS = 1.0, 8
+#: Another head is tried while a round links at least this share of the pairs that it compares.
+FRUITFUL, MAX_HEADS = 0.1, 8
 
 _MULTIPLY = np.random.Generator(np.random.Philox(7)).integers(0, 2**63, 2 * SIDE * ROWS, np.uint64) * np.uint64(2) + np.uint64(1)
 _FLIP = np.random.Generator(np.random.Philox(8)).integers(0, 2**63, 2 * SIDE * ROWS, np.uint64)
@@ -66,8 +65,9 @@ def shingle_set(text: bytes, size: int = WORDS) -> np.ndarray:
     n = len(w) - k + 1
     h = np.full(n, k, np.uint64)
     for j in range(k):
-        h = _mix((h + w[j : j + n]) * _ODD)
-    return np.unique(h)
+        h = (h + w[j : j + n]) * _ODD
+        h ^= h >> np.uint64(29)
+    return np.unique(_mix(h))
 
 
 def groups_of(shingles: np.ndarray) -> list[int]:
@@ -155,29 +155,31 @@ def near_components(docs: DataFrame) -> DataFrame:
     texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(F.broadcast(live) if few else live.hint("merge"), "id", "left_semi")
     texts = scratch.land(texts.dropDuplicates(["id"]) if _repeats(docs) else texts, "texts")
 
-    label = classes.select(F.col("id").alias("node"), F.col("id").alias("component")).limit(0)
-    links = tested = None
+    label = links = tested = None
     for k in range(MAX_HEADS + 1):
-        placed = rows.join(label.withColumnRenamed("node", "id"), "id", "left").withColumn("component", F.coalesce("component", "id"))
         if k:
+            placed = rows.join(label.withColumnRenamed("node", "id"), "id", "left").withColumn("component", F.coalesce("component", "id"))
             mixed_keys = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
-            placed = placed.join(mixed_keys, "key", "left_semi")
-            placed = scratch.land(placed, f"open-{k}")
-            per = placed.groupBy("key", "component").agg(F.count(F.lit(1)).cast("double").alias("c")).groupBy("key").agg(F.sum("c").alias("c"), F.sum(F.col("c") * F.col("c")).alias("cc"))
-            n_open, n_rows = per.agg(F.coalesce(F.sum((F.col("c") * F.col("c") - F.col("cc")) / 2), F.lit(0.0)), F.coalesce(F.sum("c"), F.lit(0.0))).first()
-            if not n_open:
-                break
-        last = k == MAX_HEADS or (k > 0 and n_open <= OPEN_SHARE * n_rows)
-        pairs = cross_pairs(placed, classes) if last else head_pairs(placed, k)
+            placed = scratch.land(placed.join(mixed_keys, "key", "left_semi"), f"open-{k}")
+        else:
+            placed = rows.withColumn("component", F.col("id"))
+        last = k == MAX_HEADS or (k > 0 and n_new < FRUITFUL * n_pairs)
+        pairs = prefix_pairs(placed, texts, scratch) if last else head_pairs(placed, k)
         if tested is not None:
             pairs = pairs.join(tested, ["a", "b"], "left_anti")
         pairs = scratch.land(pairs, f"pairs-{k}")
         new = scratch.land(verified(pairs, texts), f"links-{k}")
+        n_pairs, n_new = pairs.count(), new.count()
         tested = pairs if tested is None else tested.unionByName(pairs)
         links = new if links is None else links.unionByName(new)
-        label = scratch.land(components(links, scratch, f"cc-{k}"), f"label-{k}")
-        if last:
+        if n_new or label is None:
+            label = scratch.land(components(links, scratch, f"cc-{k}"), f"label-{k}")
+        if k:
+            scratch.drop(f"open-{k}")
+        if last or not n_pairs:
             break
+    scratch.drop("texts")
+    scratch.drop("buckets")
     named = sketched.join(classes.select("set_id", "id"), "set_id", "left").join(label.withColumnRenamed("node", "id"), "id", "left")
     return named.select("doc_id", "n", F.when(F.col("n") > 0, F.coalesce("component", "id", "doc_id")).otherwise(F.col("doc_id")).alias("component"))
 
@@ -195,12 +197,30 @@ def head_pairs(placed: DataFrame, k: int) -> DataFrame:
     return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def cross_pairs(placed: DataFrame, classes: DataFrame) -> DataFrame:
-    """The pairs of a bucket that lie in different components and whose sketches allow a link."""
-    rows = placed.join(classes.select("id", "groups"), "id").select("key", "id", "n", "component", "groups")
-    one, two = (rows.select("key", *(F.col(c).alias(f"{c}_{s}") for c in ("id", "n", "component", "groups"))) for s in "ab")
-    shared = F.aggregate(F.zip_with("groups_a", "groups_b", lambda x, y: (x == y).cast("int")), F.lit(0), lambda t, x: t + x)
-    met = one.join(two, (one["key"] == two["key"]) & (F.col("id_a") < F.col("id_b")) & (F.col("component_a") != F.col("component_b")) & _possible() & (shared >= SHARED_GROUPS))
+def prefix_pairs(placed: DataFrame, texts: DataFrame, scratch: Scratch) -> DataFrame:
+    """Every pair of different components among the open buckets' members that can be linked, by prefix
+    filtering over their shingles, rarest first. A set of n shingles has to share one of its first
+    n - ceil(0.75 n) + 1 in that order; the first shared one's positions bound the overlap."""
+    members = placed.groupBy("id").agg(F.min("component").alias("component"))
+
+    def run(batch: pa.RecordBatch) -> pa.RecordBatch:
+        sets = [shingle_set(t) for t in utf8(batch.column(1))]
+        sizes = np.array([len(x) for x in sets])
+        flat = np.concatenate(sets).view(np.int64)
+        ids, own = np.asarray(batch.column(0)), np.asarray(batch.column(2))
+        return pa.RecordBatch.from_arrays([pa.array(np.repeat(x, sizes)) for x in (ids, own, sizes)] + [pa.array(flat)], ["id", "component", "n", "s"])
+
+    tokens = scratch.land(arrow_pass(texts.join(members, "id").select("id", "text", "component"), run, "id long, component long, n long, s long"), "tokens")
+    common = tokens.groupBy("s").agg(F.count(F.lit(1)).alias("c")).where("c > 1")
+    known = tokens.join(common, "s")
+    own = Window.partitionBy("id")
+    at = F.col("n") - F.count(F.lit(1)).over(own) + F.row_number().over(own.orderBy("c", "s"))
+    prefix = scratch.land(known.withColumn("at", at).where(100 * F.col("at") <= (100 - PERCENT) * F.col("n") + 100).select("s", "id", "component", "n", "at"), "prefix")
+    scratch.drop("tokens")
+    one, two = (prefix.select("s", *(F.col(c).alias(f"{c}_{x}") for c in ("id", "component", "n", "at"))) for x in "ab")
+    most = 1 + F.least(F.col("n_a") - F.col("at_a"), F.col("n_b") - F.col("at_b"))
+    enough = (100 + PERCENT) * most >= PERCENT * (F.col("n_a") + F.col("n_b"))
+    met = one.join(two, (one["s"] == two["s"]) & (F.col("id_a") < F.col("id_b")) & (F.col("component_a") != F.col("component_b")) & _possible() & enough)
     return met.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).distinct()
 
 
