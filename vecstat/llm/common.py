@@ -14,6 +14,8 @@ from ..session import ship
 
 #: Rows of (doc_id) that a broadcast may hold; above this the join shuffles instead.
 BROADCAST_ROWS = 1_000_000
+#: Rows that a Python worker takes apart at a time.
+SLICE = 1024
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -50,12 +52,13 @@ class Scratch:
 
 
 def arrow_pass(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch | None], schema) -> DataFrame:
-    """A narrow pass: each Arrow batch gives one batch of `schema` (or none)."""
+    """A narrow pass: Arrow batches, in slices that bound a worker's memory, give batches of `schema`."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            if batch.num_rows and (out := fn(batch)) is not None:
-                yield out
+            for at in range(0, batch.num_rows, SLICE):
+                if (out := fn(batch.slice(at, SLICE))) is not None:
+                    yield out
 
     return df.mapInArrow(run, schema)
 
