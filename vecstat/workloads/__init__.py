@@ -1,4 +1,6 @@
 """Query ids with their Spark form and, where there is one, the SQL they must agree with."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from . import matrices, regressions  # noqa: F401
+from .base import ORACLES, QUERIES
+
+__all__ = ["ORACLES", "QUERIES"]
