@@ -68,12 +68,20 @@ def utf8(column: pa.Array) -> list[bytes]:
     return [v or b"" for v in column.cast(pa.binary()).to_pylist()]
 
 
+def free_name(df: DataFrame, name: str = "_key") -> str:
+    """A column name that df does not have."""
+    while name in df.columns:
+        name = f"_{name}"
+    return name
+
+
 def without_ids(docs: DataFrame, ids: DataFrame, id_col: str = "doc_id") -> DataFrame:
     """docs whose id is not in `ids`. The ids are broadcast when a count shows they are few, and
     shuffled otherwise. Rows with a null id stay."""
-    ids = ids.select(F.col(ids.columns[0]).alias("_gone"))
+    name = free_name(docs)
+    ids = ids.select(F.col(ids.columns[0]).alias(name))
     few = ids.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
-    return docs.join(F.broadcast(ids) if few else ids.hint("merge"), docs[id_col] == F.col("_gone"), "left_anti")
+    return docs.join(F.broadcast(ids) if few else ids.hint("merge"), F.col(id_col) == F.col(name), "left_anti")
 
 
 def is_held_out(doc_id: Column) -> Column:

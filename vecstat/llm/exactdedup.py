@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, without_ids
+from .common import Scratch, free_name, without_ids
 
 SLOTS, MAX_KICKS = 4, 200
 #: Live digests that one index holds before what the order has passed is flushed.
@@ -195,7 +195,8 @@ def exact_dedup(docs: DataFrame) -> DataFrame:
     groups = Scratch(docs.sparkSession).land(exact_groups(docs), "exact")
     kept = without_ids(docs, groups.where("doc_id is not null and not doc_id <=> keep_id").select("doc_id"))
     if groups.where("ties > 1 and doc_id <=> keep_id").limit(1).count():
-        return kept.withColumn("_d", F.sha2(normalised(F.col("text")), 256)).dropDuplicates(["doc_id", "_d"]).drop("_d")
+        name = free_name(kept)
+        return kept.withColumn(name, F.sha2(normalised(F.col("text")), 256)).dropDuplicates(["doc_id", name]).drop(name)
     return kept
 
 

@@ -18,7 +18,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch
+from .common import Scratch, free_name
 
 MAX_COPIES = 3
 #: Words a block aims at, and blocks a source may have; larger sources get larger blocks.
@@ -120,10 +120,12 @@ def mixing_plan(docs: DataFrame, weights=lambda rank: rank % 3 + 1, shards: int
 
 
 def mixed(docs: DataFrame, plan: DataFrame, seed: int = SEED) -> DataFrame:
-    """The mix itself: a row for each copy, with columns shard, copy and the documents' own. Rows are
+    """The mix itself: a row for each copy, with columns shard and copy (replaced where docs has them) and the documents' own. Rows are
     dealt to their shard and shuffled inside it by a keyed hash. Where an id repeats, the most copies
     that one of its rows has hold for each of them."""
     plan = plan.groupBy("doc_id").agg(F.max(F.struct("copies", "shards"))["shards"].alias("shards"))
-    copies = plan.select(F.col("doc_id").alias("_id"), F.posexplode("shards").alias("copy", "shard"))
-    out = docs.join(copies, F.col("doc_id").eqNullSafe(F.col("_id"))).drop("_id")
+    docs = docs.drop("copy", "shard")
+    name = free_name(docs)
+    copies = plan.select(F.col("doc_id").alias(name), F.posexplode("shards").alias("copy", "shard"))
+    out = docs.join(copies, F.col("doc_id").eqNullSafe(F.col(name))).drop(name)
     return out.repartition("shard", "doc_id").sortWithinPartitions("shard", _keyed(seed + 3, "doc_id", "copy"))
