@@ -1,6 +1,7 @@
 """Partitioned tables, layers, raw files, MapReduce, running estimates, streams, plans and the registry."""
 
 import json
+import uuid
 
 import pytest
 from pyspark.sql import functions as F
@@ -67,13 +68,14 @@ def test_roll_off_drop_upsert(table, spark, tmp_path):
 
 
 def test_layers(spark):
-    layers = Layers(spark, "t1_").ensure()
+    prefix = f"t{uuid.uuid4().hex[:8]}_"
+    layers = Layers(spark, prefix).ensure()
     df = spark.range(5).withColumnRenamed("id", "k")
     assert layers.promote(df, "production", "k", ["k"]).count() == 5
     with pytest.raises(ValueError, match="repeat"):
         layers.promote(df.union(df), "production", "k2", ["k"])
     with pytest.raises(PolicyError):
-        Layers(spark, "t1_", "analyst").write(df, "production", "x")
+        Layers(spark, prefix, "analyst").write(df, "production", "x")
     layers.experiment_log("try", {"a": 1}, 5, "k")
     assert layers.table("sandbox", "experiment_log").first()["rows"] == 5
 
