@@ -29,6 +29,17 @@ def running_mean(df: DataFrame, key: str, value: str, steps: int = 10, seed: int
     return run.select(*(by or []), "step", "n", (F.col("s") / F.col("n")).alias("mean"), (Z95 * F.sqrt(var / F.col("n") * fpc)).alias("half_width"))
 
 
+def running_ols(df: DataFrame, key: str, x: str, y: str, steps: int = 10, seed: int = 42) -> DataFrame:
+    """step, n, intercept, slope: the least-squares line over all batches so far."""
+    a, b = F.col(x).cast("double"), F.col(y).cast("double")
+    sums = {"n": F.count(F.lit(1)), "sx": F.sum(a), "sy": F.sum(b), "sxx": F.sum(a * a), "sxy": F.sum(a * b)}
+    st = batches(df.where(a.isNotNull() & b.isNotNull()), key, steps, seed).groupBy("step").agg(*(v.alias(k) for k, v in sums.items()))
+    upto = Window.partitionBy(F.lit(1)).orderBy("step").rowsBetween(Window.unboundedPreceding, 0)
+    run = st.select("step", *(F.sum(k).over(upto).alias(k) for k in sums))
+    slope = F.try_divide(F.col("n") * F.col("sxy") - F.col("sx") * F.col("sy"), F.col("n") * F.col("sxx") - F.col("sx") * F.col("sx"))
+    return run.withColumn("slope", slope).select("step", "n", ((F.col("sy") - F.col("slope") * F.col("sx")) / F.col("n")).alias("intercept"), "slope")
+
+
 def rare_first(df: DataFrame, key: str, group: str, steps: int = 10, seed: int = 42) -> DataFrame:
     """df with `step`, rows of rare groups first: a group's rows all come in the first batches until its
     share is served, so that tail groups are complete early."""

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..session import ship
@@ -53,6 +53,41 @@ def deduplicated(stream: DataFrame) -> DataFrame:
     return stream.withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"])
 
 
+def with_static(stream: DataFrame, static: DataFrame, stream_key: str, static_key: str) -> DataFrame:
+    """The stream beside a table: an inner join of each micro-batch."""
+    return stream.join(static, stream[stream_key] == static[static_key])
+
+
+def user_state(stream: DataFrame) -> DataFrame:
+    """(user_id, n, total, squares): running sums kept for each user over all micro-batches, a row for each
+    user that a batch touches."""
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    def run(key, frames, state):
+        n, total, squares = state.get if state.exists else (0, 0.0, 0.0)
+        for f in frames:
+            n, total, squares = n + len(f), total + float(f["value"].sum()), squares + float((f["value"] ** 2).sum())
+        state.update((n, total, squares))
+        yield pd.DataFrame({"user_id": [key[0]], "n": [n], "total": [total], "squares": [squares]})
+
+    shape = "n long, total double, squares double"
+    return stream.select("user_id", "value").groupBy("user_id").applyInPandasWithState(run, f"user_id long, {shape}", shape, "update", GroupStateTimeout.NoTimeout)
+
+
+def late_rows(df: DataFrame, order: str, time: str, delay: str, span: int = 10_000) -> DataFrame:
+    """One row, n_late: rows that arrive (in order of an integer column) more than `delay` behind the
+    greatest time before them. Ranges of arrivals are windows of their own; their maxima, a row each, carry
+    over between them."""
+    ranged = df.select(F.floor(F.col(order) / span).alias("r"), F.col(order).alias("o"), F.col(time).cast("timestamp").alias("t"))
+    tops = ranged.groupBy("r").agg(F.max("t").alias("top"))
+    before = Window.partitionBy(F.lit(1)).orderBy("r").rowsBetween(Window.unboundedPreceding, -1)
+    carried = tops.select(F.col("r").alias("_r"), F.max("top").over(before).alias("carried"))
+    inside = Window.partitionBy("r").orderBy("o").rowsBetween(Window.unboundedPreceding, -1)
+    seen = ranged.join(F.broadcast(carried), ranged["r"] == carried["_r"]).withColumn("seen", F.greatest(F.coalesce(F.max("t").over(inside), F.col("carried")), F.coalesce("carried", F.max("t").over(inside))))
+    return seen.agg(F.count_if(F.col("t") < F.col("seen") - F.expr(f"INTERVAL {delay}")).alias("n_late"))
+
+
 class RunningGram:
     """Sums of products kept over micro-batches. A batch's state replaces any earlier one of its id, so a
     batch that runs again after a failure counts once."""

@@ -92,6 +92,13 @@ class Manifest:
         return v
 
 
+def distribute_by(df: DataFrame, table: str, cols: list[str], buckets: int) -> DataFrame:
+    """df as a table hashed by the columns into sorted buckets: joins and groupings on them need no
+    exchange. Rows meet their bucket before the write, so each bucket is one file."""
+    df.repartition(buckets, *cols).write.mode("overwrite").bucketBy(buckets, *cols).sortBy(*cols).saveAsTable(table)
+    return df.sparkSession.table(table)
+
+
 def checksum(df: DataFrame) -> tuple[int, str]:
     """(rows, digest) independent of order and of storage."""
     row = df.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.xxhash64(*sorted(df.columns)).cast("decimal(38,0)")), F.lit(0))).first()
@@ -144,6 +151,28 @@ class PartitionedTable:
             raise ValueError("rows outside the partitions")
         return self.manifest.publish(parts, version)
 
+    def add(self, df: DataFrame, lo: str | None = None, hi: str | None = None, value: str | None = None, sub: str | None = None, spec: StorageSpec | None = None) -> int:
+        """A new range or list partition, at any time; rows outside it are an error."""
+        spec = spec or StorageSpec()
+        version, parts = self.manifest.version(), self.manifest.read()
+        p = Part(f"{value}:{sub}" if value is not None else f"{lo}:{hi}:{sub}", lo, hi, value, sub, "", spec)
+        if any(q.part_id == p.part_id for q in parts):
+            raise ValueError(f"partition {p.part_id} exists")
+        if df.where(~F.coalesce(self.inside(p), F.lit(False))).limit(1).count():
+            raise ValueError(f"rows lie outside partition {p.part_id}")
+        p = replace(p, path=self._write(df, spec))
+        rows, digest = checksum(self._read(p))
+        return self.manifest.publish([*parts, replace(p, rows=rows, checksum=digest)], version)
+
+    def load_list(self, df: DataFrame, values: list[str], spec: StorageSpec | None = None) -> int:
+        """One list partition for each value of the key."""
+        version = 0
+        for v in values:
+            version = self.add(df.where(F.col(self.key).cast("string") == v), value=v, spec=spec)
+        if sum(p.rows for p in self.manifest.read()) != df.count():
+            raise ValueError("rows outside the partitions")
+        return version
+
     def _changed(self, part_id: str, change) -> int:
         version, parts = self.manifest.version(), self.manifest.read()
         if all(p.part_id != part_id for p in parts):

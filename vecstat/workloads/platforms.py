@@ -120,6 +120,27 @@ def part_rolloff(spark, sf_dir):
     return each(t, False).unionByName(each(archive, True))
 
 
+@query("SELECT o_orderpriority, count(*) AS n, round(sum(l_extendedprice), 2) + 0.0 AS total FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1")
+def part_bucketed_join(spark, sf_dir):
+    """Two tables hashed into the same buckets on their join key: no exchange before the join."""
+    from ..warehouse.storage import distribute_by
+
+    name = f"b{uuid.uuid4().hex[:10]}"
+    li = distribute_by(load(spark, sf_dir, "lineitem").select("l_orderkey", "l_extendedprice"), f"{name}_l", ["l_orderkey"], 8)
+    o = distribute_by(load(spark, sf_dir, "orders").select("o_orderkey", "o_orderpriority"), f"{name}_o", ["o_orderkey"], 8)
+    joined = li.hint("merge").join(o, li["l_orderkey"] == o["o_orderkey"])
+    return joined.groupBy("o_orderpriority").agg(F.count(F.lit(1)).alias("n"), stable(F.sum("l_extendedprice"), 2).alias("total"))
+
+
+@query("SELECT l_returnflag, count(*) AS n FROM lineitem WHERE l_returnflag = 'R' GROUP BY 1")
+def part_list(spark, sf_dir):
+    """List partitions; one of them scanned."""
+    li = _lineitem(spark, sf_dir)
+    t = PartitionedTable(spark, new_folder(spark, "list"), li.schema, "l_returnflag")
+    t.load_list(li, ["A", "N", "R"])
+    return t.scan("R", "S").groupBy("l_returnflag").agg(F.count(F.lit(1)).alias("n"))
+
+
 @query("SELECT term AS word, count(*)::BIGINT AS n FROM (SELECT unnest(regexp_extract_all(lower(text), '[a-z]+')) AS term FROM documents) GROUP BY 1")
 def mr_wordcount(spark, sf_dir):
     """Word count from a configuration."""
@@ -175,6 +196,13 @@ def online_by_type(spark, sf_dir):
     return R.running_mean(load(spark, sf_dir, "events"), "event_id", "value", by=["event_type"]).select("event_type", "step", "n", stable("mean", 7).alias("mean"))
 
 
+@query(f"""WITH d AS (SELECT ({rng.below_sql('event_id', 42, 10)} + 1)::INTEGER AS step, user_id::DOUBLE AS x, value AS y FROM events), s AS (SELECT unnest(range(1, 11))::INTEGER AS step)
+SELECT s.step, count(*)::BIGINT AS n, round(regr_intercept(y, x), 6) + 0.0 AS intercept, round(regr_slope(y, x), 8) + 0.0 AS slope FROM s JOIN d ON d.step <= s.step GROUP BY s.step""")
+def online_ols(spark, sf_dir):
+    r = R.running_ols(load(spark, sf_dir, "events"), "event_id", "user_id", "value")
+    return r.select("step", "n", stable("intercept").alias("intercept"), stable("slope", 8).alias("slope"))
+
+
 @query("SELECT date_trunc('day', ts)::TIMESTAMP AS start, event_type, count(*) AS n, round(sum(value), 4) + 0.0 AS total FROM events GROUP BY ALL")
 def stream_tumbling(spark, sf_dir):
     d = S.drained(S.tumbling(S.event_stream(spark, sf_dir)))
@@ -200,6 +228,25 @@ def stream_distinct(spark, sf_dir):
     return d.agg(F.count(F.lit(1)).alias("n"), F.count_distinct("event_id").alias("ids"))
 
 
+@query("SELECT c_mktsegment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1")
+def stream_static_join(spark, sf_dir):
+    both = S.with_static(S.event_stream(spark, sf_dir), load(spark, sf_dir, "customer").select("c_custkey", "c_mktsegment"), "user_id", "c_custkey")
+    return S.drained(both.groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("n")))
+
+
+@query("SELECT user_id, count(*) AS n, round(sum(value), 4) + 0.0 AS total FROM events GROUP BY 1")
+def stream_user_state(spark, sf_dir):
+    """Running sums for each user in keyed state; the last row of a user is the greatest count."""
+    seen = S.drained(S.user_state(S.event_stream(spark, sf_dir)), "update")
+    return seen.groupBy("user_id").agg(F.max("n").alias("n"), stable(F.max_by("total", "n"), 4).alias("total"))
+
+
+@query("""WITH m AS (SELECT ts, max(ts) OVER (ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS seen FROM events) SELECT count(*) FILTER (ts < seen - INTERVAL 1 HOUR) AS n_late FROM m""")
+def stream_late_rows(spark, sf_dir):
+    """Rows that a watermark of one hour would drop, by a side check over the arrivals."""
+    return S.late_rows(load(spark, sf_dir, "events"), "event_id", "ts", "1 HOUR")
+
+
 @query("SELECT round(regr_intercept(value, user_id), 6) + 0.0 AS intercept, round(regr_slope(value, user_id), 8) + 0.0 AS slope FROM events")
 def stream_ols(spark, sf_dir):
     fit = S.stream_fit(S.event_stream(spark, sf_dir), ["user_id", "value"])

@@ -143,6 +143,25 @@ def cg_normal_equations(spark, sf_dir):
     return CG.conjugate_gradient(CG.normal_operator(e, 1.0), b, tol=1e-5, max_iter=30).solution_df(spark)
 
 
+RECURSIVE = """
+WITH RECURSIVE m AS (SELECT avg(l_quantity / 50 * l_quantity / 50) AS a, avg(l_quantity / 50) AS b, avg(l_extendedprice / 50000 * l_quantity / 50) AS p, avg(l_extendedprice / 50000) AS q FROM lineitem),
+s(k, x0, x1, r0, r1, v0, v1) AS (
+  SELECT 0, 0D, 0D, p, q, p, q FROM m
+  UNION ALL
+  SELECT k + 1, x0 + t * v0, x1 + t * v1, r0 - t * w0, r1 - t * w1, r0 - t * w0 + u * v0, r1 - t * w1 + u * v1
+  FROM (SELECT *, (power(r0 - t * w0, 2) + power(r1 - t * w1, 2)) / (r0 * r0 + r1 * r1) AS u
+        FROM (SELECT *, (r0 * r0 + r1 * r1) / (v0 * w0 + v1 * w1) AS t FROM (SELECT s.*, a * v0 + b * v1 AS w0, b * v0 + v1 AS w1 FROM s, m WHERE k < 2)))
+)
+SELECT CAST(k AS INT) AS step, round(x0, 8) + 0D AS slope, round(x1, 8) + 0D AS intercept FROM s"""
+
+
+@query(RECURSIVE.replace("0D", "0::DOUBLE"))
+def cg_recursive(spark, sf_dir):
+    """Iteration inside SQL: conjugate gradients on a system of two, as a recursive query."""
+    load(spark, sf_dir, "lineitem").createOrReplaceTempView("lineitem_for_cg")
+    return spark.sql(RECURSIVE.replace("FROM lineitem)", "FROM lineitem_for_cg)"))
+
+
 def quality_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents").select("doc_id", "text").join(load(spark, sf_dir, "labels"), "doc_id")
     shaped = docs.select("doc_id", "quality", "toxic", shape_vector("text").alias("raw"))
