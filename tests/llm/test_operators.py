@@ -106,8 +106,9 @@ def test_suffix_dedup_brute(spark):
         assert got[e[0]] == e
 
 
-def test_suffix_dedup_small_runs_give_the_same(monkeypatch):
-    """Many flushes and comparisons in small portions change nothing."""
+@pytest.mark.parametrize("often", [3, 10**9])
+def test_suffix_dedup_small_runs_give_the_same(monkeypatch, often):
+    """Many flushes, comparisons in small portions and anchors cut into windows change nothing."""
     g = random.Random(8)
     pool = [bytes(g.choice(b"abcd") for _ in range(300)) for _ in range(3)]
     texts = [(d, b"".join(g.choice(pool)[g.randint(0, 99) :] for _ in range(3))) for d in range(20)]
@@ -125,10 +126,17 @@ def test_suffix_dedup_small_runs_give_the_same(monkeypatch):
 
     batch = lambda *c: pa.RecordBatch.from_arrays([pa.array([d for d, _ in texts]), pa.array([t for _, t in texts], pa.binary()), *c], list("abc")[: 2 + len(c)])
     places, spans = {}, {}
-    for _, d, b in dealt(through(suffixdedup._anchor_blocks(4), [batch()]), suffixdedup._repeated):
-        places.setdefault(d, []).append(b)
+    monkeypatch.setattr(suffixdedup, "FREQUENT", often)
+    frequent = []
+    for k, d, b in dealt(through(suffixdedup._anchor_blocks(4), [batch()]), suffixdedup._repeated):
+        if k == suffixdedup.FREQUENT_ROW:
+            frequent.append(b)
+        else:
+            places.setdefault(d, []).append(b)
+    assert bool(frequent) == (often == 3)
+    frequent = np.frombuffer(b"".join(frequent), np.uint64)
     blobs = pa.array([places.get(d, []) for d, _ in texts], pa.list_(pa.binary()))
-    for _, d, b in dealt(through(suffixdedup._segment_runs(4), [batch(blobs)]), suffixdedup._merged):
+    for _, d, b in dealt(through(suffixdedup._segment_runs(4, frequent), [batch(blobs)]), suffixdedup._merged):
         spans.setdefault(d, []).append(b)
     for d, _, removed, n, _ in brute_removed(texts):
         own = suffixdedup.joined_spans(spans.get(d))

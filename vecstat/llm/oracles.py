@@ -50,4 +50,21 @@ SELECT d.doc_id, coalesce(n.n, 0)::BIGINT AS n_shingles, c.component_id, c.compo
 FROM documents d LEFT JOIN n USING (doc_id) JOIN (SELECT a AS doc_id, min(b) AS component_id FROM r GROUP BY a) c USING (doc_id)
 """
 
-ORACLES = {"op6_minhash": OP6, "op1_decontaminate": OP1, "op8_exact_dedup": OP8}
+OP2 = r"""
+WITH b AS (SELECT doc_id, encode(coalesce(text, '')) AS b FROM documents),
+d AS (SELECT doc_id, b, octet_length(b)::BIGINT AS n FROM b),
+w AS (SELECT doc_id, i, md5(array_slice(b, i + 1, i + 100)) AS h FROM (SELECT doc_id, b, unnest(range(0, n - 99)) AS i FROM d WHERE n >= 100)),
+late AS (SELECT doc_id, i FROM (SELECT doc_id, i, row_number() OVER (PARTITION BY h ORDER BY doc_id, i) AS k FROM w) WHERE k > 1),
+starts AS (SELECT doc_id, i, CASE WHEN i <= max(i) OVER (PARTITION BY doc_id ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) + 100 THEN 0 ELSE 1 END AS new FROM late),
+spans AS (SELECT doc_id, min(i) AS s, max(i) + 100 AS e FROM (SELECT doc_id, i, sum(new) OVER (PARTITION BY doc_id ORDER BY i) AS g FROM starts) GROUP BY doc_id, g),
+gaps AS (
+  SELECT doc_id, coalesce(lag(e) OVER (PARTITION BY doc_id ORDER BY s), 0) AS a, s AS z FROM spans
+  UNION ALL SELECT doc_id, max(e), NULL FROM spans GROUP BY doc_id
+), kept AS (
+  SELECT doc_id, sha256(from_hex(string_agg(hex(array_slice(b, a + 1, coalesce(z, n))), '' ORDER BY a))) AS sha FROM gaps JOIN d USING (doc_id) GROUP BY doc_id
+), sums AS (SELECT doc_id, sum(e - s)::BIGINT AS removed, count(*) AS n FROM spans GROUP BY doc_id)
+SELECT d.doc_id, d.n AS n_bytes, coalesce(sums.removed, 0)::BIGINT AS n_removed, coalesce(sums.n, 0)::BIGINT AS n_spans, coalesce(kept.sha, sha256(d.b)) AS kept_sha256
+FROM d LEFT JOIN sums USING (doc_id) LEFT JOIN kept USING (doc_id)
+"""
+
+ORACLES = {"op2_suffix_dedup": OP2, "op6_minhash": OP6, "op1_decontaminate": OP1, "op8_exact_dedup": OP8}

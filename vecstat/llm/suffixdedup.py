@@ -14,6 +14,10 @@ starts such a suffix.
 3. A bucket's runs are merged by a loser tree that compares no known prefix again. Equal neighbours fold;
    within a group that shares an anchor, windows are compared and all but the earliest are covered.
 4. Covered spans come back to their document, which is cut and digested.
+
+An anchor that very many documents share would fill one bucket with segments that differ in what stands
+around the shared passage. The most frequent anchors' segments are therefore cut into single windows,
+which are bucketed by their own bytes: those of the passage fold, the others spread.
 """
 
 from __future__ import annotations
@@ -24,6 +28,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -38,6 +43,8 @@ REACH = LENGTH - GRAM + 1  # places an anchor may have in a window
 PIECE, RUN_BYTES, TOGETHER = 1 << 21, 48 << 20, 1 << 20
 ANCHORS = 1 << 20  # anchors of a block
 BUCKETS_EACH = 8  # buckets for each shuffle partition
+#: Occurrences from which an anchor counts as frequent, and how many such anchors are told to every task.
+FREQUENT, MOST_FREQUENT = 20_000, 100_000
 
 _C1, _C2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
@@ -123,9 +130,10 @@ def _anchor_blocks(buckets: int):
         order = np.argsort(h, kind="stable")
         h, d, p = h[order], d[order], p[order]
         first = np.concatenate(([True], h[1:] != h[:-1]))
-        several = np.repeat(*(lambda c: (c > 1, c))(np.diff(np.concatenate((np.flatnonzero(first), [len(h)])))))
+        count = np.diff(np.concatenate((np.flatnonzero(first), [len(h)])))
+        several = np.repeat(count > 1, count)
         yield from _by_document(d[several], p[several])
-        h, d, p = h[first], d[first], np.where(several, -1, p)[first]
+        h, d, p = h[first], d[first], np.where(count > 1, -count, p[first])
         bucket = (h % np.uint64(buckets)).astype(np.int64)
         order = np.argsort(bucket, kind="stable")
         edges = np.searchsorted(bucket[order], np.arange(buckets + 1))
@@ -153,6 +161,7 @@ def _anchor_blocks(buckets: int):
 
 
 BLOCK = "bucket int, doc_id long, blob binary"
+FREQUENT_ROW = -1  # in place of a bucket: a frequent anchor's hash, with its count in place of the document
 
 
 def _batch(rows) -> pa.RecordBatch:
@@ -176,10 +185,12 @@ def _repeated(batches):
         parts = [np.frombuffer(zstandard.ZstdDecompressor().decompress(b), np.uint64).reshape(3, -1) for b in blobs]
         h = np.concatenate([x[0] for x in parts])
         d, p = (np.concatenate([x[k] for x in parts]).view(np.int64) for k in (1, 2))
-        _, inverse, count = np.unique(h, return_inverse=True, return_counts=True)
-        # a flagged entry (place -1) has its places sent already; it makes the others repeat
+        each, inverse, count = np.unique(h, return_inverse=True, return_counts=True)
+        # a negative place counts places that were sent already; it makes the others repeat
         more = (count[inverse] > 1) & (p >= 0)
-        return _batch(_by_document(d[more], p[more]))
+        total = np.bincount(inverse, np.where(p < 0, -p, 1)).astype(np.int64)
+        frequent = [(FREQUENT_ROW, int(total[k]), each[k].tobytes()) for k in np.flatnonzero(total >= FREQUENT)]
+        return _batch([*_by_document(d[more], p[more]), *frequent])
 
     yield from _whole_buckets(batches, finish)
 
@@ -210,16 +221,40 @@ def _dealt(rows: DataFrame, partitions: int) -> DataFrame:
 # --- 2: segments as front-coded sorted runs -----------------------------------------------------------
 
 
-def _segment_runs(buckets: int):
+def _fold(own: dict[bytes, tuple[int, int]], key: bytes, place: tuple[int, int], spans) -> bool:
+    """Keeps the earliest place of a key; the other one is covered. True for a new key."""
+    before = own.get(key)
+    if before is None:
+        own[key] = place
+        return True
+    if place < before:
+        own[key], place = place, before
+    spans[place[0]].append((place[1], place[1] + len(key) - 1))
+    return False
+
+
+def _windows(key: bytes, place: tuple[int, int]) -> Iterator[tuple[bytes, tuple[int, int]]]:
+    """A segment's single windows, in the form of segments."""
+    right = key[-1]
+    text, anchor = key[right:-1][::-1] + key[:right], len(key) - 1 - right
+    for i in range(len(text) - LENGTH + 1):
+        yield text[anchor : i + LENGTH] + text[i:anchor][::-1] + bytes((i + LENGTH - anchor,)), (place[0], place[1] + i)
+
+
+def _segment_runs(buckets: int, frequent: np.ndarray):
     """Batches (doc_id, text, blobs of places) to packed runs, and to spans that the task itself finds."""
 
-    def flush(held):
+    def flush(held, cut):
+        spans = defaultdict(list)
+        for key, place in cut.items():
+            for window, at in _windows(key, place):
+                _fold(held[xxhash.xxh3_64_intdigest(window) % buckets], window, at, spans)
         for bucket, entries in held.items():
             yield bucket, None, pack(sorted((k, d, s) for k, (d, s) in entries.items()))
+        yield from _span_rows(spans)
 
     def run(batches):
-        held: dict[int, dict[bytes, tuple[int, int]]] = defaultdict(dict)
-        size = 0
+        held, cut, size = defaultdict(dict), {}, 0
         for batch in batches:
             ids, texts, blobs = batch.column(0).to_pylist(), utf8(batch.column(1)), batch.column(2).to_pylist()
             spans = defaultdict(list)
@@ -229,29 +264,26 @@ def _segment_runs(buckets: int):
                     for blob in blobs[base + i]:
                         wanted[start + np.frombuffer(blob, np.int64)] = True
                 keep = wanted[anchor]
-                columns = (doc[keep], first[keep], last[keep], anchor[keep], hashes[keep] % np.uint64(buckets), starts[doc[keep] - base])
-                for i, p, q, a, b, begin in zip(*(c.tolist() for c in columns), strict=True):
+                columns = (doc[keep], first[keep], last[keep], anchor[keep], hashes[keep] % np.uint64(buckets), starts[doc[keep] - base], np.isin(hashes[keep], frequent))
+                for i, p, q, a, b, begin, often in zip(*(c.tolist() for c in columns), strict=True):
                     key = data[a : q + LENGTH] + data[p:a][::-1] + bytes((q + LENGTH - a,))
-                    own, place = held[b], (ids[i], p - begin)
-                    before = own.get(key)
-                    if before is None:
-                        own[key] = place
-                        size += len(key) + 120
-                    else:
-                        if place < before:
-                            own[key], place = place, before
-                        spans[place[0]].append((place[1], place[1] + len(key) - 1))
+                    if _fold(cut if often else held[b], key, (ids[i], p - begin), spans):
+                        size += (len(key) + 120) * (q - p + 1 if often else 1)
                 if size >= RUN_BYTES:
-                    yield _batch(flush(held))
-                    held, size = defaultdict(dict), 0
+                    yield _batch(flush(held, cut))
+                    held, cut, size = defaultdict(dict), {}, 0
             yield _spans(spans)
-        yield _batch(flush(held))
+        yield _batch(flush(held, cut))
 
     return run
 
 
+def _span_rows(spans: dict[int, list[tuple[int, int]]]):
+    return ((None, doc, np.array(s, np.int64).tobytes()) for doc, s in spans.items())
+
+
 def _spans(spans: dict[int, list[tuple[int, int]]]) -> pa.RecordBatch:
-    return _batch((None, doc, np.array(s, np.int64).tobytes()) for doc, s in spans.items())
+    return _batch(_span_rows(spans))
 
 
 # --- 3: the merge, and windows within a group ---------------------------------------------------------
@@ -361,8 +393,11 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     buckets = BUCKETS_EACH * partitions
     texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where(F.octet_length("text") >= LENGTH)
     blocks = _dealt(texts.mapInArrow(_anchor_blocks(buckets), BLOCK), partitions).mapInArrow(_repeated, BLOCK)
-    places = blocks.groupBy(F.col("doc_id").alias("_id")).agg(F.collect_list("blob").alias("places"))
-    runs = texts.join(places, F.col("doc_id") == F.col("_id")).select("doc_id", "text", "places").mapInArrow(_segment_runs(buckets), BLOCK)
+    blocks = Scratch(spark).land(blocks, "places")
+    often = blocks.where(F.col("bucket") == FREQUENT_ROW).orderBy(F.col("doc_id").desc(), "blob").limit(MOST_FREQUENT).select("blob").collect()
+    frequent = np.frombuffer(b"".join(r[0] for r in often), np.uint64)
+    places = blocks.where(F.col("bucket").isNull()).groupBy(F.col("doc_id").alias("_id")).agg(F.collect_list("blob").alias("places"))
+    runs = texts.join(places, F.col("doc_id") == F.col("_id")).select("doc_id", "text", "places").mapInArrow(_segment_runs(buckets, frequent), BLOCK)
     spans = _dealt(runs, partitions).mapInArrow(_merged, BLOCK)
     return spans.groupBy("doc_id").agg(F.collect_list("blob").alias("blobs"))
 

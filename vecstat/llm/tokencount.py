@@ -1,15 +1,17 @@
 """Token counts of whole texts with a public tokenizer, huge texts by overlapping chunks.
 
 A chunk of a huge text is encoded with a margin on either side, with offsets. A splice point is a place
-where the pre-tokenizer must break whatever stands around it: a single space after a word character or a mark
-and before a word character (special tokens hold no space). Both chunks that see
+where the pre-tokenizer must break whatever stands around it: a single space between two characters that are
+letters, digits or printable ASCII (special tokens hold no space). Both chunks that see
 the place must have a token starting exactly there; then tokens before it count with the left chunk and
 tokens after it with the right one. Where a margin holds no such place, or the two encodings do not agree
-on it, the margin is doubled, in the end to the whole text. Shorter texts are encoded in batches.
+on it, the margin is doubled, in the end to the whole text. Shorter texts are cut at every such place;
+a worker remembers the counts of the pieces that it has encoded.
 """
 
 from __future__ import annotations
 
+import os
 import re
 from collections.abc import Callable
 from functools import cache
@@ -21,10 +23,11 @@ from pyspark.sql import types as T
 from .common import arrow_pass
 
 VOCABULARY = "byte_bpe_50k.json"
-#: Characters of a chunk, of the first margin, and of texts encoded together.
-CHUNK, MARGIN, TOGETHER = 1 << 18, 1 << 10, 1 << 21
+#: Characters of a chunk and of the first margin; pieces whose counts a worker remembers.
+CHUNK, MARGIN, REMEMBERED = 1 << 18, 1 << 10, 500_000
 LIMIT = 1024
-STABLE = re.compile(r"(?<=[\w.,;:!?]) (?=\w)")
+STABLE = re.compile(r"(?<=[\w!-~]) (?=[\w!-~])")
+PIECES = re.compile(r"(?<=[\w!-~])(?= [\w!-~])")
 
 
 def vocabulary_path(name: str = VOCABULARY) -> str:
@@ -35,6 +38,7 @@ def vocabulary_path(name: str = VOCABULARY) -> str:
 
 @cache
 def tokenizer(path: str):
+    os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has a core
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(path)
@@ -91,6 +95,21 @@ def count_chunked(text: str, offsets: Callable[[str], Offsets], chunk: int = CHU
     return total + sum(s >= begin for s, _ in left)
 
 
+_KNOWN: dict[str, dict[str, int]] = {}
+
+
+def count_all(texts: list[str], path: str) -> list[int]:
+    """The number of tokens of each text, by its pieces between stable places."""
+    known = _KNOWN.setdefault(path, {})
+    if len(known) > REMEMBERED:
+        known.clear()
+    pieces = [PIECES.split(t) for t in texts]
+    new = list({p for own in pieces for p in own}.difference(known))
+    for p, e in zip(new, tokenizer(path).encode_batch_fast(new, add_special_tokens=False), strict=True):
+        known[p] = len(e)
+    return [sum(map(known.__getitem__, own)) for own in pieces]
+
+
 def token_counts(docs: DataFrame, path: str | None = None, chunk: int = CHUNK, margin: int = MARGIN) -> DataFrame:
     """docs with `n_bytes` (UTF-8) and `n_tokens`. Null counts as an empty text, which has no token.
     Columns of these names are replaced; other columns and all rows stay."""
@@ -102,26 +121,12 @@ def token_counts(docs: DataFrame, path: str | None = None, chunk: int = CHUNK, m
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         texts = [t or "" for t in batch.column(at).to_pylist()]
-        counts = [0] * len(texts)
-        together: list[int] = []
-        size = 0
-
-        def flush() -> None:
-            nonlocal size
-            for i, e in zip(together, tokenizer(path).encode_batch_fast([texts[i] for i in together], add_special_tokens=False), strict=True):
-                counts[i] = len(e)
-            together.clear()
-            size = 0
-
-        for i, text in enumerate(texts):
-            if len(text) > chunk:
-                counts[i] = count_chunked(text, offsets_by(path), chunk, margin)
-            elif text:
-                together.append(i)
-                size += len(text)
-                if size > TOGETHER:
-                    flush()
-        flush()
+        counts = [count_chunked(t, offsets_by(path), chunk, margin) if len(t) > chunk else 0 for t in texts]
+        shorter = [i for i, t in enumerate(texts) if 0 < len(t) <= chunk]
+        for k in range(0, len(shorter), 64):
+            some = shorter[k : k + 64]
+            for i, n in zip(some, count_all([texts[i] for i in some], path), strict=True):
+                counts[i] = n
         lengths = [len(t.encode("utf-8", "surrogatepass")) for t in texts]
         return pa.RecordBatch.from_arrays([*batch.columns, pa.array(lengths, pa.int64()), pa.array(counts, pa.int64())], names)
 
