@@ -34,7 +34,7 @@ TOKEN = re.compile(
     re.S | re.I,
 )
 NAMES = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
-PARTS = re.compile(r"[a-z]+(?:-[a-z]+)?", re.I)
+PARTS = re.compile(r"[A-Z]?[a-z]+|[A-Z]+")
 MARKS = re.compile(r"[.,;:!?…。、]")
 #: Weights of the classifier (log-odds for content), and the smoothness of neighbours and of siblings.
 INSIDE_CONTENT, INSIDE_BOILERPLATE, LINKS, LENGTH_GAIN, MARKED, BIAS = 3.0, -9.0, -4.0, 0.9, 0.8, -2.2
@@ -49,18 +49,21 @@ class Block:
 
 
 def kind_of(tag: str, attributes: str, inherited: int, in_content: bool) -> int:
-    """-1 boilerplate, 1 content, 0 neither, from the element and what encloses it."""
+    """-1 boilerplate, 1 content, 0 neither, from the element and what encloses it. Of a class, id or role
+    like reader-comments every part counts; with-sidebar and the like only describe a layout."""
     if inherited < 0 or tag in BOILERPLATE_TAGS or (tag == "header" and not in_content):
         return -1
+    content = tag in CONTENT_TAGS
     if attributes and tag not in ("body", "html"):
         for found in NAMES.finditer(attributes):
-            whole = {p.lower() for p in PARTS.findall(found[1] or found[2] or found[3] or "")}
-            names = whole | {x for p in whole for x in p.split("-")}
-            if names & BOILERPLATE_NAMES and not (names & CONTENT_NAMES and "article" in names):
-                return -1
-            if names & CONTENT_NAMES:
-                return 1
-    return 1 if tag in CONTENT_TAGS else inherited
+            for token in (found[1] or found[2] or found[3] or "").split():
+                parts = {p.lower() for p in PARTS.findall(token)} | {token.lower()}
+                if parts & {"with", "has", "no"}:
+                    continue
+                if (parts & BOILERPLATE_NAMES if not content else token.lower() in BOILERPLATE_NAMES) or ("header" in parts and not in_content and not parts & CONTENT_NAMES):
+                    return -1
+                content = content or bool(parts & CONTENT_NAMES)
+    return 1 if content else inherited
 
 
 def blocks_of(page: str) -> list[Block]:
