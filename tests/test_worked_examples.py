@@ -15,7 +15,7 @@ from vecstat.functionals.ttest import t_test, t_test_paired
 from vecstat.functionals.zscore import z_score
 from vecstat.graph.links import clustering_coefficient, components, pagerank, triangles
 from vecstat.linalg import vector as V
-from vecstat.linalg.matrix import BlockMatrix, CoordMatrix, RowMatrix
+from vecstat.linalg.matrix import BlockMatrix, CoordMatrix, RowMatrix, identity
 from vecstat.linalg.pinv import pinv_small
 from vecstat.regress.cg import NotPositiveDefinite, conjugate_gradient, conjugate_gradient_table
 from vecstat.regress.ols import ols, ols_vector
@@ -62,7 +62,10 @@ def test_matrix_layouts_agree(spark):
     assert rows((a.to_coord() @ b.to_coord()).to_rows(2)) == product
     assert rows((BlockMatrix.from_coord(a.to_coord(), 2) @ BlockMatrix.from_coord(b.to_coord(), 2)).to_coord().to_rows(2)) == product
     assert rows(a + b) == [[6, 8], [10, 12]] and rows(a - a) == [[0, 0], [0, 0]]
-    assert list(a @ [1.0, 1.0] if False else a.matvec([1.0, 1.0], out="array")) == [3, 7]
+    assert list(a.matvec([1.0, 1.0], out="array")) == [3, 7]
+    one = identity(spark, 2)
+    assert one.is_symmetric() and not a.to_coord().is_symmetric() and rows((a.to_coord() @ one).to_rows(2)) == rows(a) and one.trace() == 2 and a.to_coord().frobenius2() == 30
+    assert sorted(tuple(r) for r in a.to_coord().row_sums().collect()) == [(0, 3), (1, 7)] and sorted(tuple(r) for r in a.to_coord().col_sums().collect()) == [(0, 4), (1, 6)]
 
 
 @pytest.mark.parametrize("method", ["cells", "series"])
