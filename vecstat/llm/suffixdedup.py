@@ -42,6 +42,7 @@ REACH = LENGTH - GRAM + 1  # places an anchor may have in a window
 #: compared at a time.
 PIECE, RUN_BYTES, TOGETHER = 1 << 21, 48 << 20, 1 << 20
 ANCHORS = 1 << 20  # anchors of a block
+PLACE = np.int32  # a place in a document: Spark's strings stay under 2 GB
 BUCKETS_EACH = 8  # buckets for each shuffle partition
 #: Occurrences from which an anchor counts as frequent, and how many such anchors are told to every task.
 FREQUENT, MOST_FREQUENT = 20_000, 100_000
@@ -139,7 +140,7 @@ def _anchor_blocks(buckets: int):
         edges = np.searchsorted(bucket[order], np.arange(buckets + 1))
         for b in np.flatnonzero(np.diff(edges)):
             o = order[edges[b] : edges[b + 1]]
-            yield int(b), None, press.compress(h[o].tobytes() + d[o].tobytes() + p[o].astype(np.int64).tobytes())
+            yield int(b), None, press.compress(h[o].tobytes() + d[o].tobytes() + p[o].astype(PLACE).tobytes())
 
     def run(batches):
         held: tuple[list, list, list] = ([], [], [])
@@ -172,7 +173,7 @@ def _batch(rows) -> pa.RecordBatch:
 def _by_document(docs: np.ndarray, places: np.ndarray):
     """Rows without a bucket: the places of a document, packed."""
     order = np.lexsort((places, docs))
-    docs, places = docs[order], places[order].astype(np.int64)
+    docs, places = docs[order], places[order].astype(PLACE)
     edges = np.flatnonzero(np.concatenate(([True], docs[1:] != docs[:-1], [True]))) if len(docs) else []
     for lo, hi in zip(edges[:-1], edges[1:], strict=True):
         yield None, int(docs[lo]), places[lo:hi].tobytes()
@@ -182,9 +183,10 @@ def _repeated(batches):
     """The blocks of whole buckets to the places of anchors with another occurrence."""
 
     def finish(blobs):
-        parts = [np.frombuffer(zstandard.ZstdDecompressor().decompress(b), np.uint64).reshape(3, -1) for b in blobs]
-        h = np.concatenate([x[0] for x in parts])
-        d, p = (np.concatenate([x[k] for x in parts]).view(np.int64) for k in (1, 2))
+        raw = [zstandard.ZstdDecompressor().decompress(b) for b in blobs]
+        n = [len(x) // 20 for x in raw]  # 8 bytes of hash, 8 of document, 4 of place
+        h, d, p = (np.concatenate([np.frombuffer(x, kind, k, at * k) for x, k in zip(raw, n, strict=True)]) for kind, at in ((np.uint64, 0), (np.int64, 8), (PLACE, 16)))
+        p = p.astype(np.int64)
         each, inverse, count = np.unique(h, return_inverse=True, return_counts=True)
         # a negative place counts places that were sent already; it makes the others repeat
         more = (count[inverse] > 1) & (p >= 0)
@@ -262,7 +264,7 @@ def _segment_runs(buckets: int, frequent: np.ndarray):
                 wanted = np.zeros(len(data) + 1, bool)
                 for i, start in enumerate(starts):
                     for blob in blobs[base + i]:
-                        wanted[start + np.frombuffer(blob, np.int64)] = True
+                        wanted[start + np.frombuffer(blob, PLACE)] = True
                 keep = wanted[anchor]
                 columns = (doc[keep], first[keep], last[keep], anchor[keep], hashes[keep] % np.uint64(buckets), starts[doc[keep] - base], np.isin(hashes[keep], frequent))
                 for i, p, q, a, b, begin, often in zip(*(c.tolist() for c in columns), strict=True):
@@ -279,7 +281,7 @@ def _segment_runs(buckets: int, frequent: np.ndarray):
 
 
 def _span_rows(spans: dict[int, list[tuple[int, int]]]):
-    return ((None, doc, np.array(s, np.int64).tobytes()) for doc, s in spans.items())
+    return ((None, doc, np.array(s, PLACE).tobytes()) for doc, s in spans.items())
 
 
 def _spans(spans: dict[int, list[tuple[int, int]]]) -> pa.RecordBatch:
@@ -364,7 +366,7 @@ def _compare(pending: list[tuple[int, list]], spans: dict[int, list[tuple[int, i
 def joined_spans(blobs: list[bytes] | None) -> list[tuple[int, int]]:
     """Maximal runs of covered bytes."""
     out: list[list[int]] = []
-    for s, e in sorted(map(tuple, np.concatenate([np.frombuffer(b, np.int64).reshape(-1, 2) for b in blobs]).tolist())) if blobs else ():
+    for s, e in sorted(map(tuple, np.concatenate([np.frombuffer(b, PLACE).reshape(-1, 2) for b in blobs]).tolist())) if blobs else ():
         if out and s <= out[-1][1]:
             out[-1][1] = max(out[-1][1], e)
         else:
