@@ -135,20 +135,30 @@ class PartitionedTable:
         return ok & (F.col(self.sub).cast("string") == p.sub) if p.sub is not None else ok
 
     def load(self, df: DataFrame, bounds: list[tuple[str, str]], subs: list[str | None] | None = None, spec: StorageSpec | None = None) -> int:
-        """Splits df into partitions [lo, hi) (string order of the key) and their sub-partitions; a row
-        outside every partition is an error."""
-        spec = spec or StorageSpec()
-        version, parts = self.manifest.version(), self.manifest.read()
-        total = 0
-        for lo, hi in bounds:
-            for s in subs or [None]:
-                p = Part(f"{lo}:{hi}:{s}", lo, hi, None, s, "", spec)
-                p = replace(p, path=self._write(df.where(self.inside(p)), spec))
-                rows, digest = checksum(self._read(p))
-                total += rows
-                parts.append(replace(p, rows=rows, checksum=digest))
-        if total != df.count():
+        """Splits df into partitions [lo, hi) (string order of the key) and their sub-partitions, in one
+        write; a row outside every partition is an error."""
+        return self._load(df, [Part(f"{lo}:{hi}:{s}", lo, hi, None, s, "") for lo, hi in bounds for s in subs or [None]], spec)
+
+    def load_list(self, df: DataFrame, values: list[str], spec: StorageSpec | None = None) -> int:
+        """One list partition for each value of the key."""
+        return self._load(df, [Part(f"{v}:None", None, None, v, None, "") for v in values], spec)
+
+    def _load(self, df: DataFrame, new: list[Part], spec: StorageSpec | None) -> int:
+        spec, names = spec or StorageSpec(), self.schema.fieldNames()
+        place = F.coalesce(*(F.when(self.inside(p), F.lit(k)) for k, p in enumerate(new)), F.lit(-1))
+        dealt = df.select(*names, place.alias("_part"))
+        digest = F.coalesce(F.sum(F.xxhash64(*sorted(names)).cast("decimal(38,0)")), F.lit(0))
+        found = {r[0]: (r[1], str(r[2])) for r in dealt.groupBy("_part").agg(F.count(F.lit(1)), digest).collect()}
+        if -1 in found:
             raise ValueError("rows outside the partitions")
+        root = f"{self.root}/data/{uuid.uuid4().hex}"
+        dealt.repartition("_part").write.format(spec.format).option("compression", spec.compression).option("header", "true").partitionBy("_part").save(root)
+        version, parts = self.manifest.version(), self.manifest.read()
+        nothing = self._write(self.spark.createDataFrame([], self.schema), spec) if len(found) < len(new) else ""
+        for k, p in enumerate(new):
+            rows, sums = found.get(k, (0, "0"))
+            path = f"{root}/_part={k}" if rows else nothing
+            parts.append(replace(p, path=path, spec=spec, rows=rows, checksum=sums))
         return self.manifest.publish(parts, version)
 
     def add(self, df: DataFrame, lo: str | None = None, hi: str | None = None, value: str | None = None, sub: str | None = None, spec: StorageSpec | None = None) -> int:
@@ -164,15 +174,6 @@ class PartitionedTable:
         rows, digest = checksum(self._read(p))
         return self.manifest.publish([*parts, replace(p, rows=rows, checksum=digest)], version)
 
-    def load_list(self, df: DataFrame, values: list[str], spec: StorageSpec | None = None) -> int:
-        """One list partition for each value of the key."""
-        version = 0
-        for v in values:
-            version = self.add(df.where(F.col(self.key).cast("string") == v), value=v, spec=spec)
-        if sum(p.rows for p in self.manifest.read()) != df.count():
-            raise ValueError("rows outside the partitions")
-        return version
-
     def _changed(self, part_id: str, change) -> int:
         version, parts = self.manifest.version(), self.manifest.read()
         if all(p.part_id != part_id for p in parts):
