@@ -59,6 +59,7 @@ def arrow_pass(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch | No
             for at in range(0, batch.num_rows, SLICE):
                 if (out := fn(batch.slice(at, SLICE))) is not None:
                     yield out
+            pa.default_memory_pool().release_unused()
 
     return df.mapInArrow(run, schema)
 

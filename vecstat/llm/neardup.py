@@ -36,6 +36,8 @@ FRUITFUL, MAX_HEADS = 0.1, 8
 _MULTIPLY = np.random.Generator(np.random.Philox(7)).integers(0, 2**63, 2 * SIDE * ROWS, np.uint64) * np.uint64(2) + np.uint64(1)
 _FLIP = np.random.Generator(np.random.Philox(8)).integers(0, 2**63, 2 * SIDE * ROWS, np.uint64)
 _ODD = np.uint64(0x9E3779B97F4A7C15)
+#: Words whose hashes a worker keeps at hand.
+WORDS_KEPT = 150_000
 _WORD_HASHES: dict[bytes, int] = {}
 
 
@@ -47,7 +49,7 @@ def _mix(h: np.ndarray) -> np.ndarray:
 
 def word_hashes(words: list[bytes]) -> np.ndarray:
     known = _WORD_HASHES
-    if len(known) > 500_000:
+    if len(known) > WORDS_KEPT:
         known.clear()
     for w in words:
         if w not in known:
