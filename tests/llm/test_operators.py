@@ -170,6 +170,19 @@ def test_deobfuscation(said, meant):
     assert restore("Of course it is a plain text, 10 of 20.") == "of course it is a plain text, 10 of 20."
 
 
+def restorer(text: bytes) -> toxicity.Restorer:
+    s = toxicity.symbols(np.frombuffer(text * 20, np.uint8))
+    counts = np.bincount((s[:-2] * 64 + s[1:-1]) * 64 + s[2:], minlength=toxicity.SYMBOLS**3)
+    return toxicity.Restorer(toxicity.CharacterModel(counts))
+
+
+def test_deobfuscation_of_long_words():
+    restore = restorer(b" the idiot and moron was stupid as trash or a loser in those other ones ")
+    assert restore("m" + 70 * "o" + "ron") == "moron"
+    assert restore(" ".join("idiot" * 13 + "m0r0n")).replace(" ", "").endswith("idiotmoron")
+    assert restore(40_000 * "1d10t").endswith("idiotidiot")
+
+
 def test_character_counts_grow_with_the_corpus(spark, docs):
     one, two = toxicity.character_counts(docs), toxicity.character_counts(docs.union(docs))
     assert (two == 2 * one).all() and one.sum() > 2_000_000

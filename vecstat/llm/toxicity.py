@@ -32,6 +32,8 @@ LEET = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "
 SWAP, DOUBLED = -1.2, -1.5
 STEMS = (4, 5, 6, 7)
 SYMBOLS = 64
+#: Characters of a disguised word up to which its decoding is remembered.
+REMEMBERED = 64
 
 WORD = re.compile(r"[^\W\d_]+")
 DISGUISED = re.compile(
@@ -122,10 +124,20 @@ def lattice(token: str) -> list[list[tuple[str, float]]]:
 
 
 def decode(token: str, model: CharacterModel) -> str:
-    """The most probable word behind a disguised one (lower case), by Viterbi over the last two classes."""
-    paths: dict[tuple[int, int], tuple[float, str]] = {(0, 0): (0.0, "")}
+    """The most probable word behind a disguised one (lower case), by Viterbi over the last two classes.
+    Linear in the token: a path is a chain of its pieces, written out wherever a single path is left."""
+    done: list[str] = []
+
+    def write(chain) -> None:
+        pieces = []
+        while chain:
+            chain, text = chain
+            pieces.append(text)
+        done.extend(reversed(pieces))
+
+    paths: dict[tuple[int, int], tuple[float, tuple | None]] = {(0, 0): (0.0, None)}
     for choices in lattice(token):
-        new: dict[tuple[int, int], tuple[float, str]] = {}
+        new: dict[tuple[int, int], tuple[float, tuple | None]] = {}
         for (a, b), (p, said) in paths.items():
             for text, cost in choices:
                 x, y, q = a, b, p + cost
@@ -134,13 +146,18 @@ def decode(token: str, model: CharacterModel) -> str:
                     q += model.score(x, y, c)
                     x, y = y, c
                 if (x, y) not in new or q > new[x, y][0]:
-                    new[x, y] = (q, said + text)
+                    new[x, y] = (q, (said, text))
+        if len(new) == 1:
+            ((state, (_, said)),) = new.items()
+            write(said)
+            new = {state: (0.0, None)}
         paths = new
-    return max((p + model.score(a, b, 0), said) for (a, b), (p, said) in paths.items())[1]
+    write(max(((p + model.score(a, b, 0), said) for (a, b), (p, said) in paths.items()), key=lambda x: x[0])[1])
+    return "".join(done)
 
 
 class Restorer:
-    """Restores disguised words; others stay. Decoded words are remembered."""
+    """Restores disguised words whole, of any length; others stay. Decoded words are remembered, long ones not."""
 
     def __init__(self, model: CharacterModel):
         self.model, self.known = model, {}
@@ -155,10 +172,12 @@ class Restorer:
             token = m["mixed"]
             if not SUSPECT.search(token):
                 return m[0]
+        if len(token) > REMEMBERED:
+            return decode(token, self.model)
         if len(self.known) > 200_000:
             self.known.clear()
         if token not in self.known:
-            self.known[token] = decode(token[:64], self.model) + token[64:]
+            self.known[token] = decode(token, self.model)
         return self.known[token]
 
     def __call__(self, text: str) -> str:
