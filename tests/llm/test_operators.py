@@ -183,6 +183,26 @@ def test_deobfuscation_of_long_words():
     assert restore(40_000 * "1d10t").endswith("idiotidiot")
 
 
+@pytest.mark.parametrize(
+    ("said", "meant"),
+    [
+        ("such a m o r o n", "such a moron"), ("y o u m o r o n", "you moron"), ("s t u p i d i d i o t", "stupid idiot"), ("! d ! 0 t", "idiot"), ("i d ! 0 t", "idiot"),
+        ("t r @ s h", "trash"), ("m  o  r  o  n", "moron"), ("y.o.u   m.o.r.o.n", "you moron"), ("m * r o n", "moron"), ("t o o   o l d", "too old"),
+    ],
+)
+def test_deobfuscation_of_spacing(said, meant):
+    text = b" such a moron, you moron; stupid idiot! the idiot and loser is trash as old too. "
+    restore = restorer(text)
+    if " " not in meant:
+        assert restore(f"so: {said}, yes") == f"so: {meant}, yes"
+    restore.learn([text.decode()] * 2)
+    assert restore(f"so: {said}, yes") == f"so: {meant}, yes"
+
+
+def test_spacing_is_a_choice_of_the_lattice():
+    assert restorer(b" you moron, you are a moron ")("so: y o u m o r o n, yes") == "so: you moron, yes"
+
+
 def test_character_counts_grow_with_the_corpus(spark, docs):
     one, two = toxicity.character_counts(docs), toxicity.character_counts(docs.union(docs))
     assert (two == 2 * one).all() and one.sum() > 2_000_000

@@ -1,10 +1,12 @@
 """Toxicity after noisy-channel deobfuscation.
 
 Disguised words (leetspeak, repeated letters, letters set apart by spaces or marks) become lattices of the
-letters they may stand for. A Viterbi search finds the path of greatest probability under a trigram
-language model of characters, times the channel's cost of each disguise. The model's counts come from
-all documents: one pass with partial counts, whose totals fit the alphabet's cube. The restored text is
-scored by words and word stems that labelled toxic documents prefer, calibrated by a logistic fit.
+letters they may stand for; a gap between letters set apart may be nothing or a word break. A Viterbi
+search finds the path of greatest probability under a trigram language model of characters, times the
+channel's cost of each disguise; letters set apart are then cut into words of the labelled documents
+where those are likelier. The model's counts come from all documents: one pass with partial counts,
+whose totals fit the alphabet's cube. The restored text is scored by words and word stems that labelled
+toxic documents prefer, calibrated by a logistic fit.
 
 Plan: one pass for the counts, a bounded labelled sample to the driver, one narrow pass for the scores.
 """
@@ -30,6 +32,10 @@ THRESHOLD = 0.5
 LEET = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "€": "e", "(": "c", "*": "aeiou"}
 #: Log-probability of a letter being written by a sign, and of a letter that is said twice or more.
 SWAP, DOUBLED = -1.2, -1.5
+#: Log-probability of a word break written like the gaps inside words, and of no break at a gap unlike them.
+BREAK, ODD = -2.0, -3.0
+#: Log-probability of a word that the labelled documents lack, and the letters of the longest word looked up.
+UNKNOWN, LONGEST = -8.0, 40
 STEMS = (4, 5, 6, 7)
 SYMBOLS = 64
 #: Characters of a disguised word up to which its decoding is remembered.
@@ -38,7 +44,7 @@ REMEMBERED = 64
 WORD = re.compile(r"[^\W\d_]+")
 DISGUISED = re.compile(
     r"(?<![\w@$])(?:"
-    r"(?P<spaced>[^\W_](?:(?P<gap>[ .\-_*/])[^\W_])(?:(?P=gap)[^\W_])+)"
+    r"(?P<spaced>(?:[^\W_]|[@$!|+€(])(?:[ .\-_*/]{1,3}(?:[^\W_]|[@$!|+€(]))+[ .\-_*/]{1,3}(?:[^\W_]|[@$]))"
     r"|(?P<mixed>(?=[\w@$!|+€(*]*[^\W\d_])(?:[^\W_]|[@$])(?:[\w@$!|+€(*]*(?:[\w@$]))?)"
     r")(?![\w@$])"
 )
@@ -47,7 +53,13 @@ SUSPECT = re.compile(r"[^\W\d_][0-9@$!|+€(*]+[^\W\d_]|[0-9@$][^\W\d_]|[^\W\d_]
 #: What a text without disguised words lacks: a sign beside a letter, a letter three times, letters apart.
 SIGNS = re.compile(r"[0-9@$!|+€(*][^\W\d_]|[^\W\d_][0-9@$]")
 THRICE = re.compile(r"([^\W\d_])\1\1")
-APART = re.compile(r"[^\W_][ .\-_*/][^\W_][ .\-_*/][^\W_](?!\w)")
+APART = re.compile(r"[\w@$!|+€(][ .\-_*/]{1,3}[\w@$!|+€(][ .\-_*/]{1,3}[\w@$](?!\w)")
+
+GAP = re.compile(r"[ .\-_*/]+")
+RUN = re.compile(r"(.)(?: ?\1)*", re.S)
+#: What a gap may stand for. In a token of letters set apart " " is a gap like most of it, "\t" another
+#: one and "\n" another one with an asterisk, which may hide a vowel.
+GAPS = {" ": [("", 0.0), (" ", BREAK)], "\t": [("", ODD), ("\t", 0.0)], "\n": [("", ODD), ("\t", ODD), *((x, SWAP) for x in LEET["*"])]}
 
 
 def symbols(data: np.ndarray) -> np.ndarray:
@@ -104,25 +116,38 @@ def character_counts(docs: DataFrame) -> np.ndarray:
 
 def lattice(token: str) -> list[list[tuple[str, float]]]:
     """For each place the strings it may stand for, with the channel's log-probability. Runs of a letter
-    are one place: once or twice."""
+    are one place: once or twice, and where gaps are inside, twice with a break between (and a pair set
+    apart is seldom one letter)."""
     out, i = [], 0
     while i < len(token):
-        c, j = token[i], i
-        while j < len(token) and token[j] == c:
-            j += 1
-        n = j - i
+        c = token[i]
+        if c in GAPS:
+            out.append(GAPS[c])
+            i += 1
+            continue
+        run = RUN.match(token, i)[0]
+        n, apart, i = run.count(c), " " in run, i + len(run)
         if c in LEET:
-            out += [[(x, SWAP) for x in LEET[c]]] if n < 3 else [[(x, SWAP) for x in LEET[c]] + [(2 * x, SWAP + DOUBLED) for x in LEET[c]]]
-            if n == 2:
-                out.append(out[-1])
+            once = [(x, SWAP) for x in LEET[c]]
+            if n < 3:
+                out += [once] if n == 1 else [once, GAPS[" "], once] if apart else [once, once]
+            else:
+                out.append(once + [(2 * x, SWAP + DOUBLED) for x in LEET[c]] + [(f"{x} {x}", SWAP + DOUBLED + BREAK) for x in LEET[c] if apart])
         elif n == 1:
             out.append([(c, 0.0)])
         else:
-            out.append([(c, 2 * DOUBLED if n == 2 else 0.0), (2 * c, 0.0 if n == 2 else DOUBLED)])
-        i = j
+            twice = 0.0 if n == 2 else DOUBLED
+            out.append([(c, 0.0 if n > 2 else 4 * DOUBLED if apart else 2 * DOUBLED), (2 * c, twice), *([(f"{c} {c}", twice + BREAK)] if apart else [])])
     return out
 
 
+def marked(spaced: str) -> str:
+    """Letters set apart with their gaps as the keys of GAPS. Most gaps of the text are the usual one."""
+    gaps = GAP.findall(spaced)
+    usual = max(gaps, key=Counter(gaps).__getitem__)
+    return GAP.sub(lambda m: " " if m[0] == usual else "\n" if "*" in m[0] else "\t", spaced)
+
+
 def decode(token: str, model: CharacterModel) -> str:
     """The most probable word behind a disguised one (lower case), by Viterbi over the last two classes.
     Linear in the token: a path is a chain of its pieces, written out wherever a single path is left."""
@@ -156,28 +181,63 @@ def decode(token: str, model: CharacterModel) -> str:
     return "".join(done)
 
 
+def segmented(letters: str, words: dict[str, float], model: CharacterModel) -> str:
+    """Letters with breaks between the most probable words: known ones by their log-probability, others by
+    the character model. Linear in the letters."""
+    cls = [_CLASS[c.encode()[0]] for c in letters]
+    best: list[tuple[float, int]] = [(0.0, 0)]  # the words up to here: score, start of the last one
+    inside, since = -np.inf, 0  # an unknown word that goes on here: score, start
+    for i, c in enumerate(cls):
+        began = best[i][0] + UNKNOWN + BREAK + model.score(0, 0, c)
+        on = inside + model.score(cls[i - 2] if i - 2 >= since else 0, cls[i - 1], c)
+        inside, since = (on, since) if on > began else (began, i)
+        top = (inside + model.score(cls[i - 1] if i > since else 0, c, 0), since)
+        for j in range(max(0, i + 1 - LONGEST), i + 1):
+            if (p := words.get(letters[j : i + 1])) is not None and best[j][0] + p + BREAK > top[0]:
+                top = (best[j][0] + p + BREAK, j)
+        best.append(top)
+    out, i = [], len(letters)
+    while i:
+        out.append(letters[best[i][1] : i])
+        i = best[i][1]
+    return " ".join(reversed(out))
+
+
 class Restorer:
-    """Restores disguised words whole, of any length; others stay. Decoded words are remembered, long ones not."""
+    """Restores disguised words whole, of any length; others stay. Decoded words are remembered, long ones
+    not. Letters set apart are cut into words by the lattice, and with `words` anew by those."""
 
     def __init__(self, model: CharacterModel):
-        self.model, self.known = model, {}
+        self.model, self.words, self.known = model, {}, {}
 
     def __getstate__(self):
-        return {"model": self.model, "known": {}}
+        return {"model": self.model, "words": self.words, "known": {}}
+
+    def learn(self, texts: list[str]) -> None:
+        """Words that stand plainly in two of the texts, with their log-probability."""
+        n = Counter(w for t in texts for w in set(WORD.findall(t.lower())) if len(w) <= LONGEST)
+        total = n.total()
+        self.words, self.known = {w: float(np.log(k / total)) for w, k in n.items() if k > 1}, {}
+
+    def _decoded(self, token: str) -> str:
+        text = decode(token, self.model)
+        if self.words and not GAPS.keys().isdisjoint(token):
+            return " ".join(segmented(part.replace(" ", ""), self.words, self.model) for part in text.split("\t"))
+        return text.replace("\t", " ")
 
     def _replace(self, m: re.Match) -> str:
         if m["spaced"] is not None:
-            token = re.sub(r"[ .\-_*/]", "", m["spaced"])
+            token = marked(m["spaced"])
         else:
             token = m["mixed"]
             if not SUSPECT.search(token):
                 return m[0]
         if len(token) > REMEMBERED:
-            return decode(token, self.model)
+            return self._decoded(token)
         if len(self.known) > 200_000:
             self.known.clear()
         if token not in self.known:
-            self.known[token] = decode(token, self.model)
+            self.known[token] = self._decoded(token)
         return self.known[token]
 
     def __call__(self, text: str) -> str:
@@ -202,6 +262,7 @@ class ToxicityModel:
         return self.__dict__ | {"memo": {}}
 
     def learn(self, texts: list[str], y: np.ndarray, min_docs: int = 4) -> None:
+        self.restorer.learn(texts)
         restored = [self.restorer(t) for t in texts]
         halves = np.arange(len(texts)) % 2
         x = np.zeros((len(texts), 6))
