@@ -414,3 +414,20 @@ def test_surrogates_keep_entities_apart(spark, docs):
     assert seen.select("entity_key").distinct().count() == seen.count()
     same = out.where(F.size("mentions") == 0).join(docs.select(F.col("doc_id").alias("d"), F.col("text").alias("t")), F.col("doc_id") == F.col("d"))
     assert same.where("text <> t").count() == 0 and os.path.isdir(DATA)
+
+
+def test_surrogates_that_collide_are_tried_again(spark):
+    """Two pairs of names whose digests meet under the default key."""
+    assert len({surrogates.replaced(f"Mr. {n} came")[0] for n in ("Bdrmtu", "Llsepe")}) == 1
+    names = ["Bdrmtu", "Llsepe", "Bkppeu", "Lepbbe", "Weber"]
+    out = surrogates.with_surrogates(spark.createDataFrame([(i, f"Mr. {n} and Dr. {n} came") for i, n in enumerate(names * 2)], "doc_id long, text string")).cache()
+    assert surrogates.collisions(out).count() == 0 and surrogates.split_entities(out).count() == 0
+    said = {r["doc_id"]: r["mentions"][0]["surrogate"] for r in out.collect()}
+    assert len(set(said.values())) == len(names) and all(said[i] == said[i + len(names)] for i in range(len(names)))
+    assert all(said[r["doc_id"]] in r["text"] for r in out.collect())
+
+
+@pytest.mark.parametrize("name", ["Anna Weber", "Анна Петрова", "Άννα Παππά"])
+def test_an_entity_has_one_surrogate_under_any_title(name):
+    log = surrogates.replaced(f"Dr. {name}, Ms. {name}, Mr. {name}")[1]
+    assert len(log) == 3 and len({e for _, e, _ in log}) == 1 and len({s for _, _, s in log}) == 1

@@ -3,11 +3,13 @@
 Entities are found by patterns with checks (octets, check digits, titles before names). A surrogate is a
 keyed permutation of the entity inside its own format: digits stay digits, letters stay letters of their
 script and case, punctuation stays, the check digit of a card or account number is made right where it
-was, addresses stay in their network class, names keep their title's gender and their script. A
-permutation gives equal entities equal surrogates (coreference across all documents) and different
-entities of a format different ones; collisions() verifies that over the whole corpus.
+was, addresses stay in their network class, names keep their script; given names suit any title, so a
+surrogate depends on the entity alone. A permutation gives equal entities equal surrogates (coreference
+across all documents) and different entities of a format different ones; names, which are spelt from a
+digest, may collide, so surrogates are compared over the whole corpus first and colliding ones tried again.
 
-A document is handled whole and alone, so the plan is one narrow pass; the key is a parameter.
+Plan: a narrow pass whose distinct (kind, entity, surrogate) are aggregated, again after each retry, and a
+narrow pass that replaces; the key is a parameter.
 """
 
 from __future__ import annotations
@@ -28,20 +30,15 @@ from .common import arrow_pass
 
 KEY = b"vecstat surrogate key; set your own"
 
-# Titles before names by gender, and given names to stand in, by gender and script.
-TITLES = {
-    "f": ["Mrs", "Ms", "Miss", "Madam", "Frau", "Mme", "Madame", "Mlle", "Señora", "Sra", "Doña", "Госпожа", "Κυρία"],
-    "m": ["Mr", "Sir", "Mister", "Herr", "M", "Monsieur", "Señor", "Sr", "Don", "Господин", "Κύριος"],
-    "n": ["Dr", "Prof", "Mx"],
-}
+# Titles before names, and given names of any gender to stand in, by script.
+TITLES = [
+    "Mrs", "Ms", "Miss", "Madam", "Frau", "Mme", "Madame", "Mlle", "Señora", "Sra", "Doña", "Госпожа", "Κυρία",
+    "Mr", "Sir", "Mister", "Herr", "M", "Monsieur", "Señor", "Sr", "Don", "Господин", "Κύριος", "Dr", "Prof", "Mx",
+]
 GIVEN = {
-    ("f", "LATIN"): ["Alma", "Berta", "Clara", "Dora", "Edda", "Flora", "Greta", "Hilda", "Ines", "Julia", "Klara", "Lena", "Marta", "Nora", "Olga", "Paula"],
-    ("m", "LATIN"): ["Anton", "Bruno", "Carl", "David", "Emil", "Felix", "Georg", "Hugo", "Ivan", "Jonas", "Karl", "Leo", "Max", "Nils", "Oscar", "Paul"],
-    ("n", "LATIN"): ["Alex", "Robin", "Kim", "Sasha", "Toni", "Jules", "Noa", "Andrea"],
-    ("f", "CYRILLIC"): ["Анна", "Вера", "Дарья", "Елена", "Зоя", "Ирина", "Лидия", "Нина"],
-    ("m", "CYRILLIC"): ["Антон", "Борис", "Виктор", "Глеб", "Денис", "Иван", "Лев", "Олег"],
-    ("f", "GREEK"): ["Άννα", "Ελένη", "Ειρήνη", "Μαρία", "Νίκη", "Σοφία"],
-    ("m", "GREEK"): ["Άρης", "Γιώργος", "Ηλίας", "Λέων", "Νίκος", "Πέτρος"],
+    "LATIN": ["Alex", "Robin", "Kim", "Sasha", "Toni", "Jules", "Noa", "Andrea"],
+    "CYRILLIC": ["Саша", "Женя", "Валя", "Шура", "Слава", "Робин", "Ким", "Алекс"],
+    "GREEK": ["Άλεξ", "Ρόμπιν", "Κιμ", "Σάσα", "Τόνι", "Νόα", "Τζούλς", "Άντι"],
 }
 SYLLABLES = {
     "LATIN": ["ba", "ce", "di", "fo", "gu", "ha", "je", "ki", "lo", "mu", "na", "pe", "ri", "so", "tu", "va"],
@@ -49,7 +46,7 @@ SYLLABLES = {
     "GREEK": ["βα", "γε", "δι", "ζο", "θυ", "κα", "λε", "μι", "νο", "πυ", "ρα", "σε", "τι", "φο", "χυ", "ψα"],
 }
 
-_TITLE = "|".join(sorted((t if t != "M" else r"M(?=\.)" for ts in TITLES.values() for t in ts), key=len, reverse=True))
+_TITLE = "|".join(sorted((t if t != "M" else r"M(?=\.)" for t in TITLES), key=len, reverse=True))
 PATTERNS: list[tuple[str, re.Pattern, Callable[[str], bool]]] = [
     ("email", re.compile(r"(?<![\w.+%-])[\w.+%-]{1,64}@(?:[A-Za-z0-9](?:[A-Za-z0-9-]{0,61}[A-Za-z0-9])?\.)+[A-Za-z]{2,24}\b"), lambda t: "@" in t),
     ("secret", re.compile(r"(?i)(?<![A-Za-z0-9])(?:(?:api[_-]?key|access[_-]?key|token|secret|passw(?:or)?d|pwd)[\"']?\s*[:=]\s*[\"']?)(?P<value>[A-Za-z0-9_\-./+]{8,}=*)"), lambda t: "=" in t or ":" in t),
@@ -63,7 +60,6 @@ PATTERNS: list[tuple[str, re.Pattern, Callable[[str], bool]]] = [
 NAME = re.compile(rf"(?<!\w)(?P<title>{_TITLE})(?P<dot>\.?[  ])(?P<value>[^\W\d_a-zà-ÿ][^\W\d_]+(?:[ -][^\W\d_a-zà-ÿ][^\W\d_]+){{0,2}})(?!\w)")
 _HAS_TITLE = re.compile(rf"(?<!\w)(?:{_TITLE})\.?[  ]")
 _DIGIT = re.compile(r"[0-9]")
-GENDER = {t: g for g, ts in TITLES.items() for t in ts}
 
 
 @lru_cache(maxsize=100_000)
@@ -170,17 +166,13 @@ def _email(text: str, key: bytes) -> str:
     return f"{reshaped(name, key, 'local')}@{reshaped(host, key, 'host')}.{top}"
 
 
-
-
-
-def _name(title: str, text: str, key: bytes) -> str:
-    """As many parts as before: a given name of the title's gender and the script where there are
-    several, and a family name spelt from a 40-bit keyed digest of the whole name."""
+def _name(text: str, key: bytes) -> str:
+    """As many parts as before: given names of the script where there are several parts, and a family name
+    spelt from 40 bits of a keyed digest of the whole name."""
     script = unicodedata.name(text[0], "LATIN").split(" ")[0]
     script = script if script in SYLLABLES else "LATIN"
-    gender = GENDER.get(title, "n")
     h = int.from_bytes(hashlib.blake2b(" ".join(text.split()).casefold().encode(), key=key[:64], digest_size=8).digest(), "big")
-    given = GIVEN.get((gender, script)) or GIVEN["m", script]
+    given = GIVEN[script]
     family = "".join(SYLLABLES[script][(h >> (4 * i)) & 15] for i in range(10)).capitalize()
     parts = re.split(r"([ -])", text)
     out = [given[(h >> (40 + 4 * i)) % len(given)] for i in range(len(parts) // 2)] + [family]
@@ -194,18 +186,18 @@ def canonical(kind: str, text: str) -> str:
     return "".join(text.split()) if kind in ("iban",) else " ".join(text.split()).casefold() if kind == "name" else text
 
 
-def entities(text: str) -> list[tuple[int, int, str, str]]:
-    """(start, end, kind, title) of the entities, without overlaps, earlier patterns first."""
-    found: list[tuple[int, int, str, str]] = []
+def entities(text: str) -> list[tuple[int, int, str]]:
+    """(start, end, kind) of the entities, without overlaps, earlier patterns first."""
+    found: list[tuple[int, int, str]] = []
     if _DIGIT.search(text) or "@" in text or "=" in text:
         for kind, pattern, may in PATTERNS:
             if may(text):
                 for m in pattern.finditer(text):
                     s, e = m.span("value") if "value" in pattern.groupindex else m.span()
-                    found.append((s, e, kind, ""))
+                    found.append((s, e, kind))
     if _HAS_TITLE.search(text):
-        found += [(*m.span("value"), "name", m["title"]) for m in NAME.finditer(text)]
-    out: list[tuple[int, int, str, str]] = []
+        found += [(*m.span("value"), "name") for m in NAME.finditer(text)]
+    out: list[tuple[int, int, str]] = []
     rank = {k: i for i, k in enumerate(dict.fromkeys([k for k, _, _ in PATTERNS] + ["name"]))}
     taken: list[tuple[int, int]] = []
     for f in sorted(found, key=lambda f: (rank[f[2]], f[0], -f[1])):
@@ -216,7 +208,7 @@ def entities(text: str) -> list[tuple[int, int, str, str]]:
     return sorted(out)
 
 
-def surrogate(kind: str, text: str, key: bytes = KEY, title: str = "") -> str:
+def surrogate(kind: str, text: str, key: bytes = KEY) -> str:
     if kind == "card":
         return _card(text, key)
     if kind == "iban":
@@ -226,7 +218,7 @@ def surrogate(kind: str, text: str, key: bytes = KEY, title: str = "") -> str:
     if kind == "email":
         return _email(text, key)
     if kind == "name":
-        return _name(title, text, key)
+        return _name(text, key)
     if kind == "phone" and text.startswith("+"):
         country = re.match(r"\+[0-9]{1,3}", text)[0] if re.match(r"\+[0-9]{1,3}(?![0-9])", text) else text[:2]
         return country + reshaped(text[len(country) :], key, "phone" + country)
@@ -235,13 +227,24 @@ def surrogate(kind: str, text: str, key: bytes = KEY, title: str = "") -> str:
     return reshaped(text, key, kind)
 
 
-def replaced(text: str, key: bytes = KEY) -> tuple[str, list[tuple[str, str, str]]]:
-    """The text with surrogates, and (kind, entity, surrogate) of every mention."""
+def entity_key(kind: str, entity: str, key: bytes) -> str:
+    """A keyed digest that stands for the entity."""
+    return hashlib.blake2b(f"{kind}:{entity}".encode(), key=key[:64], digest_size=16).hexdigest()
+
+
+def _salted(key: bytes, salt: int) -> bytes:
+    return hashlib.blake2b(f"retry {salt}".encode(), key=key[:64]).digest() if salt else key
+
+
+def replaced(text: str, key: bytes = KEY, salts: dict[str, int] | None = None) -> tuple[str, list[tuple[str, str, str]]]:
+    """The text with surrogates, and (kind, entity, surrogate) of every mention. Entities whose keys are in
+    `salts` get that retry's surrogate."""
     pieces, log, at = [], [], 0
-    for s, e, kind, title in entities(text):
-        new = surrogate(kind, text[s:e], key, title)
+    for s, e, kind in entities(text):
+        entity = canonical(kind, text[s:e])
+        new = surrogate(kind, text[s:e], _salted(key, salts.get(entity_key(kind, entity, key), 0)) if salts else key)
         pieces += [text[at:s], new]
-        log.append((kind, canonical(kind, text[s:e]), new))
+        log.append((kind, entity, new))
         at = e
     return ("".join([*pieces, text[at:]]) if log else text), log
 
@@ -249,28 +252,58 @@ def replaced(text: str, key: bytes = KEY) -> tuple[str, list[tuple[str, str, str
 MENTION = T.ArrayType(T.StructType([T.StructField("kind", T.StringType()), T.StructField("entity_key", T.StringType()), T.StructField("surrogate", T.StringType())]))
 
 
-def with_surrogates(docs: DataFrame, key: bytes = KEY) -> DataFrame:
-    """docs with the text replaced and `mentions`: for each entity its kind, a keyed digest of it (never
-    the entity itself) and its surrogate. Null texts stay null; texts without entities are unchanged;
-    other columns pass; a column named mentions is replaced."""
-    frame = docs.drop("mentions")
+def _replacing(docs: DataFrame, key: bytes, salts: dict[str, int]) -> DataFrame:
+    frame, shared = docs.drop("mentions"), docs.sparkSession.sparkContext.broadcast(salts)
     at = frame.columns.index("text")
     schema = T.StructType([*frame.schema.fields, T.StructField("mentions", MENTION)])
     names = schema.fieldNames()
     kind = pa.list_(pa.struct([("kind", pa.string()), ("entity_key", pa.string()), ("surrogate", pa.string())]))
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
-        done = [(None, []) if t is None else replaced(t, key) for t in batch.column(at).to_pylist()]
+        done = [(None, []) if t is None else replaced(t, key, shared.value) for t in batch.column(at).to_pylist()]
         columns = list(batch.columns)
         columns[at] = pa.array([t for t, _ in done], columns[at].type)
-        digest = lambda k, e: hashlib.blake2b(f"{k}:{e}".encode(), key=key[:64], digest_size=16).hexdigest()
-        mentions = pa.array([[{"kind": k, "entity_key": digest(k, e), "surrogate": s} for k, e, s in log] for _, log in done], kind)
+        mentions = pa.array([[{"kind": k, "entity_key": entity_key(k, e, key), "surrogate": s} for k, e, s in log] for _, log in done], kind)
         return pa.RecordBatch.from_arrays([*columns, mentions], names)
 
     return arrow_pass(frame, run, schema)
 
 
+def _seen(replaced_docs: DataFrame) -> DataFrame:
+    """The corpus's distinct (kind, surrogate, entity_key). Surrogates that differ by case, or account
+    numbers by spaces, are the same."""
+    m = replaced_docs.select(F.explode("mentions").alias("m"))
+    same = F.when(F.col("m.kind") == "iban", F.regexp_replace("m.surrogate", r"\s", "")).otherwise(F.col("m.surrogate"))
+    return m.select("m.kind", F.lower(same).alias("surrogate"), "m.entity_key").distinct()
+
+
 def collisions(replaced_docs: DataFrame) -> DataFrame:
-    """(kind, surrogate, entities): surrogates that stand for several entities. Expected to be empty."""
-    seen = replaced_docs.select(F.explode("mentions").alias("m")).select("m.kind", "m.surrogate", "m.entity_key").distinct()
-    return seen.groupBy("kind", F.lower("surrogate").alias("surrogate")).agg(F.count(F.lit(1)).alias("entities")).where("entities > 1")
+    """(kind, surrogate, entities): surrogates that stand for several entities. Empty after with_surrogates()."""
+    return _seen(replaced_docs).groupBy("kind", "surrogate").agg(F.count(F.lit(1)).alias("entities")).where("entities > 1")
+
+
+def split_entities(replaced_docs: DataFrame) -> DataFrame:
+    """(kind, entity_key, surrogates): entities with several surrogates. Empty, as surrogates depend on
+    entities alone."""
+    return _seen(replaced_docs).groupBy("kind", "entity_key").agg(F.count(F.lit(1)).alias("surrogates")).where("surrogates > 1")
+
+
+def retries(docs: DataFrame, key: bytes = KEY) -> dict[str, int]:
+    """The number of the retry, by entity key, of the entities whose surrogates collided with others', until
+    none does. Of n names about n^2 / 2^41 collide: 0.5 in a million, a few thousand in 100 million."""
+    salts: dict[str, int] = {}
+    while True:
+        groups = _seen(_replacing(docs.select("text"), key, salts)).groupBy("kind", "surrogate").agg(F.min("entity_key").alias("first"), F.max("entity_key").alias("last"))
+        again = [r[0] for r in groups.where("first <> last").select("last").collect()]
+        if not again:
+            return salts
+        for k in again:
+            salts[k] = salts.get(k, 0) + 1
+
+
+def with_surrogates(docs: DataFrame, key: bytes = KEY) -> DataFrame:
+    """docs with the text replaced and `mentions`: for each entity its kind, a keyed digest of it (never
+    the entity itself) and its surrogate, which no other entity of these docs has. Reads docs at once to
+    compare surrogates. Null texts stay null; texts without entities are unchanged; other columns pass; a
+    column named mentions is replaced."""
+    return _replacing(docs, key, retries(docs, key))
