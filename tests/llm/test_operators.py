@@ -4,6 +4,7 @@ import glob
 import hashlib
 import os
 import random
+import sys
 from collections import Counter
 from pathlib import Path
 
@@ -431,3 +432,19 @@ def test_surrogates_that_collide_are_tried_again(spark):
 def test_an_entity_has_one_surrogate_under_any_title(name):
     log = surrogates.replaced(f"Dr. {name}, Ms. {name}, Mr. {name}")[1]
     assert len(log) == 3 and len({e for _, e, _ in log}) == 1 and len({s for _, _, s in log}) == 1
+
+
+@pytest.mark.parametrize("name", ["иван", "josé", "ünsal", "νίκος", "محمد", "田中太郎", "דוד", "राम", "jose\u0301", "٣٤٥", "ªº", "ǆ"])
+def test_addresses_keep_no_letter_of_any_script(name):
+    address = f"{name}{name}@mail.example.com"
+    new, log = surrogates.replaced(f"to {address} now")
+    local = new[3:].partition("@")[0]
+    assert len(log) == 1 and len(local) == 2 * len(name) and local != 2 * name
+    assert sum(a != b for a, b in zip(local, 2 * name, strict=True)) >= len(name)
+
+
+def test_alphabets_part_all_letters_and_digits():
+    for c in map(chr, range(sys.maxunicode + 1)):
+        if c.isalnum():
+            a = surrogates._alphabet(c)
+            assert c in a and len(a) >= 10 and surrogates._alphabet(a[0]) == a, c

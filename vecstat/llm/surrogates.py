@@ -16,6 +16,7 @@ from __future__ import annotations
 
 import hashlib
 import re
+import sys
 import unicodedata
 from bisect import bisect
 from collections.abc import Callable
@@ -47,8 +48,10 @@ SYLLABLES = {
 }
 
 _TITLE = "|".join(sorted((t if t != "M" else r"M(?=\.)" for t in TITLES), key=len, reverse=True))
+#: Combining marks (accents, vowel signs), which \w leaves out, as a part of a character class.
+_MARKS = "".join(c for c in map(chr, range(0x300, 0x20000)) if unicodedata.category(c)[0] == "M")
 PATTERNS: list[tuple[str, re.Pattern, Callable[[str], bool]]] = [
-    ("email", re.compile(r"(?<![\w.+%-])[\w.+%-]{1,64}@(?:[A-Za-z0-9](?:[A-Za-z0-9-]{0,61}[A-Za-z0-9])?\.)+[A-Za-z]{2,24}\b"), lambda t: "@" in t),
+    ("email", re.compile(rf"(?<![\w{_MARKS}.+%-])[\w{_MARKS}.+%-]{{1,64}}@(?:[A-Za-z0-9](?:[A-Za-z0-9-]{{0,61}}[A-Za-z0-9])?\.)+[A-Za-z]{{2,24}}\b"), lambda t: "@" in t),
     ("secret", re.compile(r"(?i)(?<![A-Za-z0-9])(?:(?:api[_-]?key|access[_-]?key|token|secret|passw(?:or)?d|pwd)[\"']?\s*[:=]\s*[\"']?)(?P<value>[A-Za-z0-9_\-./+]{8,}=*)"), lambda t: "=" in t or ":" in t),
     ("secret", re.compile(r"(?<![A-Za-z0-9])(?P<value>(?=[a-f]*[0-9])(?=[0-9]*[a-f])[0-9a-f]{32,128}|(?:AKIA|ASIA)[A-Z0-9]{16}|gh[pousr]_[A-Za-z0-9]{36}|sk-[A-Za-z0-9]{20,})(?![A-Za-z0-9])"), lambda t: True),
     ("iban", re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"), lambda t: True),
@@ -86,6 +89,24 @@ def permute(value: int, size: int, key: bytes, tweak: str) -> int:
             return value
 
 
+def _case(c: str) -> str:
+    kind = unicodedata.category(c)
+    return kind if kind in ("Lu", "Ll", "Nd") else "mark" if kind[0] == "M" else "other"
+
+
+@lru_cache(maxsize=1)
+def _alphabets() -> dict[str, str]:
+    """Every letter, digit and combining mark beyond ASCII with its alphabet: those of its block of 256 code points, case and
+    script, or where they are fewer than ten, of its case among all such few. The alphabets are disjoint."""
+    groups: dict[tuple, list[str]] = {}
+    for c in map(chr, range(128, sys.maxunicode + 1)):
+        if c.isalnum() or _case(c) == "mark":
+            groups.setdefault((ord(c) >> 8, _case(c), unicodedata.name(c, "").split(" ")[0]), []).append(c)
+    for key in [k for k, g in groups.items() if len(g) < 10]:
+        groups.setdefault((None, key[1], ""), []).extend(groups.pop(key))
+    return {c: a for g in groups.values() for a in ["".join(g)] for c in g}
+
+
 def _alphabet(c: str) -> str | None:
     """The characters that may stand in for c: same kind, case and script."""
     if "0" <= c <= "9":
@@ -94,7 +115,7 @@ def _alphabet(c: str) -> str | None:
         return "abcdefghijklmnopqrstuvwxyz"
     if "A" <= c <= "Z":
         return "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
-    return None
+    return _alphabets().get(c) if c > "\x7f" else None
 
 
 def reshaped(text: str, key: bytes, kind: str, alphabet=_alphabet) -> str:
