@@ -372,6 +372,14 @@ def test_main_text():
         assert isinstance(HT.main_text(bad), str)
 
 
+def test_self_closed_and_foreign_elements_lose_no_text():
+    text = "This is a sentence of the article, long enough to be kept."
+    for empty in ('<svg class="a>b" />', "<svg/>", "<math/>"):
+        assert HT.main_text(f"<article>{empty}<p>{text}</p></article>") == text
+    assert HT.main_text(f"<article><svg><text>no</text></svg><p>{text}</p></article>") == text
+    assert HT.main_text("<article><p>The sum of <math><mi>x</mi></math> and <object>a fallback text</object> is given here.</p></article>") == "The sum of x and a fallback text is given here."
+
+
 def test_min_cut_brute():
     g = random.Random(6)
     for _ in range(200):

@@ -21,7 +21,7 @@ from .common import arrow_pass
 from .mincut import min_cut_labels
 
 # Element kinds and name parts of HTML pages.
-RAW = "script style noscript template iframe svg canvas object math title textarea select"
+RAW = "script style noscript template iframe svg canvas title textarea select"
 BLOCKS = set("address article aside blockquote body button caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html legend li main menu nav ol option p pre section summary table tbody td tfoot th thead tr ul".split())
 VOID = set("area base br col embed hr img input link meta param source track wbr".split())
 BOILERPLATE_TAGS = set("nav footer aside form menu button dialog fieldset head".split())
@@ -30,7 +30,7 @@ BOILERPLATE_NAMES = set("ad ads advert adverts advertisement banner bio breadcru
 CONTENT_NAMES = set("article body-text content entry main post story".split())
 
 TOKEN = re.compile(
-    rf"<!--.*?(?:-->|\Z)|<({'|'.join(RAW.split())})\b[^>]*+>.*?(?:</\1\s*+>|\Z)|<(/?)([a-zA-Z][^\s/>]*+)((?:\"[^\"]*+\"|'[^']*+'|[^>\"'])*+)>|<[!?/][^>]*+>",
+    rf"<!--.*?(?:-->|\Z)|<svg\b(?:\"[^\"]*+\"|'[^']*+'|[^>\"'/]|/(?!>))*+/>|<({'|'.join(RAW.split())})\b[^>]*+>.*?(?:</\1\s*+>|\Z)|<(/?)([a-zA-Z][^\s/>]*+)((?:\"[^\"]*+\"|'[^']*+'|[^>\"'])*+)>|<[!?/][^>]*+>",
     re.S | re.I,
 )
 NAMES = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
