@@ -86,7 +86,7 @@ def brute_removed(texts):
 def test_loser_tree_merges_runs():
     g = random.Random(1)
     for _ in range(100):
-        parts = [sorted((bytes(g.choice(b"ab") for _ in range(g.randint(0, 8))), g.randint(0, 9), g.randint(0, 9)) for _ in range(g.randint(0, 30))) for _ in range(g.randint(1, 9))]
+        parts = [sorted((bytes(g.choice(b"ab") for _ in range(g.randint(0, 8))), (g.randint(0, 9), g.randint(-2, 2)), g.randint(0, 9)) for _ in range(g.randint(0, 30))) for _ in range(g.randint(1, 9))]
         out = list(runs.merge([runs.Run(runs.pack(p)) for p in parts]))
         assert sorted(o[:3] for o in out) == sorted(e for p in parts for e in p)
         assert [o[0] for o in out] == sorted(o[0] for o in out)
@@ -107,6 +107,49 @@ def test_suffix_dedup_brute(spark):
         assert got[e[0]] == e
 
 
+def test_suffix_dedup_of_repeated_ids(spark):
+    """Rows alike in id and text are one document; other rows of an id are documents of their own."""
+    g = random.Random(9)
+    pool = ["".join(g.choice("abcd") for _ in range(g.randint(120, 500))) for _ in range(5)]
+    made = [(i % 7, "".join(g.choice(pool)[g.randint(0, 90) :] for _ in range(g.randint(1, 3)))) for i in range(40)]
+    rows = made + made[::3] + [(100, pool[0][:300]), (100, pool[0][:300]), (None, pool[0])]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    order = {(r[0], r[1]): r[2] for r in df.select("doc_id", "text", F.xxhash64("text")).collect() if r[0] is not None}
+    distinct = sorted(order, key=lambda r: (r[0], order[r]))
+    want = {k: e[1:] for k, e in zip(distinct, brute_removed([(d, t.encode()) for d, t in distinct]), strict=True)}
+    got = Counter((r["doc_id"], r["n_bytes"], r["n_removed"], len(r["spans"]), r["kept_sha256"]) for r in suffixdedup.suffix_dedup(df).collect())
+    none = (None, len(pool[0]), 0, 0, hashlib.sha256(pool[0].encode()).hexdigest())
+    assert got == Counter((d, *want[d, t]) if d is not None else none for d, t in rows)
+    twice = suffixdedup.suffix_dedup(spark.createDataFrame([(1, "x" * 50 + pool[1])] * 3, "doc_id long, text string")).collect()
+    assert [r["n_removed"] for r in twice] == [0] * 3
+
+
+def test_windows_of_one_hash_are_compared_by_bytes(monkeypatch):
+    """With a hash that is the same for all windows, bytes alone decide."""
+    g = random.Random(10)
+    text = lambda: bytes(g.choice(b"ab") for _ in range(140))
+    one, two = text(), text()
+    monkeypatch.setattr(suffixdedup, "window_hashes", lambda data: np.zeros(len(data), np.uint64))
+    monkeypatch.setattr(suffixdedup, "VERIFIED", 7)
+    spans = {k: [] for k in ((1, 0), (2, 0), (3, 0))}
+    segment = lambda t: t + bytes((len(t),))
+    suffixdedup._compare([(1, [segment(one), (1, 0), 5]), (1, [segment(two), (2, 0), 0]), (1, [segment(one[20:] + two[:20]), (3, 0), 9])], spans)
+    assert spans == {(1, 0): [], (2, 0): [], (3, 0): [(9, 129)]}
+
+
+def test_anchors_depend_on_the_window_alone():
+    g = random.Random(11)
+    window = bytes(g.choice(b"ab") for _ in range(200))
+    found = set()
+    for n in (0, 7, 1000, 200_000):
+        text = bytes(g.choice(b"ab") for _ in range(n)) + window
+        least = suffixdedup._leftmost_least(suffixdedup.gram_hashes(np.frombuffer(text, np.uint8)))
+        hashes = suffixdedup.gram_hashes(np.frombuffer(text, np.uint8))
+        assert all(least[p] == p + int(np.argmin(hashes[p : p + suffixdedup.REACH])) for p in range(n, n + 101))
+        found.add(tuple((least[n : n + 101] - n).tolist()))
+    assert len(found) == 1
+
+
 @pytest.mark.parametrize("often", [3, 10**9])
 def test_suffix_dedup_small_runs_give_the_same(monkeypatch, often):
     """Many flushes, comparisons in small portions and anchors cut into windows change nothing."""
@@ -125,11 +168,11 @@ def test_suffix_dedup_small_runs_give_the_same(monkeypatch, often):
         rows = sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0))
         return through(finish, [suffixdedup._batch(rows)])
 
-    batch = lambda *c: pa.RecordBatch.from_arrays([pa.array([d for d, _ in texts]), pa.array([t for _, t in texts], pa.binary()), *c], list("abc")[: 2 + len(c)])
+    batch = lambda *c: pa.RecordBatch.from_arrays([pa.array([d for d, _ in texts]), pa.array([0] * len(texts)), pa.array([t for _, t in texts], pa.binary()), *c], list("abcd")[: 3 + len(c)])
     places, spans = {}, {}
     monkeypatch.setattr(suffixdedup, "FREQUENT", often)
     frequent = []
-    for k, d, b in dealt(through(suffixdedup._anchor_blocks(4), [batch()]), suffixdedup._repeated):
+    for k, d, _, b in dealt(through(suffixdedup._anchor_blocks(4), [batch()]), suffixdedup._repeated):
         if k == suffixdedup.FREQUENT_ROW:
             frequent.append(b)
         else:
@@ -137,7 +180,7 @@ def test_suffix_dedup_small_runs_give_the_same(monkeypatch, often):
     assert bool(frequent) == (often == 3)
     frequent = np.frombuffer(b"".join(frequent), np.uint64)
     blobs = pa.array([places.get(d, []) for d, _ in texts], pa.list_(pa.binary()))
-    for _, d, b in dealt(through(suffixdedup._segment_runs(4, frequent), [batch(blobs)]), suffixdedup._merged):
+    for _, d, _, b in dealt(through(suffixdedup._segment_runs(4, frequent), [batch(blobs)]), suffixdedup._merged):
         spans.setdefault(d, []).append(b)
     for d, _, removed, n, _ in brute_removed(texts):
         own = suffixdedup.joined_spans(spans.get(d))

@@ -8,8 +8,8 @@ from collections.abc import Iterator
 import numpy as np
 import zstandard
 
-#: A key with the place it was first seen: (key, document id, start).
-Entry = tuple[bytes, int, int]
+#: A key with the place it was first seen: (key, (document id, variant), start).
+Entry = tuple[bytes, tuple[int, int], int]
 
 
 def common_prefix(a: bytes, b: bytes, known: int = 0) -> int:
@@ -29,7 +29,7 @@ def pack(entries: list[Entry]) -> bytes:
         rest.append(len(key) - n)
         tails.append(key[n:])
         before = key
-    docs = np.array([e[1] for e in entries], np.int64).tobytes()
+    docs = np.array([e[1] for e in entries], np.int64).reshape(-1, 2).T.tobytes()
     starts = np.array([e[2] for e in entries], np.int64).tobytes()
     return zstandard.ZstdCompressor(level=1).compress(b"".join((struct.pack("<I", len(entries)), shared, rest, docs, starts, *tails)))
 
@@ -42,10 +42,12 @@ class Run:
         (n,) = struct.unpack_from("<I", data)
         self.lengths, self.rest = data[4 : 4 + n], data[4 + n : 4 + 2 * n]
         at = 4 + 2 * n
-        self.docs, self.starts = np.frombuffer(data, np.int64, n, at).tolist(), np.frombuffer(data, np.int64, n, at + 8 * n).tolist()
-        self.data, self.at, self.i, self.n = data, at + 16 * n, 0, n
+        ids, variants, self.starts = np.frombuffer(data, np.int64, 3 * n, at).reshape(3, n).tolist()
+        self.docs = list(zip(ids, variants, strict=True))
+        self.data, self.at, self.i, self.n = data, at + 24 * n, 0, n
         self.key: bytes | None = b""
-        self.shared = self.doc = self.start = 0
+        self.shared = self.start = 0
+        self.doc = (0, 0)
         self.step()
 
     def step(self) -> None:
@@ -58,7 +60,7 @@ class Run:
         self.doc, self.start, self.at, self.i = self.docs[i], self.starts[i], to, i + 1
 
 
-def merge(runs: list[Run]) -> Iterator[tuple[bytes, int, int, int]]:
+def merge(runs: list[Run]) -> Iterator[tuple[bytes, tuple[int, int], int, int]]:
     """(key, doc, start, shared with the key before) of all runs in order.
 
     Every candidate carries the length of the prefix that it shares with the key last given out. Of two
