@@ -76,13 +76,19 @@ def free_name(df: DataFrame, name: str = "_key") -> str:
     return name
 
 
-def without_ids(docs: DataFrame, ids: DataFrame, id_col: str = "doc_id") -> DataFrame:
-    """docs whose id is not in `ids`. The ids are broadcast when a count shows they are few, and
-    shuffled otherwise. Rows with a null id stay."""
-    name = free_name(docs)
-    ids = ids.select(F.col(ids.columns[0]).alias(name))
-    few = ids.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
-    return docs.join(F.broadcast(ids) if few else ids.hint("merge"), F.col(id_col) == F.col(name), "left_anti")
+def text_hash(column: str) -> Column:
+    """Tells apart the texts of rows that share an id; null counts as empty."""
+    return F.xxhash64(F.coalesce(F.col(column).cast("string"), F.lit(""))).alias("text_hash")
+
+
+def without_rows(docs: DataFrame, gone: DataFrame, mark: Column, id_col: str = "doc_id") -> DataFrame:
+    """docs without the rows whose (id, mark) are in `gone`, whose columns those are; a null id equals a
+    null id. `gone` is broadcast when a count shows it has few rows, and shuffled otherwise."""
+    few = gone.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+    id_name, mark_name = free_name(docs), free_name(docs, "_mark")
+    gone = gone.select(F.col(gone.columns[0]).alias(id_name), F.col(gone.columns[1]).alias(mark_name)).distinct()
+    same = F.col(id_col).cast("long").eqNullSafe(F.col(id_name)) & (mark == F.col(mark_name))
+    return docs.join(F.broadcast(gone) if few else gone.hint("merge"), same, "left_anti")
 
 
 def is_held_out(doc_id: Column) -> Column:

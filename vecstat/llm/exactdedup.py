@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, free_name, without_ids
+from .common import Scratch, free_name, without_rows
 
 SLOTS, MAX_KICKS = 4, 200
 #: Live digests that one index holds before what the order has passed is flushed.
@@ -191,12 +191,14 @@ def exact_groups(docs: DataFrame) -> DataFrame:
 
 
 def exact_dedup(docs: DataFrame) -> DataFrame:
-    """docs without later copies, in their own columns."""
+    """docs without later copies, in their own columns: of equal texts the row with the smallest id stays,
+    one of them where that row repeats. An empty table gives an empty one."""
     groups = Scratch(docs.sparkSession).land(exact_groups(docs), "exact")
-    kept = without_ids(docs, groups.where("doc_id is not null and not doc_id <=> keep_id").select("doc_id"))
+    digest = F.unhex(F.sha2(normalised(F.col("text")), 256))
+    kept = without_rows(docs, groups.where("not doc_id <=> keep_id").select("doc_id", "digest"), digest)
     if groups.where("ties > 1 and doc_id <=> keep_id").limit(1).count():
         name = free_name(kept)
-        return kept.withColumn(name, F.sha2(normalised(F.col("text")), 256)).dropDuplicates(["doc_id", name]).drop(name)
+        return kept.withColumn(name, digest).dropDuplicates(["doc_id", name]).drop(name)
     return kept
 
 

@@ -3,35 +3,35 @@
 Each document has two small collections of hash groups, U and V, of SIDE groups each; a group joins ROWS
 minhashes. A table key is a pair (U_i, V_j), so SIDE * SIDE tables need 2 * SIDE * ROWS minhashes only,
 the square root of what separate tables would take. Two sets of similarity s share a table with
-probability (1 - (1 - s^ROWS)^SIDE)^2: 0.9999 at 0.75.
+probability (1 - (1 - s^ROWS)^SIDE)^2: 0.9991 at 0.75, 0.9999 at 0.8 and 0.01 at 0.2.
 
 Plan: one pass makes sketches. Equal sets fold into one class (partial aggregation, so copies cost a row
 a task). Group values that no other class has go first; only classes left with a value on both sides
 form pair keys. In a bucket every member is compared with one head, never all with all; verified links
 give components. Buckets that still hold several components get other heads as long as that finds links. What
-is then open is settled exactly by prefix filtering: two sets of the wanted similarity share one of their
-rarest shingles, so only documents that do, with sizes and positions that allow a link, are compared. No
-link in a bucket is lost, and no group is compared all with all. Texts of candidate classes alone are
-read again and joined to the pairs.
+is then open is settled exactly by prefix filtering, always: two sets of the wanted similarity share one of
+their rarest shingles, so only documents that do, with sizes and positions that allow a link, are compared.
+No link in a bucket is lost. Texts of candidate classes alone are read again; a head's text travels once
+for every CHUNK of its pairs, and a shingle that very many prefixes hold is joined in parts.
 """
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_ROWS, Scratch, arrow_pass, utf8, without_ids
+from .common import BROADCAST_ROWS, SLICE, Scratch, arrow_pass, text_hash, utf8, without_rows
 from .components import components
 
 WORDS, PERCENT = 5, 75
-SIDE, ROWS = 12, 2
+SIDE, ROWS = 14, 3
 #: Another head is tried while a round links at least this share of the pairs that it compares.
 FRUITFUL, MAX_HEADS = 0.1, 8
+#: Pairs that one copy of their first document's text serves, and prefixes that one part of a join holds.
+CHUNK, TOGETHER = 256, 4096
 
 _MULTIPLY = np.random.Generator(np.random.Philox(7)).integers(0, 2**63, 2 * SIDE * ROWS, np.uint64) * np.uint64(2) + np.uint64(1)
 _FLIP = np.random.Generator(np.random.Philox(8)).integers(0, 2**63, 2 * SIDE * ROWS, np.uint64)
@@ -85,25 +85,20 @@ def groups_of(shingles: np.ndarray) -> list[int]:
 
 
 def sketches(docs: DataFrame) -> DataFrame:
-    """(doc_id, n, set_id, groups): the set's size, its 128-bit digest and its group values."""
+    """(doc_id, text_hash, n, set_id, groups): the set's size, its 128-bit digest and its group values."""
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         sets = [shingle_set(t) for t in utf8(batch.column(1))]
         return pa.RecordBatch.from_arrays(
             [
-                batch.column(0), pa.array([len(s) for s in sets], pa.int64()),
+                batch.column(0), batch.column(2), pa.array([len(s) for s in sets], pa.int64()),
                 pa.array([xxhash.xxh3_128_digest(s.tobytes()) for s in sets], pa.binary()),
                 pa.array([groups_of(s) if len(s) else [] for s in sets], pa.list_(pa.int64())),
             ],
-            ["doc_id", "n", "set_id", "groups"],
+            ["doc_id", "text_hash", "n", "set_id", "groups"],
         )
 
-    return arrow_pass(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), run, "doc_id long, n long, set_id binary, groups array<long>")
-
-
-@lru_cache(maxsize=8)
-def _cached_set(text: bytes) -> np.ndarray:
-    return shingle_set(text)
+    return arrow_pass(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), text_hash("text")), run, "doc_id long, text_hash long, n long, set_id binary, groups array<long>")
 
 
 def linked(a: np.ndarray, b: np.ndarray, percent: int = PERCENT) -> bool:
@@ -112,15 +107,31 @@ def linked(a: np.ndarray, b: np.ndarray, percent: int = PERCENT) -> bool:
 
 
 def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose full sets are linked. texts: (id, text) of every class in a pair."""
-
-    def run(batch: pa.RecordBatch) -> pa.RecordBatch:
-        ok = [linked(_cached_set(x), shingle_set(y)) for x, y in zip(utf8(batch.column(2)), utf8(batch.column(3)), strict=True)]
-        return pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(ok))
-
-    second = pairs.join(texts.select(F.col("id").alias("b"), F.col("text").alias("text_b")), "b")
-    whole = second.join(texts.select(F.col("id").alias("a"), F.col("text").alias("text_a")), "a")
-    return arrow_pass(whole.select("a", "b", "text_a", "text_b"), run, "a long, b long")
+    """The pairs (a, b) whose full sets are linked. texts: (id, text) of every class in a pair. The pairs of
+    one a come together behind its text, in chunks."""
+
+    def run(batches):
+        head = None
+        for batch in batches:
+            found = []
+            for at in range(0, batch.num_rows, SLICE):
+                some = batch.slice(at, SLICE)
+                for a, b, text in zip(some.column(0).to_pylist(), some.column(1).to_pylist(), utf8(some.column(2)), strict=True):
+                    own = shingle_set(text)
+                    if b is None:
+                        head = own
+                    elif linked(head, own):
+                        found.append((a, b))
+            yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in found], pa.int64()), pa.array([x for _, x in found], pa.int64())], ["a", "b"])
+
+    chunks = pairs.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / CHUNK).cast("int").alias("chunks"))
+    placed = pairs.join(chunks, "a").select("a", "b", F.pmod(F.xxhash64("b"), "chunks").cast("int").alias("chunk"))
+    heads = chunks.select("a", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"))
+    members = placed.join(texts.withColumnRenamed("id", "b"), "b").select("a", "chunk", "b", "text")
+    first = heads.join(texts.withColumnRenamed("id", "a"), "a").select("a", "chunk", F.lit(None).cast("long").alias("b"), "text")
+    tasks = int(pairs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    together = members.unionByName(first).repartition(tasks, "a", "chunk").sortWithinPartitions("a", "chunk", F.col("b").asc_nulls_first())
+    return together.select("a", "b", "text").mapInArrow(run, "a long, b long")
 
 
 def _possible() -> F.Column:
@@ -144,28 +155,31 @@ def bucket_rows(classes: DataFrame, scratch: Scratch) -> DataFrame:
 
 
 def near_components(docs: DataFrame) -> DataFrame:
-    """(doc_id, n, component): the size of each document's shingle set and the smallest id that it
-    reaches over links. Documents without words, and rows without an id, are linked with nothing; equal
-    sets are linked; rows that repeat each appear."""
-    spark, scratch = docs.sparkSession, Scratch(docs.sparkSession)
+    """(doc_id, text_hash, n, component), a row for each row of docs: the hash of its text, the size of its
+    shingle set and the smallest id that it reaches over links.
+
+    Null and empty texts, and those without words, have an empty set and are linked with nothing, as are
+    rows without an id; equal sets are linked; rows that repeat each appear, and rows that share an id but
+    not the text are linked each by its own text. An empty table gives an empty one; other columns of docs,
+    whatever their names, play no part."""
+    scratch = Scratch(docs.sparkSession)
     sketched = scratch.land(sketches(docs), "sketches")
-    classes = sketched.where("n > 0 and doc_id is not null").groupBy("set_id").agg(F.min("doc_id").alias("id"), F.first("n").alias("n"), F.first("groups").alias("groups"))
-    classes = scratch.land(classes, "classes")
+    classes, repeated = _classes(sketched, scratch)
     rows = bucket_rows(classes, scratch)
-    live = scratch.land(rows.select("id").distinct(), "live")
-    few = live.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(F.broadcast(live) if few else live.hint("merge"), "id", "left_semi")
-    texts = scratch.land(texts.dropDuplicates(["id"]) if _repeats(docs) else texts, "texts")
+    texts = scratch.land(_texts(docs, scratch.land(rows.select("id").distinct(), "live"), classes if repeated else None), "texts")
 
     label = links = tested = None
-    for k in range(MAX_HEADS + 1):
+    last, k = False, 0
+    while not last:
+        placed = rows.withColumn("component", F.col("id"))
         if k:
             placed = rows.join(label.withColumnRenamed("node", "id"), "id", "left").withColumn("component", F.coalesce("component", "id"))
             mixed_keys = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
             placed = scratch.land(placed.join(mixed_keys, "key", "left_semi"), f"open-{k}")
-        else:
-            placed = rows.withColumn("component", F.col("id"))
-        last = k == MAX_HEADS or (k > 0 and n_new < FRUITFUL * n_pairs)
+            if not placed.limit(1).count():
+                break
+            # a round that finds little, or nothing at all, is the last with heads
+            last = k == MAX_HEADS or n_new <= FRUITFUL * n_pairs
         pairs = prefix_pairs(placed, texts, scratch) if last else head_pairs(placed, k)
         if tested is not None:
             pairs = pairs.join(tested, ["a", "b"], "left_anti")
@@ -178,17 +192,41 @@ def near_components(docs: DataFrame) -> DataFrame:
             label = scratch.land(components(links, scratch, f"cc-{k}"), f"label-{k}")
         if k:
             scratch.drop(f"open-{k}")
-        if last or not n_pairs:
-            break
+        k += 1
     scratch.drop("texts")
     scratch.drop("buckets")
-    named = sketched.join(classes.select("set_id", "id"), "set_id", "left").join(label.withColumnRenamed("node", "id"), "id", "left")
-    return named.select("doc_id", "n", F.when(F.col("n") > 0, F.coalesce("component", "id", "doc_id")).otherwise(F.col("doc_id")).alias("component"))
-
-
-def _repeats(docs: DataFrame) -> bool:
-    """Whether some id has several rows (their class text could come twice)."""
-    return docs.groupBy("doc_id").count().where("count > 1").limit(1).count() > 0
+    labelled = classes.select("set_id", "id", "first_id").join(label.withColumnRenamed("node", "id"), "id", "left").withColumn("component", F.coalesce("component", "id"))
+    if repeated:  # a component's node stands for the id that it was numbered by
+        named = classes.select(F.col("id").alias("component"), F.col("first_id").alias("_first"))
+        labelled = labelled.join(named, "component").withColumn("component", F.col("_first"))
+    out = sketched.join(labelled.select("set_id", "component"), "set_id", "left")
+    return out.select("doc_id", "text_hash", "n", F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id")).alias("component"))
+
+
+def _classes(sketched: DataFrame, scratch: Scratch) -> tuple[DataFrame, bool]:
+    """(set_id, id, first_id, text_hash, n, groups) of every distinct set, and whether ids repeat. `id` is
+    the smallest document id; where an id has several rows, the classes are numbered in that order."""
+    with_id = sketched.where("n > 0 and doc_id is not null")
+    repeated = with_id.groupBy("doc_id").count().where("count > 1").limit(1).count() > 0
+    own = (F.first("n").alias("n"), F.first("groups").alias("groups"))
+    if repeated:
+        classes = with_id.groupBy("set_id").agg(F.min(F.struct("doc_id", "text_hash")).alias("o"), *own).select("set_id", F.col("o.doc_id").alias("first_id"), "o.text_hash", "n", "groups")
+        classes = classes.orderBy("first_id", "set_id").withColumn("id", F.monotonically_increasing_id())
+    else:
+        classes = with_id.groupBy("set_id").agg(F.min("doc_id").alias("first_id"), *own).withColumns({"id": F.col("first_id"), "text_hash": F.lit(None).cast("long")})
+    return scratch.land(classes.select("set_id", "id", "first_id", "text_hash", "n", "groups"), "classes"), repeated
+
+
+def _texts(docs: DataFrame, live: DataFrame, classes: DataFrame | None) -> DataFrame:
+    """(id, text) of the live classes; `classes` tells their documents where ids repeat."""
+    few = live.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+    hinted = lambda df: F.broadcast(df) if few else df.hint("merge")
+    text = F.col("text").cast("string").alias("text")
+    if classes is None:
+        return docs.select(F.col("doc_id").cast("long").alias("id"), text).join(hinted(live), "id", "left_semi")
+    wanted = classes.join(live, "id", "left_semi").select("id", F.col("first_id").alias("doc_id"), "text_hash")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_hash("text"), text)
+    return rows.join(hinted(wanted), ["doc_id", "text_hash"]).select("id", "text").dropDuplicates(["id"])
 
 
 def head_pairs(placed: DataFrame, k: int) -> DataFrame:
@@ -219,14 +257,21 @@ def prefix_pairs(placed: DataFrame, texts: DataFrame, scratch: Scratch) -> DataF
     at = F.col("n") - F.count(F.lit(1)).over(own) + F.row_number().over(own.orderBy("c", "s"))
     prefix = scratch.land(known.withColumn("at", at).where(100 * F.col("at") <= (100 - PERCENT) * F.col("n") + 100).select("s", "id", "component", "n", "at"), "prefix")
     scratch.drop("tokens")
-    one, two = (prefix.select("s", *(F.col(c).alias(f"{c}_{x}") for c in ("id", "component", "n", "at"))) for x in "ab")
+    # a shingle that many prefixes hold is cut in parts: one side is dealt to them, the other copied
+    held = prefix.groupBy("s").agg(F.ceil(F.count(F.lit(1)) / TOGETHER).cast("int").alias("parts"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("s", "parts")
+    held = scratch.land(prefix.join(held, "s"), "held")
+    named = lambda df, x: df.select("s", "part", *(F.col(c).alias(f"{c}_{x}") for c in ("id", "component", "n", "at")))
+    one = named(held.withColumn("part", F.pmod(F.xxhash64("id"), "parts").cast("int")), "a")
+    two = named(held.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))), "b")
     most = 1 + F.least(F.col("n_a") - F.col("at_a"), F.col("n_b") - F.col("at_b"))
     enough = (100 + PERCENT) * most >= PERCENT * (F.col("n_a") + F.col("n_b"))
-    met = one.join(two, (one["s"] == two["s"]) & (F.col("id_a") < F.col("id_b")) & (F.col("component_a") != F.col("component_b")) & _possible() & enough)
+    met = one.join(two, (one["s"] == two["s"]) & (one["part"] == two["part"]) & (F.col("id_a") < F.col("id_b")) & (F.col("component_a") != F.col("component_b")) & _possible() & enough)
     return met.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).distinct()
 
 
 def near_dedup(docs: DataFrame) -> DataFrame:
-    """docs with one document of each component, the one with the smallest id, in their own columns."""
-    found = Scratch(docs.sparkSession).land(near_components(docs), "near")
-    return without_ids(docs, found.where("doc_id is not null and doc_id <> component").select("doc_id"))
+    """docs with one document of each component, the one with the smallest id, in their own columns. Rows
+    without an id or without words stay, as do rows that repeat the one that stays. An empty table gives
+    an empty one."""
+    found = Scratch(docs.sparkSession).land(near_components(docs).where("doc_id <> component").select("doc_id", "text_hash"), "near")
+    return without_rows(docs, found, text_hash("text"))
