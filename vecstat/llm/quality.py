@@ -1,8 +1,10 @@
 """Quality by compression: zstandard dictionaries of good and of bad labelled text.
 
-A text is cut into blocks (whole, none left out); each is compressed with either dictionary. The
-difference of the two sizes over their sum, beside the plain compressed size and the length, enters a
-logistic calibration fitted on labelled documents that the dictionaries have not seen.
+A text is cut into small blocks (whole, none left out), so that a block's size depends on the dictionary
+and not on what the block itself repeats; each is compressed with either dictionary. The difference of the
+two sizes over the text's length is the one measure of quality. A logistic calibration, fitted on labelled
+documents that the dictionaries have not seen, turns it into a probability; as the measure is the surer the
+longer a text is, the calibration's slope and intercept go with the logarithm of the length.
 
 The model is fitted on a bounded sample of labelled documents (`per_class` of each class, half for the
 dictionaries, half for the calibration); scoring is one narrow pass over all documents.
@@ -22,7 +24,7 @@ from .logistic import Logistic, prior_weights
 
 #: Labelled documents of each class that a model is fitted on.
 PER_CLASS = 2000
-BLOCK, DICTIONARY, LEVEL = 4096, 65536, 3
+BLOCK, DICTIONARY, LEVEL = 128, 32768, 3
 THRESHOLD = 0.3
 
 
@@ -51,20 +53,20 @@ class CompressionModel:
 
     def _compressors(self):
         if "made" not in self.__dict__:
-            plain = zstandard.ZstdCompressor(level=LEVEL)
-            own = [zstandard.ZstdCompressor(level=LEVEL, dict_data=zstandard.ZstdCompressionDict(d)) if d else plain for d in (self.good, self.bad)]
-            self.made = [*own, plain]
+            self.made = [zstandard.ZstdCompressor(level=LEVEL, dict_data=zstandard.ZstdCompressionDict(d) if d else None) for d in (self.good, self.bad)]
         return self.made
 
+    def difference(self, text: bytes) -> float:
+        """How much smaller the text gets with the good dictionary than with the bad one, by its length."""
+        good, bad = (sum(len(c.compress(b)) for b in blocks(text)) for c in self._compressors())
+        return (bad - good) / (len(text) + 16)
+
     def features(self, texts: list[bytes]) -> np.ndarray:
-        good, bad, plain = self._compressors()
-        sizes = np.array([(sum(len(good.compress(b)) for b in blocks(t)), sum(len(bad.compress(b)) for b in blocks(t)), len(plain.compress(t)), len(t)) for t in texts], float)
-        if not len(texts):
-            return np.zeros((0, 14))
-        g, b, o, n = sizes.T
-        n = n + 16
-        x = np.c_[(b - g) / np.maximum(1, b + g), (o - g) / n, o / n, g / n, b / n, np.log(n)]
-        return np.c_[x, x[:, 0] ** 2, x[:, 2:] ** 2, x[:, [0, 2, 3, 4]] * x[:, 5:6]]
+        """The difference, the logarithm of the length and their product."""
+        if not texts:
+            return np.zeros((0, 3))
+        d, n = np.array([self.difference(t) for t in texts]), np.log(np.array([len(t) + 16.0 for t in texts]))
+        return np.c_[d, n, d * n]
 
     def score(self, texts: list[bytes]) -> np.ndarray:
         if self.calibration is None or not texts:
@@ -88,8 +90,9 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Compr
 
 
 def quality_scores(docs: DataFrame, model: CompressionModel) -> DataFrame:
-    """docs with `score` (probability of label 1). Null counts as an empty text; empty texts get a score
-    like any other, from their length. A column named score is replaced."""
+    """docs with `score` (probability of label 1), a row for each row of docs. Null counts as an empty text;
+    empty texts get a score like any other, from their length; equal texts, rows that repeat among them, get
+    equal scores; an empty table gives an empty one. A column named score is replaced, others pass."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
     frame = docs.drop("score")
     at = frame.columns.index("text")
@@ -103,7 +106,8 @@ def quality_scores(docs: DataFrame, model: CompressionModel) -> DataFrame:
 
 
 def keep_good(docs: DataFrame, model: CompressionModel, threshold: float = THRESHOLD) -> DataFrame:
-    """The documents with a score of at least `threshold`, in their own columns."""
+    """The documents with a score of at least `threshold`, in their own columns; a tie with it stays, and rows
+    that repeat stay or go together. An empty table gives an empty one."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
     at = docs.columns.index("text")
 
