@@ -447,6 +447,54 @@ def test_main_text():
         assert isinstance(HT.main_text(bad), str)
 
 
+LONG = "This is a sentence of some length, with a comma and a full stop at its end. And here is another one, which makes the paragraph longer than any menu."
+#: Hand-marked pages: the lines that are content.
+MARKED = [
+    (f"<body><div id=top><a href=/>Home</a> <a href=/b>About</a></div><div class=x1><p>{LONG}</p><p>{LONG} Twice.</p></div><div><a href=/c>Terms</a></div></body>", [LONG, LONG + " Twice."]),
+    (f"<main><h1>A title</h1><p>{LONG}</p><ul><li>one</li><li>two</li></ul><aside><p>{LONG} Read this too.</p></aside><p>End.</p></main>", ["A title", LONG, "one", "two", "End."]),
+    (f"<article><header><h1>Head</h1></header><div><div>{LONG}</div><div>Short</div></div><section class='comments'><p>{LONG} I agree.</p></section></article><footer><p>{LONG}</p></footer>", ["Head", LONG, "Short"]),
+    (f"<div role=navigation><p>{LONG}</p></div><div class='entry-content'><table><tr><td>1<td>2</table><blockquote>{LONG}</blockquote></div><form>{LONG}</form>", ["1", "2", LONG]),
+    (f"<div class=with-sidebar><article><p>{LONG}</p><div class='cookieNotice'>{LONG} Accept.</div><p>So.</p></article></div><div class=sidebar>{LONG}</div>", [LONG, "So."]),
+]
+
+
+@pytest.mark.parametrize(("page", "lines"), MARKED)
+def test_hand_marked_pages(page, lines):
+    assert HT.main_text(page).split("\n") == lines
+
+
+def test_the_cut_is_a_minimum_over_blocks_and_elements():
+    for page, _ in MARKED:
+        found = HT.page_of(page)
+        odds, edges = HT.graph_of(found, HT.TextEvidence())
+        assert len(odds) <= 20
+        cost = lambda x, odds=odds, edges=edges: sum(max(0.0, -o) if on else max(0.0, o) for o, on in zip(odds, x, strict=True)) + sum(w for a, b, w in edges if x[a] != x[b])
+        best = min((tuple(m >> i & 1 for i in range(len(odds))) for m in range(1 << len(odds))), key=cost)
+        assert list(map(bool, best[: len(found.blocks)])) == HT.labels(found, HT.TextEvidence())
+
+
+def test_the_cut_decides(spark):
+    """The fitted text classifier alone would label many blocks of the given pages otherwise."""
+    pages = spark.read.parquet(f"{DATA}/pages.parquet")
+    evidence = HT.fit(pages)
+    assert evidence.weights == HT.fit(pages.repartition(5)).weights != HT.UNFITTED
+    found = [HT.page_of(r["html"]) for r in pages.collect() if r["html"]]
+    own = [[evidence(b) > 0 for b in p.blocks] for p in found]
+    cut = [HT.labels(p, evidence) for p in found]
+    speaks = [[HT.own_label(b, p.says) for b in p.blocks] for p in found]
+    flat = [x for p in zip(own, cut, speaks, strict=True) for x in zip(*p, strict=True)]
+    assert sum(o != c for o, c, _ in flat) > len(flat) / 20
+    assert all(c == (s > 0) for _, c, s in flat if s)
+    assert sum(o == (s > 0) for o, _, s in flat if s) > 0.8 * len(flat)
+
+
+def test_long_pages_and_clashing_columns(spark):
+    row = f"<div><h2>Part</h2><p>{LONG}</p></div><div><a href=/x>More</a></div>"
+    pages = spark.createDataFrame([(1, "u", "<html><body>" + 20_000 * row, "mine")], "page_id long, url string, html string, _html string")
+    out = HT.extracted(pages).collect()[0]
+    assert out["_html"] == "mine" and out["text"].count(LONG) == 20_000 and len(pages.columns) == len(out)
+
+
 def test_self_closed_and_foreign_elements_lose_no_text():
     text = "This is a sentence of the article, long enough to be kept."
     for empty in ('<svg class="a>b" />', "<svg/>", "<math/>"):
