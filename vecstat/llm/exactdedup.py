@@ -6,9 +6,14 @@ against the digests of that bucket; a failed insertion (overflow) doubles the fi
 the stored keys. Digests can be deleted again, which removes their fingerprint.
 
 Plan: texts become digests where they are read; each input task combines its own copies through an index,
-so a text that a third of all rows share leaves one row a task; digests are shuffled (no texts), sorted
-inside their shard and combined through the shard's index, flushed as the order passes, so memory stays
-bounded. A last join on the digest, which adaptive execution can split, brings the result to each row.
+so a text that a third of all rows share leaves one row a task; digests are shuffled (no texts), and each
+shard takes its own in the order of their first two bytes, in any order beyond: the index finds the copies,
+and is flushed where those bytes change, so memory stays bounded. A last join on the digest, which adaptive
+execution can split, brings the result to each row.
+
+A standing index is a table of groups beside one of live rows. update_index() inserts and deletes rows:
+deletions take rows off a digest, whose fingerprint goes with the last one; where the row that was kept is
+deleted, the next smallest id is looked up among the live rows.
 """
 
 from __future__ import annotations
@@ -23,8 +28,9 @@ from pyspark.sql import functions as F
 from .common import Scratch, free_name, without_rows
 
 SLOTS, MAX_KICKS = 4, 200
-#: Live digests that one index holds before what the order has passed is flushed.
-FLUSH = 100_000
+#: Live digests that one index holds before what the order has passed is flushed, and the bytes of a
+#: digest that the order goes by.
+FLUSH, PREFIX = 100_000, 2
 
 
 class CuckooFilter:
@@ -114,11 +120,14 @@ class DigestIndex:
         elif entry[0] is None or (doc_id is not None and doc_id < entry[0]):
             entry[0], entry[2] = doc_id, ties
 
-    def remove(self, key: bytes, rows: int = 1) -> bool:
-        """Takes rows off a live digest; with the last one the digest and its fingerprint go."""
+    def remove(self, key: bytes, doc_id: int | None, rows: int, ties: int) -> bool:
+        """Takes rows off a live digest, `ties` of them with the smallest id doc_id; with the last row the
+        digest and its fingerprint go. A digest whose kept id has no row any more has 0 ties."""
         if (entry := self.find(key)) is None:
             return False
         entry[1] -= rows
+        if doc_id == entry[0]:
+            entry[2] -= ties
         if entry[1] <= 0:
             self.store[self.filter.bucket(key)].pop(key)
             self.filter.delete(key)
@@ -154,29 +163,43 @@ def _rows(index: DigestIndex) -> pa.RecordBatch:
     )
 
 
-def _combine(batches: Iterator[pa.RecordBatch], ordered: bool) -> Iterator[pa.RecordBatch]:
+def _combine(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows of STATE, and whether they are deletions, through an index. Rows of a digest that follow one
+    another are one pass through it only where no other prefix lies between; flushes fall between prefixes
+    where the rows are in that order."""
     index, last = DigestIndex(), None
     for batch in batches:
-        for key, doc_id, rows, ties in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            if index.size >= FLUSH and key != last:
+        for key, doc_id, rows, ties, gone in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            if index.size >= FLUSH and key[:PREFIX] != last:
                 yield _rows(index)
                 index = DigestIndex()
-            index.add(key, doc_id, rows, ties)
-            last = key if ordered else None
+            (index.remove if gone else index.add)(key, doc_id, rows, ties)
+            last = key[:PREFIX]
     yield _rows(index)
 
 
+def _by_shard(states: DataFrame) -> DataFrame:
+    """Rows of STATE and `gone`, combined by digest; deletions after all else of their prefix."""
+    shards = int(states.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = states.repartition(shards, "digest").sortWithinPartitions(F.substring("digest", 1, PREFIX), "gone")
+    return dealt.select("digest", "keep_id", "members", "ties", "gone").mapInArrow(_combine, STATE)
+
+
 def normalised(text: Column) -> Column:
     """Each run of ASCII white space as one space; null as empty."""
     return F.regexp_replace(F.coalesce(text.cast("string"), F.lit("")), r"[\x20\x09-\x0D]+", " ")
 
 
+def digested(docs: DataFrame) -> DataFrame:
+    """(doc_id, digest) of every row."""
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.unhex(F.sha2(normalised(F.col("text")), 256)).alias("digest"))
+
+
 def digest_groups(digests: DataFrame) -> DataFrame:
-    """(digest, keep_id, members, ties) of rows (digest, doc_id)."""
-    one = digests.select("digest", F.col("doc_id").cast("long").alias("keep_id"), F.lit(1).cast("long").alias("members"), F.lit(1).cast("long").alias("ties"))
-    local = one.mapInArrow(lambda b: _combine(b, False), STATE)
-    shards = int(digests.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return local.repartition(shards, "digest").sortWithinPartitions("digest").mapInArrow(lambda b: _combine(b, True), STATE)
+    """(digest, keep_id, members, ties) of rows (digest, doc_id), or (digest, doc_id, n) for n such rows."""
+    n = F.col("n") if "n" in digests.columns else F.lit(1).cast("long")
+    one = digests.select("digest", F.col("doc_id").alias("keep_id"), n.alias("members"), n.alias("ties"), F.lit(False).alias("gone"))
+    return _by_shard(one.mapInArrow(_combine, STATE).withColumn("gone", F.lit(False)))
 
 
 def exact_groups(docs: DataFrame) -> DataFrame:
@@ -184,8 +207,9 @@ def exact_groups(docs: DataFrame) -> DataFrame:
 
     The smallest id of equal texts stays; a null id counts as larger than any, and is kept only where no
     copy has an id. Null and empty texts are one group. Rows that repeat with their id all show kept;
-    exact_dedup() leaves one of them."""
-    digests = docs.select(F.col("doc_id"), F.unhex(F.sha2(normalised(F.col("text")), 256)).alias("digest"))
+    exact_dedup() leaves one of them. An empty table gives an empty one; other columns of docs, whatever
+    their names, play no part."""
+    digests = digested(docs)
     groups = Scratch(docs.sparkSession).land(digest_groups(digests), "groups")
     return digests.join(groups, "digest")
 
@@ -202,24 +226,25 @@ def exact_dedup(docs: DataFrame) -> DataFrame:
     return kept
 
 
-def update_index(index: DataFrame, inserted: DataFrame, deleted: DataFrame) -> DataFrame:
-    """A stored index (digest, keep_id, members, ties) after insertions (doc_id, text) and deletions
-    (text), shard by shard. A deletion of a text that is not live changes nothing."""
-    key = F.unhex(F.sha2(normalised(F.col("text")), 256)).alias("digest")
-    new = digest_groups(inserted.select("doc_id", key)).withColumn("op", F.lit(1))
-    gone = digest_groups(deleted.select(F.lit(None).cast("long").alias("doc_id"), key)).withColumn("op", F.lit(2))
-    everything = index.withColumn("op", F.lit(0)).unionByName(new).unionByName(gone)
-    shards = int(index.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-
-    def run(batches):
-        live, last = DigestIndex(), None
-        for batch in batches:
-            for k, doc_id, rows, ties, op in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if live.size >= FLUSH and k != last:
-                    yield _rows(live)
-                    live = DigestIndex()
-                live.remove(k, rows) if op == 2 else live.add(k, doc_id, rows, ties)
-                last = k
-        yield _rows(live)
-
-    return everything.select("digest", "keep_id", "members", "ties", "op").repartition(shards, "digest").sortWithinPartitions("digest", "op").mapInArrow(run, STATE)
+def live_rows(digests: DataFrame) -> DataFrame:
+    """(digest, doc_id, n) of rows (digest, doc_id): what update_index() needs to know of what is live."""
+    return digests.groupBy("digest", "doc_id").agg(F.count(F.lit(1)).alias("n"))
+
+
+def update_index(index: DataFrame, rows: DataFrame, inserted: DataFrame, deleted: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """An index (digest_groups()) and its live rows (live_rows()) after insertions and then deletions, both
+    rows (digest, doc_id). A deletion of a row that is not live changes nothing; of rows that repeat it takes
+    one. Null ids are ids of their own that any other precedes. Empty tables change nothing."""
+    scratch = Scratch(index.sparkSession)
+    count = lambda df, name: live_rows(df).withColumnRenamed("n", name)
+    every = rows.withColumnRenamed("n", "old").unionByName(count(inserted, "new"), allowMissingColumns=True).unionByName(count(deleted, "off"), allowMissingColumns=True)
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0))
+    change = scratch.land(every.groupBy("digest", "doc_id").agg(total("old").alias("old"), total("new").alias("new"), F.least(total("off"), total("old") + total("new")).alias("off")), "change")
+    live = change.select("digest", "doc_id", (F.col("old") + F.col("new") - F.col("off")).alias("n")).where("n > 0")
+    part = lambda name: digest_groups(change.where(F.col(name) > 0).select("digest", "doc_id", F.col(name).alias("n")))
+    states = index.withColumn("gone", F.lit(False)).unionByName(part("new").withColumn("gone", F.lit(False))).unionByName(part("off").withColumn("gone", F.lit(True)))
+    found = scratch.land(_by_shard(states), "index")
+    # where the kept row went, the next smallest id of what is live
+    stale = found.where("ties <= 0").select("digest")
+    again = digest_groups(live.join(stale, "digest", "left_semi"))
+    return found.where("ties > 0").unionByName(again), scratch.land(live, "rows")
