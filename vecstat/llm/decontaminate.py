@@ -21,14 +21,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import Scratch, utf8
+from .common import SLICE, Scratch, arrow_pass, free_name, utf8
 
 WORD = re.compile(rb"[^\x00-\x2f\x3a-\x60\x7b-\x7f]+")
 WINDOW, SHINGLE = 10, 3
-#: Words of benchmark text that one block (and so one broadcast) may hold.
-BLOCK_WORDS = 4_000_000
-HITS = T.ArrayType(T.StructType([T.StructField("first", T.LongType()), T.StructField("end", T.LongType()), T.StructField("item_id", T.StringType())]))
-HITS_ARROW = pa.list_(pa.struct([("first", pa.int64()), ("end", pa.int64()), ("item_id", pa.string())]))
+#: Words of benchmark text that one block (and so one broadcast) may hold: about 200 MB in a worker.
+BLOCK_WORDS = 250_000
+SPANS = T.ArrayType(T.StructType([T.StructField("first", T.LongType()), T.StructField("end", T.LongType())]))
+SPANS_ARROW = pa.list_(pa.struct([("first", pa.int64()), ("end", pa.int64())]))
 
 
 def words(text: bytes) -> list[bytes]:
@@ -79,8 +79,9 @@ def document_frequencies(docs: DataFrame, shingles: list[tuple]) -> dict[tuple,
     def run(batches):
         for batch in batches:
             seen = Counter()
-            for text in utf8(batch.column(0)):
-                seen.update({n for _, n in probe.value.places(words(text))})
+            for at in range(0, batch.num_rows, SLICE):
+                for text in utf8(batch.column(0).slice(at, SLICE)):
+                    seen.update({n for _, n in probe.value.places(words(text))})
             yield pa.RecordBatch.from_arrays([pa.array(list(seen), pa.int64()), pa.array(list(seen.values()), pa.int64())], ["shingle", "n"])
 
     found = docs.select(F.col("text").cast("string")).mapInArrow(run, "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n"))
@@ -91,39 +92,54 @@ def rarest_prefixes(docs: DataFrame, windows: dict[tuple, set[str]], size: int)
     """Each window under its rarest shingle, with that shingle's offset in it."""
     every = sorted({s for w in windows for s in shingles_of(w, size)})
     df = document_frequencies(docs, every)
-    prefixes = defaultdict(list)
+    prefixes, shared = defaultdict(list), {}
     for w, items in windows.items():
         own = shingles_of(w, size)
         n, offset = min((df.get(s, 0), i) for i, s in enumerate(own))
         if n:  # a window with a shingle that no document holds can't occur
-            prefixes[own[offset]].append((offset, w, sorted(items)))
+            some = tuple(sorted(items))
+            prefixes[own[offset]].append((offset, w, shared.setdefault(some, some)))
     return Probe(dict(prefixes))
 
 
-def occurrences(text: bytes, probe: Probe) -> tuple[int, list[tuple[int, int, str]]]:
-    """The number of words, and (first word, end, item) of every occurrence of a window."""
+def merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """The maximal runs that the spans cover together."""
+    out: list[tuple[int, int]] = []
+    for first, end in sorted(spans):
+        if out and first <= out[-1][1]:
+            out[-1] = (out[-1][0], max(out[-1][1], end))
+        else:
+            out.append((first, end))
+    return out
+
+
+def occurrences(text: bytes, probe: Probe) -> tuple[int, list[tuple[int, int]], set[str]]:
+    """The number of words, the runs of words that windows cover, and the items of these windows."""
     w = words(text)
-    found = []
+    found, items = [], set()
     for p, candidates in probe.places(w):
-        for offset, window, items in candidates:
+        for offset, window, own in candidates:
             at, end = p - offset, p - offset + len(window)
             if at >= 0 and end <= len(w) and tuple(w[at:end]) == window:
-                found += [(at, end, item) for item in items]
-    return len(w), found
+                found.append((at, end))
+                items.add(own)
+    return len(w), merged(found), {i for own in items for i in own}
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, shingle: int = SHINGLE, block_words: int = BLOCK_WORDS) -> DataFrame:
-    """docs with `n_words` and `hits`, every occurrence of a benchmark window as (first, end, item_id).
+    """docs with `n_words`, `spans` (the maximal runs of words that benchmark windows cover) and `items` (the
+    ids, as sorted strings, of the items that have such windows), a row for each row of docs.
 
-    Null and empty texts have no words; rows that repeat are reported each; an empty benchmark gives
-    empty hits; other columns of docs pass through (ones named n_words or hits are replaced)."""
+    Null and empty texts have no words; rows that repeat are reported each; items without an id or words
+    have no windows; an empty benchmark gives empty spans, an empty table an empty one; other columns of
+    docs pass through (ones of the three names are replaced)."""
     spark, scratch = docs.sparkSession, Scratch(docs.sparkSession)
-    out = docs.drop("n_words", "hits").withColumns({"n_words": F.lit(0).cast("long"), "hits": F.array().cast(HITS)})
+    out = docs.drop("n_words", "spans", "items").withColumns({"n_words": F.lit(0).cast("long"), "spans": F.array().cast(SPANS), "items": F.array().cast("array<string>")})
     schema = out.schema
-    at = {k: out.columns.index(k) for k in ("text", "n_words", "hits")}
+    at = {k: out.columns.index(k) for k in ("text", "n_words", "spans", "items")}
     blocks = item_blocks(benchmark, window, block_words)
-    for k, block in enumerate([*([{}] if (first := next(blocks, None)) is None else [first])]):
-        out = _add_hits(spark, out, schema, at, rarest_prefixes(docs, block, shingle) if block else Probe({}))
+    first = next(blocks, None)
+    out = _add_hits(spark, out, schema, at, rarest_prefixes(docs, first, shingle) if first else Probe({}))
     for k, block in enumerate(blocks):
         out = _add_hits(spark, scratch.land(out, f"block{k}"), schema, at, rarest_prefixes(docs, block, shingle))
     return out
@@ -132,26 +148,30 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, s
 def _add_hits(spark, frame: DataFrame, schema: T.StructType, at: dict[str, int], probe: Probe) -> DataFrame:
     shared = spark.sparkContext.broadcast(probe)
 
-    def run(batches):
-        for batch in batches:
-            found = [occurrences(t, shared.value) for t in utf8(batch.column(at["text"]))]
-            before = batch.column(at["hits"]).to_pylist()
-            columns = list(batch.columns)
-            columns[at["n_words"]] = pa.array([n for n, _ in found], pa.int64())
-            columns[at["hits"]] = pa.array([b + [{"first": s, "end": e, "item_id": i} for s, e, i in h] for b, (_, h) in zip(before, found, strict=True)], HITS_ARROW)
-            yield pa.RecordBatch.from_arrays(columns, schema.fieldNames())
+    def run(batch: pa.RecordBatch) -> pa.RecordBatch:
+        columns, counts, spans, items = list(batch.columns), [], [], []
+        for text, before, known in zip(utf8(batch.column(at["text"])), batch.column(at["spans"]).to_pylist(), batch.column(at["items"]).to_pylist(), strict=True):
+            n, found, own = occurrences(text, shared.value)
+            counts.append(n)
+            spans.append([{"first": s, "end": e} for s, e in merged([*((x["first"], x["end"]) for x in before), *found])])
+            items.append(sorted(own.union(known)))
+        columns[at["n_words"]] = pa.array(counts, pa.int64())
+        columns[at["spans"]] = pa.array(spans, SPANS_ARROW)
+        columns[at["items"]] = pa.array(items, pa.list_(pa.string()))
+        return pa.RecordBatch.from_arrays(columns, schema.fieldNames())
 
-    return frame.mapInArrow(run, schema)
+    return arrow_pass(frame, run, schema)
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """The documents in which no benchmark window occurs, with their own columns."""
-    return contamination(docs, benchmark, **options).where(F.size("hits") == 0).select(*docs.columns)
+    """The documents in which no benchmark window occurs, with their own columns; rows that repeat stay or go
+    together. An empty table gives an empty one."""
+    names = [free_name(docs, c) for c in ("n_words", "spans", "items")]
+    plain = docs.withColumnsRenamed({c: n for c, n in zip(("n_words", "spans", "items"), names, strict=True) if c in docs.columns})
+    kept = contamination(plain, benchmark, **options).where(F.size("spans") == 0)
+    return kept.select(*(F.col(n).alias(c) for c, n in zip(docs.columns, plain.columns, strict=True)))
 
 
 def hit_words() -> F.Column:
-    """How many words `hits` covers, counted once where windows overlap: the hits sorted by start, each
-    adding what lies beyond the furthest end so far."""
-    zero = F.struct(F.lit(0).cast("long").alias("n"), F.lit(0).cast("long").alias("to"))
-    step = lambda a, h: F.struct((a["n"] + F.greatest(F.lit(0), h["end"] - F.greatest(a["to"], h["first"]))).alias("n"), F.greatest(a["to"], h["end"]).alias("to"))
-    return F.aggregate(F.array_sort("hits"), zero, step)["n"]
+    """How many words `spans` covers."""
+    return F.aggregate("spans", F.lit(0).cast("long"), lambda n, s: n + s["end"] - s["first"])
