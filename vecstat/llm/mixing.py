@@ -9,7 +9,9 @@ of the permuted blocks, disjoint from every other shard's, and shuffles its own
 
 Plan: texts are read once for their sizes (native expressions); what follows works on (document, source,
 size) rows. A hot source has up to MAX_BLOCKS blocks, so no window holds more than a block or a source's
-list of blocks. Only the catalogue of sources (a row for each source) reaches the driver.
+list of blocks. Only the catalogue of sources (a row for each source) reaches the driver. The number of
+shards follows the corpus; a shard is a run of rows in keyed order, which large shards hold in slices of
+bounded size, so no task sorts more than a slice or two.
 """
 
 from __future__ import annotations
@@ -23,8 +25,8 @@ from .common import Scratch, free_name
 MAX_COPIES = 3
 #: Words a block aims at, and blocks a source may have; larger sources get larger blocks.
 BLOCK_WORDS, MAX_BLOCKS = 20_000, 4096
-#: Sources that the driver's catalogue may hold.
-MAX_SOURCES = 1_000_000
+#: Words that a shard, or a slice of one, aims at, and the least and the most shards.
+SHARD_WORDS, SHARDS = 20_000_000, (16, 4096)
 SEED = 20_240_229
 
 
@@ -63,6 +65,11 @@ def split_quotas(quotas: np.ndarray, shards: int, seed: int) -> np.ndarray:
     return out
 
 
+def shards_for(words: int) -> int:
+    """How many shards a corpus of so many words is mixed into."""
+    return min(SHARDS[1], max(SHARDS[0], -(-words // SHARD_WORDS)))
+
+
 def _keyed(seed: int, *columns) -> F.Column:
     return F.xxhash64(F.lit(seed), *columns)
 
@@ -72,20 +79,20 @@ def document_sizes(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id"), F.col("source").cast("string").alias("source"), F.regexp_count(text, F.lit(r"[^\x20\x09-\x0D]+")).cast("long").alias("size"))
 
 
-def mixing_plan(docs: DataFrame, weights=lambda rank: rank % 3 + 1, shards: int = 16, block_words: int = BLOCK_WORDS, max_blocks: int = MAX_BLOCKS, seed: int = SEED, cap: int = MAX_COPIES) -> DataFrame:
+def mixing_plan(docs: DataFrame, weights=lambda rank: rank % 3 + 1, shards: int | None = None, block_words: int = BLOCK_WORDS, max_blocks: int = MAX_BLOCKS, seed: int = SEED, cap: int = MAX_COPIES) -> DataFrame:
     """(doc_id, source, size, source_size, target, copies, shards): how often each document is taken and
     the shard of each copy.
 
     Sources rank by code point, null last; `weights` maps a rank to a weight. Empty and null texts have
     size 0 and are taken as often as their block; a source of size 0 has target 0. Repeated rows share
-    their hash and so their block. The same input and seed give the same plan."""
+    their hash and so their block. The same input and seed give the same plan; an empty table gives an
+    empty one; other columns of docs, whatever their names, play no part."""
     spark, scratch = docs.sparkSession, Scratch(docs.sparkSession)
     sized = scratch.land(document_sizes(docs), "sizes")
-    rows = sized.groupBy("source").agg(F.sum("size").alias("size"), F.count(F.lit(1)).alias("n")).limit(MAX_SOURCES + 1).collect()
-    if len(rows) > MAX_SOURCES:
-        raise ValueError(f"more than {MAX_SOURCES} sources: raise mixing.MAX_SOURCES and the driver's memory")
+    rows = sized.groupBy("source").agg(F.sum("size").alias("size"), F.count(F.lit(1)).alias("n")).collect()
     rows.sort(key=lambda r: (r[0] is None, (r[0] or "").encode("utf-32-be")))
     sizes = np.array([r[1] for r in rows], float)
+    shards = shards or shards_for(int(sizes.sum()))
     targets = waterfill(sizes, np.array([weights(k) for k in range(len(rows))], float), cap) if rows else sizes
     blocks = [int(min(max_blocks, max(1, round(s / block_words)))) for s in sizes]
     whole = [min(cap, int(t // s)) if s else 0 for t, s in zip(targets, sizes, strict=True)]
@@ -119,13 +126,24 @@ def mixing_plan(docs: DataFrame, weights=lambda rank: rank % 3 + 1, shards: int
     return both.withColumn("copies", copies).select("doc_id", "source", "size", "source_size", "target", "copies", F.transform(passes, shard).alias("shards"))
 
 
-def mixed(docs: DataFrame, plan: DataFrame, seed: int = SEED) -> DataFrame:
-    """The mix itself: a row for each copy, with columns shard and copy (replaced where docs has them) and the documents' own. Rows are
-    dealt to their shard and shuffled inside it by a keyed hash. Where an id repeats, the most copies
-    that one of its rows has hold for each of them."""
+def order_key(seed: int) -> F.Column:
+    """What a shard's rows are ordered by."""
+    return _keyed(seed + 3, "doc_id", "copy")
+
+
+def mixed(docs: DataFrame, plan: DataFrame, seed: int = SEED, shard_words: int = SHARD_WORDS) -> DataFrame:
+    """The mix itself: a row for each copy, with columns shard and copy (replaced where docs has them) and the
+    documents' own. Each shard's rows are in the order of a keyed hash; a shard of more than `shard_words`
+    words lies in several tasks, each with ranges of that order. Where an id repeats, the most copies that
+    one of its rows has hold for each of them; rows without an id are taken like those of any other id. An
+    empty table gives an empty one."""
+    words = plan.agg(F.sum(F.col("size") * F.col("copies")), F.max(F.array_max("shards"))).first()
+    slices = max(1, -(-(words[0] or 0) // (shard_words * ((words[1] or 0) + 1))))
     plan = plan.groupBy("doc_id").agg(F.max(F.struct("copies", "shards"))["shards"].alias("shards"))
     docs = docs.drop("copy", "shard")
     name = free_name(docs)
     copies = plan.select(F.col("doc_id").alias(name), F.posexplode("shards").alias("copy", "shard"))
     out = docs.join(copies, F.col("doc_id").eqNullSafe(F.col(name))).drop(name)
-    return out.repartition("shard", "doc_id").sortWithinPartitions("shard", _keyed(seed + 3, "doc_id", "copy"))
+    key = order_key(seed)
+    piece = F.floor((F.shiftright(key, 32) + F.lit(1 << 31)) * F.lit(slices) / F.lit(1 << 32))  # grows with the key
+    return out.repartition("shard", piece).sortWithinPartitions("shard", key)
