@@ -14,7 +14,7 @@ ROWS = [
     (4, "same text here for all of us", "en", None, 28), (5, LONG, "en", "b", 300_000), (None, "a row without any id at all", None, "b", None), (None, None, None, None, None),
     (6, " \t\n ", "en", "b", 4), (7, "same  text\there for all of us", "en", "a", 28), (8, "x", "en", "a", 1),
 ]
-CLASHING = ["score", "n_words", "hits", "size", "copies", "shards", "digest", "keep_id", "members", "component", "id", "_id", "n", "groups", "key", "spans", "mentions", "n_tokens", "restored", "_gone"]
+CLASHING = ["score", "n_words", "hits", "items", "_html", "_mark", "text_hash", "variant", "label", "part", "chunk", "task", "size", "copies", "shards", "digest", "keep_id", "members", "component", "id", "_id", "n", "groups", "key", "spans", "mentions", "n_tokens", "restored", "_gone"]
 
 
 def clash(df):
@@ -44,10 +44,10 @@ def labels(spark):
 def test_decontaminate(odd, none, bench):
     out = decontaminate.contamination(clash(odd), bench)
     assert out.count() == len(ROWS) and "score" in out.columns
-    assert {r["doc_id"] for r in out.where(F.size("hits") > 0).collect()} == {3, 4, 7}
+    assert {r["doc_id"] for r in out.where(F.size("spans") > 0).collect()} == {3, 4, 7}
     assert decontaminate.decontaminate(odd, bench).count() == len(ROWS) - 4
     assert decontaminate.contamination(none, bench).count() == 0
-    assert decontaminate.contamination(odd, bench.limit(0)).where(F.size("hits") > 0).count() == 0
+    assert decontaminate.contamination(odd, bench.limit(0)).where(F.size("spans") > 0).count() == 0
 
 
 def test_suffix(odd, none):

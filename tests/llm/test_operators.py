@@ -62,9 +62,17 @@ def test_decontamination_brute(spark, block_words):
     every = [text(g.choice([0, 3, 12, 40])) + " " + items[g.randrange(8)] for _ in range(40)]
     df = spark.createDataFrame(list(enumerate(every)), "doc_id long, text string")
     bench = spark.createDataFrame(list(items.items()), "item_id long, text string")
-    out = DC.contamination(df, bench, block_words=block_words).withColumn("n_hit", DC.hit_words()).collect()
-    for r in out:
-        assert (r["n_words"], r["n_hit"], sorted({h["item_id"] for h in r["hits"]})) == brute_hits(every[r["doc_id"]], items)
+    for r in DC.contamination(df, bench, block_words=block_words).withColumn("n_hit", DC.hit_words()).collect():
+        assert (r["n_words"], r["n_hit"], r["items"]) == brute_hits(every[r["doc_id"]], items)
+        assert all(a["end"] < b["first"] for a, b in zip(r["spans"], r["spans"][1:], strict=False))
+
+
+def test_a_window_of_many_items_costs_its_items_once(spark):
+    """A thousand occurrences of a window that a thousand items share."""
+    window = "one two three four five six seven eight nine ten "
+    bench = spark.createDataFrame([(i, window + f"tail{i}") for i in range(1000)], "item_id long, text string")
+    out = DC.contamination(spark.createDataFrame([(1, 1000 * window)], "doc_id long, text string"), bench).collect()[0]
+    assert len(out["items"]) == 1000 and [tuple(x) for x in out["spans"]] == [(0, 10_000)]
 
 
 # --- 2 ---
@@ -279,10 +287,20 @@ def test_mix(spark, docs):
         assert target <= 3 * size + 1e-6 and abs(taken - target) <= longest
     again = mixing.mixing_plan(docs.repartition(7), block_words=500)
     assert sorted((r["doc_id"], r["copies"], r["shards"]) for r in rows) == sorted((r["doc_id"], r["copies"], r["shards"]) for r in again.collect())
-    out = mixing.mixed(docs, plan)
-    assert out.count() == sum(r["copies"] for r in rows) and out.select("doc_id", "copy").distinct().count() == out.count()
-    n = [r["count"] for r in out.groupBy("shard").count().collect()]
-    assert len(n) == 16 and max(n) < 3 * min(n)
+    for shard_words in (10**9, 4000):  # a shard is a run of rows in keyed order, in one slice or several
+        out = mixing.mixed(docs, plan, shard_words=shard_words).withColumn("task", F.spark_partition_id())
+        key = mixing.order_key(mixing.SEED)
+        held = [(r["task"], r["shard"], r["key"], r["doc_id"], r["copy"]) for r in out.select("task", "shard", key.alias("key"), "doc_id", "copy").collect()]
+        assert len(held) == sum(r["copies"] for r in rows) == len({h[3:] for h in held})
+        assert all(a[0] != b[0] or a[1:3] <= b[1:3] for a, b in zip(held, held[1:], strict=False))
+        n = Counter(h[1] for h in held)
+        assert len(n) == 16 and max(n.values()) < 3 * min(n.values())
+        tasks = Counter(shard for _, shard in {h[:2] for h in held})
+        assert set(tasks.values()) == {1} or shard_words < 10**9
+
+
+def test_the_number_of_shards_follows_the_size():
+    assert [mixing.shards_for(n) for n in (0, 10**6, 10**9, 10**14)] == [16, 16, 50, 4096]
 
 
 # --- 6 ---
@@ -399,6 +417,20 @@ def test_token_counts(spark, docs):
         assert r["n_tokens"] == len(t.encode(r["text"], add_special_tokens=False)) and r["n_bytes"] == len(r["text"].encode())
 
 
+def test_long_documents_of_the_tables_are_spliced(spark, monkeypatch):
+    """With the query's own chunk size hundreds of the given documents take the overlapping chunks."""
+    texts = [r["text"] or "" for r in spark.read.parquet("/root/testdata/sf0.1/documents.parquet").select("text").collect()]
+    long = [t for t in texts if len(t) > tokencount.CHUNK + 2 * tokencount.MARGIN]
+    assert len(long) > 300
+    cuts = []
+    real = tokencount.splice_point
+    monkeypatch.setattr(tokencount, "splice_point", lambda *a: cuts.append(real(*a)) or cuts[-1])
+    path = tokencount.vocabulary_path()
+    some = sorted(long, key=len)[-20:]
+    assert tokencount.count_all(some, path) == [len(tokencount.tokenizer(path).encode(t, add_special_tokens=False)) for t in some]
+    assert len(cuts) > 20 and None not in cuts
+
+
 # --- 8 ---
 def test_cuckoo_filter():
     keys = [hashlib.sha256(str(i).encode()).digest() for i in range(3000)]
@@ -408,10 +440,10 @@ def test_cuckoo_filter():
     assert index.resizes >= 3 and index.size == 3000 and all(index.find(k) for k in keys)
     assert index.find(keys[0])[:2] == [0, 2]
     for k in keys[:1500]:
-        while index.find(k):
-            assert index.remove(k)
+        while (entry := index.find(k)) is not None:
+            assert index.remove(k, entry[0], 1, 1)
     assert index.size == 1500 and not any(index.find(k) for k in keys[:1500]) and all(index.find(k) for k in keys[1500:])
-    assert index.filter.used == 1500 and not index.remove(keys[0])
+    assert index.filter.used == 1500 and not index.remove(keys[0], 0, 1, 1)
 
 
 def test_cuckoo_fingerprints_that_collide_stay_apart():
@@ -423,12 +455,32 @@ def test_cuckoo_fingerprints_that_collide_stay_apart():
 
 
 def test_index_update(spark, monkeypatch):
-    df = lambda rows: spark.createDataFrame(rows, "doc_id long, text string")
-    start = ED.digest_groups(df([(1, "a"), (2, "b"), (3, "a")]).select("doc_id", F.unhex(F.sha2(ED.normalised(F.col("text")), 256)).alias("digest")))
-    out = ED.update_index(start, df([(0, "b"), (9, "c")]), df([(0, "a"), (0, "a"), (0, "zz")]).select("text"))
-    assert sorted((r["keep_id"], r["members"]) for r in out.collect()) == [(0, 2), (9, 1)]
+    g = random.Random(14)
+    df = lambda rows: ED.digested(spark.createDataFrame(rows or [(0, "")], "doc_id long, text string").limit(len(rows)))
+    state = Counter()
+    rows, index = ED.live_rows(df([])), ED.digest_groups(df([]))
+    for flush in (100_000, 3):
+        monkeypatch.setattr(ED, "FLUSH", flush)
+        for _ in range(3):
+            new = [(g.choice([None, *range(9)]), g.choice("abcdefg")) for _ in range(30)]
+            gone = [g.choice([*state, *new, (99, "z")]) for _ in range(25)]
+            index, rows = ED.update_index(index, rows, df(new), df(gone))
+            state.update(new)
+            for r in gone:
+                state[r] -= state[r] > 0
+            state = +state
+            want = {}
+            for (doc, text), n in state.items():
+                want.setdefault(text, []).extend([doc] * n)
+            keep = lambda ids: min((i for i in ids if i is not None), default=None)
+            expected = sorted((hashlib.sha256(t.encode()).digest(), len(ids), ids.count(keep(ids)), keep(ids) is None, keep(ids)) for t, ids in want.items())
+            assert sorted((bytes(r["digest"]), r["members"], r["ties"], r["keep_id"] is None, r["keep_id"]) for r in index.collect()) == expected
+            assert {(bytes(r["digest"]), r["doc_id"]): r["n"] for r in rows.collect()} == {(hashlib.sha256(t.encode()).digest(), d): n for (d, t), n in state.items()}
+
+
+def test_small_flushes_give_the_same(spark, monkeypatch):
     monkeypatch.setattr(ED, "FLUSH", 3)
-    many = df([(i, f"t{i % 17}") for i in range(200)])
+    many = spark.createDataFrame([(i, f"t{i % 17}") for i in range(200)], "doc_id long, text string")
     assert Counter(r["keep_id"] for r in ED.exact_groups(many).collect()) == Counter(i % 17 for i in range(200))
 
 

@@ -9,6 +9,14 @@ SELECT doc_id, min(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size,
 FROM d WINDOW w AS (PARTITION BY text_sha256)
 """
 
+INDEX_UPDATE = rf"""
+WITH live AS (
+  SELECT doc_id, text FROM documents WHERE doc_id NOT IN (SELECT doc_id FROM labels WHERE quality = 0 AND doc_id IS NOT NULL)
+  UNION ALL SELECT -1 - item_id, text FROM benchmark
+)
+SELECT sha256(regexp_replace(coalesce(text, ''), '{WHITE}', ' ', 'g')) AS text_sha256, min(doc_id) AS keep_id, count(*) AS group_size FROM live GROUP BY 1
+"""
+
 OP1 = r"""
 WITH dw AS (
   SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM documents
@@ -67,4 +75,4 @@ SELECT d.doc_id, d.n AS n_bytes, coalesce(sums.removed, 0)::BIGINT AS n_removed,
 FROM d LEFT JOIN sums USING (doc_id) LEFT JOIN kept USING (doc_id)
 """
 
-ORACLES = {"op2_suffix_dedup": OP2, "op6_minhash": OP6, "op1_decontaminate": OP1, "op8_exact_dedup": OP8}
+ORACLES = {"op2_suffix_dedup": OP2, "op6_minhash": OP6, "op1_decontaminate": OP1, "op8_exact_dedup": OP8, "index_update": INDEX_UPDATE}

@@ -13,10 +13,9 @@ from .common import is_held_out, table
 def op1_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     found = dc.contamination(docs, table(spark, sf_dir, "benchmark"))
-    items = F.array_sort(F.array_distinct(F.transform("hits", lambda h: h["item_id"])))
     return found.select(
-        "doc_id", "n_words", dc.hit_words().alias("n_hit"), F.size(items).cast("long").alias("n_items"),
-        F.sha2(F.array_join(items, ","), 256).alias("items_sha256"), (F.size("hits") > 0).alias("contaminated"),
+        "doc_id", "n_words", dc.hit_words().alias("n_hit"), F.size("items").cast("long").alias("n_items"),
+        F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), (F.size("spans") > 0).alias("contaminated"),
     )
 
 
@@ -58,6 +57,15 @@ def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups.select("doc_id", "keep_id", F.col("members").alias("group_size"), (F.col("doc_id") == F.col("keep_id")).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"))
 
 
+def index_update(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """op8's index of all documents after benchmark items came in and documents labelled as bad went."""
+    docs = exactdedup.digested(table(spark, sf_dir, "documents"))
+    items = table(spark, sf_dir, "benchmark").select((-1 - F.col("item_id")).alias("doc_id"), "text")
+    bad = table(spark, sf_dir, "labels").where("quality = 0").select("doc_id").distinct()
+    index, _ = exactdedup.update_index(exactdedup.digest_groups(docs), exactdedup.live_rows(docs), exactdedup.digested(items), docs.join(bad, "doc_id", "left_semi"))
+    return index.select(F.lower(F.hex("digest")).alias("text_sha256"), "keep_id", F.col("members").alias("group_size"))
+
+
 def op9_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = htmltext.extracted(table(spark, sf_dir, "pages").select("page_id", "url", "html"))
     return pages.select("page_id", "url", "text", F.char_length("text").cast("long").alias("n_chars"))
@@ -74,5 +82,5 @@ def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     f.__name__: f
-    for f in (op1_decontaminate, op2_suffix_dedup, op3_quality, op4_mix_sources, op5_toxicity, op6_minhash, op7_token_counts, op8_exact_dedup, op9_html_text, op10_pii)
+    for f in (op1_decontaminate, op2_suffix_dedup, op3_quality, op4_mix_sources, op5_toxicity, op6_minhash, op7_token_counts, op8_exact_dedup, op9_html_text, op10_pii, index_update)
 }
