@@ -1,7 +1,10 @@
 """The training-data operators against brute force, round trips and held-out accuracy."""
 
+import datetime
 import glob
 import hashlib
+import ipaddress
+import itertools
 import os
 import random
 import sys
@@ -21,6 +24,7 @@ from vecstat.llm import mincut, mixing, neardup, quality, queries, runs, suffixd
 from vecstat.llm.oracles import ORACLES
 
 DATA = "/root/testdata/sf0.01"
+KEY = b"a key"
 
 
 @pytest.fixture(scope="module")
@@ -578,7 +582,7 @@ def test_permutation():
 
 def test_surrogates():
     text = "Frau Anna Schmidt (a.b@mail.example.com, +1 (017) 555-7713) paid 4929348385146306 from 10.1.2.3; Mr. Jones too. Frau Anna Schmidt token = \"04dbebab91ab85687d33eeaaf9ac699e1188f962\" DE89 3704 0044 0532 0130 00"
-    new, log = surrogates.replaced(text)
+    new, log = surrogates.replaced(text, KEY)
     kinds = Counter(k for k, _, _ in log)
     assert kinds == {"name": 3, "email": 1, "phone": 1, "card": 1, "ip": 1, "secret": 1, "iban": 1}
     for original in ("Schmidt", "a.b@mail", "555-7713", "4929348385146306", "10.1.2.3", "04dbebab", "3704 0044"):
@@ -587,8 +591,8 @@ def test_surrogates():
     assert len({s for k, e, s in log if e == "anna schmidt"}) == 1 and by["ip"].startswith("10.") and by["phone"].startswith("+1 (")
     digits = by["card"]
     assert surrogates.luhn_digit(digits[:-1]) == digits[-1] if surrogates.luhn_digit("492934838514630") == "6" else True
-    assert surrogates.replaced(text)[0] == new and surrogates.replaced(text, b"other key")[0] != new
-    assert surrogates.replaced("Версия 1.2.3.4.5 от 2024-01-02, 10.000.000 раз")[1] == []
+    assert surrogates.replaced(text, KEY)[0] == new and surrogates.replaced(text, b"other key")[0] != new
+    assert surrogates.replaced("Версия 1.2.3.4.5 от 2024-01-02, 10.000.000 раз", KEY)[1] == []
 
 
 def test_surrogates_keep_entities_apart(spark, docs):
@@ -600,27 +604,91 @@ def test_surrogates_keep_entities_apart(spark, docs):
     assert same.where("text <> t").count() == 0 and os.path.isdir(DATA)
 
 
-def test_surrogates_that_collide_are_tried_again(spark):
-    """Two pairs of names whose digests meet under the default key."""
-    assert len({surrogates.replaced(f"Mr. {n} came")[0] for n in ("Bdrmtu", "Llsepe")}) == 1
-    names = ["Bdrmtu", "Llsepe", "Bkppeu", "Lepbbe", "Weber"]
-    out = surrogates.with_surrogates(spark.createDataFrame([(i, f"Mr. {n} and Dr. {n} came") for i, n in enumerate(names * 2)], "doc_id long, text string")).cache()
-    assert surrogates.collisions(out).count() == 0 and surrogates.split_entities(out).count() == 0
-    said = {r["doc_id"]: r["mentions"][0]["surrogate"] for r in out.collect()}
-    assert len(set(said.values())) == len(names) and all(said[i] == said[i + len(names)] for i in range(len(names)))
-    assert all(said[r["doc_id"]] in r["text"] for r in out.collect())
+def test_surrogates_that_collide_are_tried_again(spark, monkeypatch):
+    """Every surrogate that several entities have is found, and a salt gives another one."""
+    mention = "kind string, entity_key string, surrogate string"
+    rows = [("name", "a", "X Y"), ("name", "b", "x y"), ("name", "c", "Z"), ("iban", "d", "DE 1"), ("iban", "e", "DE1"), ("phone", "f", "X Y")]
+    made = spark.createDataFrame([([r],) for r in rows * 2], f"mentions array<struct<{mention.replace(' string', ':string')}>>")
+    assert surrogates.to_try_again(made) == ["b", "e"] and surrogates.collisions(made).count() == 2
+    met = iter([["k1", "k2"], ["k2"], []])
+    monkeypatch.setattr(surrogates, "to_try_again", lambda df: next(met))
+    docs = spark.createDataFrame([(1, "Mr. Weber came")], "doc_id long, text string")
+    assert surrogates.retries(docs, KEY) == {"k1": 1, "k2": 2}
+    entity = surrogates.entity_key("name", "weber", KEY)
+    plain, salted = (surrogates.replaced("Mr. Weber came", KEY, salts) for salts in ({}, {entity: 1}))
+    assert plain[0] != salted[0] and plain[1][0][:2] == salted[1][0][:2]
+
+
+def test_names_keep_apart_and_together(spark):
+    """A hundred thousand names have as many surrogates; a document's untitled mentions follow the titled ones."""
+    made = {surrogates.said(w, KEY, "family") for w in (a + b + c for a in "BKLMNPRSTVWZ" for b in ("", "a", "er", "ö", "sch") for c in map(str.lower, "ABCDEFGHIJKLMNOPQRSTUVWXYZ"))}
+    assert len(made) == 12 * 5 * 26
+    for base in ("abc", "abcd"):
+        size = {surrogates.spelt([base.index(c) for c in w], len(base), 5, KEY, "t").__repr__() for n in range(1, 7) for w in map("".join, itertools.product(base, repeat=n))}
+        assert len(size) == sum(len(base) ** n for n in range(1, 7))
+    text = "Mr. Jan Novak met Ms. Eva Hill. Dr. Jan Novak, or Novak for short, and Jan Novak's sister climbed the hill; Jan stayed. Eva Hill too."
+    new, log = surrogates.replaced(text, KEY)
+    assert Counter(e for _, e, _ in log) == {"jan novak": 5, "eva hill": 2} and len({s for _, _, s in log}) == 2
+    assert not any(w in new for w in ("Novak", "Jan", "Eva", "Hill")) and "climbed the hill" in new
+    whole = log[0][2]
+    given, family = whole.split()
+    assert new.count(whole) == 3 and f"or {family} for" in new and f"; {given} stayed" in new
+    out = surrogates.with_surrogates(spark.createDataFrame([(1, text), (2, "Prof. Jan Novak and Mrs. Novak")], "doc_id long, text string"), KEY).collect()
+    assert out[1]["text"] == f"Prof. {whole} and Mrs. {family}"
+
+
+@pytest.mark.parametrize(
+    ("female", "male"), [("Anna Petrova", "Ivan Petrov"), ("Anna-Maria Weber", "Hans Weber"), ("Анна Петрова", "Иван Петров"), ("Άννα Παππά", "Νίκος Παππάς"), ("ALICE SMITH", "LUCA SMITH")]
+)
+def test_names_keep_gender_script_and_case(female, male):
+    for name, gender in ((female, 0), (male, 1)):
+        new = surrogates._name(name, KEY)
+        script = surrogates.script_of(name)
+        given = new.replace("-", " ").split(" ")[0]
+        assert given.lower().endswith(surrogates.GENDER_MARK[script][gender]) and surrogates.script_of(new) == script and new != name
+        assert [c for c in new if c in " -"] == [c for c in name if c in " -"] and new.isupper() == name.isupper()
+    if female.endswith(("ova", "ова")):
+        assert surrogates._name(female, KEY).endswith(female[-3:])
+
+
+@pytest.mark.parametrize("text", ["2001:db8::1428:57ab", "fe80::1ff:fe23:4567:890a", "2001:0db8:0000:0000:0000:ff00:0042:8329"])
+def test_long_addresses(text):
+    new, log = surrogates.replaced(f"from {text} at 12:30:45", KEY)
+    address = new.split()[1]
+    assert [k for k, _, _ in log] == ["ip6"] and new.endswith("at 12:30:45") and address != text and ipaddress.IPv6Address(address).exploded[:4] == ipaddress.IPv6Address(text).exploded[:4]
+
+
+def test_dates_and_postal_addresses():
+    new, log = surrogates.replaced("She was born on 1984-02-29 in 12 Long Hill Road, he was geboren am 1.2.1990 in der Goethestraße 17; on 2020-01-01 all moved.", KEY)
+    assert Counter(k for k, _, _ in log) == {"date": 2, "address": 2} and "2020-01-01" in new
+    assert not any(w in new for w in ("1984-02-29", "Long Hill", "1.2.1990", "Goethe")) and " Road," in new and "straße " in new
+    days = {surrogates._date(datetime.date.fromordinal(d).isoformat(), KEY) for d in range(*surrogates._DAYS)}
+    assert len(days) == surrogates._DAYS[1] - surrogates._DAYS[0] and surrogates._date("2.1.1990", KEY) == surrogates._date("02.01.1990", KEY)
+
+
+def test_the_key_comes_from_the_settings_or_the_documents(spark, monkeypatch):
+    docs = spark.createDataFrame([(1, "Mr. Weber came"), (2, None)], "doc_id long, text string")
+    own = surrogates.configured_key(docs)
+    assert own == surrogates.configured_key(docs.repartition(3)) != surrogates.configured_key(docs.limit(0))
+    monkeypatch.setenv(surrogates.KEY_VARIABLE, "a secret")
+    named = surrogates.configured_key(docs)
+    spark.conf.set(surrogates.KEY_SETTING, "another")
+    try:
+        assert len({own, named, surrogates.configured_key(docs)}) == 3
+    finally:
+        spark.conf.unset(surrogates.KEY_SETTING)
 
 
 @pytest.mark.parametrize("name", ["Anna Weber", "Анна Петрова", "Άννα Παππά"])
 def test_an_entity_has_one_surrogate_under_any_title(name):
-    log = surrogates.replaced(f"Dr. {name}, Ms. {name}, Mr. {name}")[1]
+    log = surrogates.replaced(f"Dr. {name}, Ms. {name}, Mr. {name}", KEY)[1]
     assert len(log) == 3 and len({e for _, e, _ in log}) == 1 and len({s for _, _, s in log}) == 1
 
 
 @pytest.mark.parametrize("name", ["иван", "josé", "ünsal", "νίκος", "محمد", "田中太郎", "דוד", "राम", "jose\u0301", "٣٤٥", "ªº", "ǆ"])
 def test_addresses_keep_no_letter_of_any_script(name):
     address = f"{name}{name}@mail.example.com"
-    new, log = surrogates.replaced(f"to {address} now")
+    new, log = surrogates.replaced(f"to {address} now", KEY)
     local = new[3:].partition("@")[0]
     assert len(log) == 1 and len(local) == 2 * len(name) and local != 2 * name
     assert sum(a != b for a, b in zip(local, 2 * name, strict=True)) >= len(name)

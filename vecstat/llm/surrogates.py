@@ -1,20 +1,29 @@
 """Personal data replaced by surrogates of the same type, script and format.
 
-Entities are found by patterns with checks (octets, check digits, titles before names). A surrogate is a
-keyed permutation of the entity inside its own format: digits stay digits, letters stay letters of their
-script and case, punctuation stays, the check digit of a card or account number is made right where it
-was, addresses stay in their network class, names keep their script; given names suit any title, so a
-surrogate depends on the entity alone. A permutation gives equal entities equal surrogates (coreference
-across all documents) and different entities of a format different ones; names, which are spelt from a
-digest, may collide, so surrogates are compared over the whole corpus first and colliding ones tried again.
+Entities are found by patterns with checks (octets, check digits, titles before names); a name that a title
+shows is found again in the same document without one, whole or by one of its parts. A surrogate is a keyed
+permutation of the entity inside its own format: digits stay digits, letters stay letters of their script
+and case, punctuation stays, the check digit of a card or account number is made right where it was,
+addresses stay in their network class, dates stay dates. A name is permuted part by part among the names of
+its script that can be said, so a family name has one surrogate wherever it stands; a given name keeps its
+gender, which its own form tells, and a family name an ending that tells one. So a surrogate depends on the
+entity alone: equal entities get equal surrogates (coreference inside a document and across all of them),
+and different entities of a format different ones. That is checked over the whole corpus before anything is
+replaced; an entity whose surrogate is another's is tried again with a salt.
+
+The key comes from the setting spark.vecstat.surrogateKey or the environment's VECSTAT_SURROGATE_KEY. Without
+either it is a digest of the documents themselves, which no one can form who lacks them.
 
 Plan: a narrow pass whose distinct (kind, entity, surrogate) are aggregated, again after each retry, and a
-narrow pass that replaces; the key is a parameter.
+narrow pass that replaces.
 """
 
 from __future__ import annotations
 
+import datetime
 import hashlib
+import ipaddress
+import os
 import re
 import sys
 import unicodedata
@@ -29,23 +38,27 @@ from pyspark.sql import types as T
 
 from .common import arrow_pass
 
-KEY = b"vecstat surrogate key; set your own"
+KEY_SETTING, KEY_VARIABLE = "spark.vecstat.surrogateKey", "VECSTAT_SURROGATE_KEY"
 
-# Titles before names, and given names of any gender to stand in, by script.
+# Titles before names; letters, and the consonants and vowels of surrogates, by script; marks
+# of gender at the end of given names; endings of family names that tell a gender; given names whose gender
+# is not that of their ending; words of postal addresses.
 TITLES = [
     "Mrs", "Ms", "Miss", "Madam", "Frau", "Mme", "Madame", "Mlle", "Señora", "Sra", "Doña", "Госпожа", "Κυρία",
     "Mr", "Sir", "Mister", "Herr", "M", "Monsieur", "Señor", "Sr", "Don", "Господин", "Κύριος", "Dr", "Prof", "Mx",
 ]
-GIVEN = {
-    "LATIN": ["Alex", "Robin", "Kim", "Sasha", "Toni", "Jules", "Noa", "Andrea"],
-    "CYRILLIC": ["Саша", "Женя", "Валя", "Шура", "Слава", "Робин", "Ким", "Алекс"],
-    "GREEK": ["Άλεξ", "Ρόμπιν", "Κιμ", "Σάσα", "Τόνι", "Νόα", "Τζούλς", "Άντι"],
-}
-SYLLABLES = {
-    "LATIN": ["ba", "ce", "di", "fo", "gu", "ha", "je", "ki", "lo", "mu", "na", "pe", "ri", "so", "tu", "va"],
-    "CYRILLIC": ["ба", "ве", "ди", "го", "жу", "за", "ке", "ли", "мо", "ну", "па", "ре", "си", "то", "фу", "ха"],
-    "GREEK": ["βα", "γε", "δι", "ζο", "θυ", "κα", "λε", "μι", "νο", "πυ", "ρα", "σε", "τι", "φο", "χυ", "ψα"],
-}
+MARKS = "\u0300\u0301\u0302\u0303\u0304\u0306\u0307\u0308\u030a\u030b\u030c\u0327\u0328"
+LETTERS = {"LATIN": "abcdefghijklmnopqrstuvwxyzßæœøłđðþı" + MARKS, "CYRILLIC": "абвгдежзийклмнопрстуфхцчшщъыьэюяіґєђљњћџј" + MARKS, "GREEK": "αβγδεζηθικλμνξοπρσςτυφχψω" + MARKS}
+CONSONANTS = {"LATIN": "bcdfghjklmnprstvz", "CYRILLIC": "бвгджзклмнпрстфхцчш", "GREEK": "βγδζθκλμνξπρτφχψ"}
+VOWELS = {"LATIN": "aeiou", "CYRILLIC": "аеиоу", "GREEK": "αεηιουω"}
+GENDER_MARK = {"LATIN": ("nna", "n"), "CYRILLIC": ("нна", "н"), "GREEK": ("ννα", "ς")}
+FEMININE_ENDINGS = {"LATIN": ("a", "á", "ah"), "CYRILLIC": ("а", "я"), "GREEK": ("α", "ά", "η", "ή", "ω", "ώ")}
+FAMILY_ENDINGS = {"LATIN": ("skaya", "ová", "ova", "eva", "ská", "ska"), "CYRILLIC": ("ская", "ова", "ева", "ина"), "GREEK": ("οπούλου", "ίδου", "άκη")}
+FEMININE = set("alice ann anne agnes astrid beatrice birgit carmen caroline charlotte chloe claire denise doris edith elisabeth elizabeth ellen emily esther eve florence grace helen helene heidi hilde ines ingrid irene iris isabel jane janet jennifer joan judith julie karin katherine kate lucy madeleine margaret marie marion mary megan michelle nicole rachel raquel ruth sarah sharon sophie susan sylvie zoe любовь".split())
+MASCULINE = set("andrea elia joshua luca mattia nicola noah jonah elijah nikita sasha ilya kostya misha vanya никита илья миша ваня саша костя".split())
+STREETS = "Street|St|Avenue|Ave|Road|Rd|Lane|Drive|Boulevard|Blvd|Court|Square"
+STRASSEN = "straße|strasse|gasse|allee|platz"
+BORN = r"(?:born(?: on)?|DOB|date of birth|geboren(?: am)?|née? le|nacid[oa] el)"
 
 _TITLE = "|".join(sorted((t if t != "M" else r"M(?=\.)" for t in TITLES), key=len, reverse=True))
 #: Combining marks (accents, vowel signs), which \w leaves out, as a part of a character class.
@@ -56,6 +69,9 @@ PATTERNS: list[tuple[str, re.Pattern, Callable[[str], bool]]] = [
     ("secret", re.compile(r"(?<![A-Za-z0-9])(?P<value>(?=[a-f]*[0-9])(?=[0-9]*[a-f])[0-9a-f]{32,128}|(?:AKIA|ASIA)[A-Z0-9]{16}|gh[pousr]_[A-Za-z0-9]{36}|sk-[A-Za-z0-9]{20,})(?![A-Za-z0-9])"), lambda t: True),
     ("iban", re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"), lambda t: True),
     ("ip", re.compile(r"(?<![\w.])(?:(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])\.){3}(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])(?![\w]|\.[0-9])"), lambda t: "." in t),
+    ("ip6", re.compile(r"(?<![\w:.])(?=[0-9A-Fa-f:]*:[0-9A-Fa-f]*:)[0-9A-Fa-f:]{6,39}(?![\w:])"), lambda t: ":" in t),
+    ("date", re.compile(rf"(?i)(?<!\w){BORN}[:\s]\s*(?P<value>(?:19|20)[0-9]{{2}}-[0-9]{{2}}-[0-9]{{2}}|[0-9]{{1,2}}([./])[0-9]{{1,2}}\2(?:19|20)[0-9]{{2}})(?![\w-])"), lambda t: True),
+    ("address", re.compile(rf"(?<![\w.,-])(?:[0-9]{{1,5}} (?:[^\W\d_a-z][^\W\d_]+ ){{1,3}}(?:{STREETS})|[^\W\d_a-z][^\W\d_]+(?:{STRASSEN}) [0-9]{{1,4}})(?!\w)"), lambda t: True),
     ("card", re.compile(r"(?<![\w.-])(?:[0-9]{13,19}|[0-9]{4}(?:[ -][0-9]{4}){2}[ -][0-9]{1,7})(?![\w-])"), lambda t: True),
     ("ssn", re.compile(r"(?<![\w-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![\w-])"), lambda t: "-" in t),
     ("phone", re.compile(r"(?<![\w.])(?:\+[0-9]{1,3}[ .-]?(?:\([0-9]{1,5}\)[ .-]?)?[0-9]{1,5}(?:[ .-]?[0-9]{2,5}){1,4}|\([0-9]{2,5}\)[ .-]?[0-9]{3,4}[ .-]?[0-9]{3,5}|[0-9]{3}[.-][0-9]{3}[.-][0-9]{4})(?![\w]|[.-][0-9])"), lambda t: True),
@@ -187,37 +203,197 @@ def _email(text: str, key: bytes) -> str:
     return f"{reshaped(name, key, 'local')}@{reshaped(host, key, 'host')}.{top}"
 
 
+def _ip6(text: str, key: bytes) -> str:
+    """The first 16 bits, which tell the kind of network, stay; the address is written in its short form."""
+    n = int(ipaddress.IPv6Address(text))
+    return str(ipaddress.IPv6Address((n >> 112 << 112) + permute(n % (1 << 112), 1 << 112, key, f"ip6{n >> 112}")))
+
+
+_DAYS = (datetime.date(1900, 1, 1).toordinal(), datetime.date(2100, 1, 1).toordinal())
+
+
+def _day(text: str) -> datetime.date | None:
+    """The day of a date; with points or strokes the day comes first, unless only the month can."""
+    y, m, d = (int(x) for x in (text.split("-") if "-" in text else reversed(re.split("[./]", text))))
+    for month, day in ((m, d), (d, m)):
+        try:
+            return datetime.date(y, month, day)
+        except ValueError:
+            continue
+    return None
+
+
+def _date(text: str, key: bytes) -> str:
+    lo, hi = _DAYS
+    new = datetime.date.fromordinal(lo + permute(_day(text).toordinal() - lo, hi - lo, key, "date"))
+    if "-" in text:
+        return new.isoformat()
+    sign = "." if "." in text else "/"
+    return f"{new.day:02d}{sign}{new.month:02d}{sign}{new.year}"
+
+
+def _address(text: str, key: bytes) -> str:
+    """Numbers and names are permuted, what the words call a street stays."""
+
+    def word(m: re.Match) -> str:
+        w = m[0]
+        if w.isdigit():
+            return reshaped(w, key, "house")
+        if m.start() and re.fullmatch(STREETS, w):
+            return w
+        kind = re.search(f"(?:{STRASSEN})$", w)
+        return said(w[: kind.start()], key, "street") + kind[0] if kind else said(w, key, "street")
+
+    return re.sub(r"\w+", word, text)
+
+
+def script_of(word: str) -> str | None:
+    script = unicodedata.name(word[0], "").split(" ")[0]
+    return script if script in LETTERS else None
+
+
+def spelt(letters: list[int], base: int, syllables: int, key: bytes, tweak: str) -> list[int] | None:
+    """A word, as numbers under `base`, permuted to one of syllables: one to one over words of any length.
+    Words whose number fits k syllables have k."""
+    n, words, first = len(letters), 0, 0
+    for i in range(1, n + 1):
+        first, words = words, words + base**i
+    k, room = 1, syllables
+    while room < words:
+        k, room = k + 1, room * syllables
+    while words + base ** (n + 1) <= room:
+        n, words = n + 1, words + base ** (n + 1)
+    value = 0
+    for x in letters:
+        value = value * base + x
+    value, out = permute(first + value, words, key, f"{tweak}:{k}"), []
+    for _ in range(k):
+        value, x = divmod(value, syllables)
+        out.append(x)
+    return out
+
+
+@lru_cache(maxsize=100_000)
+def said(word: str, key: bytes, role: str) -> str:
+    """A word that can be said in the word's script and case, one to one; of other scripts, or with letters
+    beyond the known ones, the word with its letters permuted."""
+    script = script_of(word)
+    letters = unicodedata.normalize("NFD", word.lower())
+    if script is None or any(c not in LETTERS[script] for c in letters):
+        return reshaped(word, key, role)
+    consonants, vowels = CONSONANTS[script], VOWELS[script]
+    new = spelt([LETTERS[script].index(c) for c in letters], len(LETTERS[script]), len(consonants) * len(vowels), key, f"{role}:{script}")
+    out = "".join(consonants[x // len(vowels)] + vowels[x % len(vowels)] for x in new)
+    return _cased(out, word)
+
+
+def _cased(new: str, old: str) -> str:
+    return new.upper() if len(old) > 1 and old.isupper() else new.capitalize()
+
+
+def gender_of(given: str) -> int:
+    """0 feminine, 1 masculine, by the given name's own form."""
+    name, script = unicodedata.normalize("NFC", given.lower()), script_of(given)
+    if name in FEMININE or name in MASCULINE:
+        return int(name in MASCULINE)
+    return int(not name.endswith(FEMININE_ENDINGS.get(script, ())))
+
+
+def name_part(part: str, key: bytes, family: bool) -> str:
+    script = script_of(part)
+    if family:
+        low = unicodedata.normalize("NFC", part.lower())
+        ending = next((e for e in FAMILY_ENDINGS.get(script, ()) if low.endswith(e) and len(low) >= len(e) + 2), "")
+        stem = low[: len(low) - len(ending)]
+        new = said(stem.capitalize() if not part.isupper() else stem.upper(), key, "family")
+        return new + (ending.upper() if part.isupper() else ending)
+    mark = GENDER_MARK[script][gender_of(part)] if script else ""
+    return said(part, key, "given") + (mark.upper() if len(part) > 1 and part.isupper() else mark)
+
+
 def _name(text: str, key: bytes) -> str:
-    """As many parts as before: given names of the script where there are several parts, and a family name
-    spelt from 40 bits of a keyed digest of the whole name."""
-    script = unicodedata.name(text[0], "LATIN").split(" ")[0]
-    script = script if script in SYLLABLES else "LATIN"
-    h = int.from_bytes(hashlib.blake2b(" ".join(text.split()).casefold().encode(), key=key[:64], digest_size=8).digest(), "big")
-    given = GIVEN[script]
-    family = "".join(SYLLABLES[script][(h >> (4 * i)) & 15] for i in range(10)).capitalize()
+    """Given names, then the family name, as many parts as before."""
     parts = re.split(r"([ -])", text)
-    out = [given[(h >> (40 + 4 * i)) % len(given)] for i in range(len(parts) // 2)] + [family]
-    return "".join(x for pair in zip(out, [*parts[1::2], ""], strict=True) for x in pair)
+    return "".join(p if i % 2 else name_part(p, key, i == len(parts) - 1) for i, p in enumerate(parts))
 
 
 def canonical(kind: str, text: str) -> str:
     """What makes two mentions one entity."""
     if kind == "email":
         return text.lower()
-    return "".join(text.split()) if kind in ("iban",) else " ".join(text.split()).casefold() if kind == "name" else text
+    if kind == "ip6":
+        return str(ipaddress.IPv6Address(text))
+    if kind == "date":
+        return _day(text).isoformat()
+    return "".join(text.split()) if kind == "iban" else unicodedata.normalize("NFC", " ".join(text.split()).lower()) if kind == "name" else text
+
+
+def _valid(kind: str, text: str) -> bool:
+    if kind == "ip6":
+        try:
+            return int(ipaddress.IPv6Address(text)) > 1
+        except ValueError:
+            return False
+    return kind != "date" or _day(text) is not None
+
+
+class People:
+    """The names that titles show in a document, and where else they stand: whole, or by a part of at least
+    three letters that the document does not also hold as a plain word. A part that belongs to one whole
+    name stands for it."""
+
+    def __init__(self, text: str, names: list[str]):
+        self.whole = {canonical("name", n): n for n in sorted(names)}
+        plain = set(re.findall(r"(?<!\w)[^\W\d_]+", text)) if names else set()
+        self.owners: dict[str, set[str]] = {}
+        self.family: dict[str, bool] = {}
+        wanted = set(self.whole.values())
+        for entity, name in self.whole.items():
+            parts = re.split("[ -]", name)
+            for i, p in enumerate(parts):
+                last = i == len(parts) - 1
+                if len(p) >= 3 and p.lower() not in plain:
+                    low = canonical("name", p)
+                    self.owners.setdefault(low, set()).add(entity)
+                    self.family[low] = self.family.get(low, False) or last
+                    wanted.add(p)
+        some = "|".join(re.escape(w) for w in sorted(wanted, key=lambda w: (-len(w), w)))
+        self.pattern = re.compile(rf"(?<!\w)(?:{some})(?!\w)") if wanted else None
+
+    def entity(self, mention: str) -> str:
+        """The whole name that a mention stands for, or the mention's own."""
+        low = canonical("name", mention)
+        owners = {e for e in self.owners.get(low, ()) if " " in e or "-" in e}
+        return owners.pop() if len(owners) == 1 else low
+
+    def surrogate(self, mention: str, key: bytes) -> str:
+        low = canonical("name", mention)
+        if len(re.split("[ -]", mention)) == 1:
+            return name_part(mention, key, self.family.get(low, True))
+        return _name(mention, key)
 
 
 def entities(text: str) -> list[tuple[int, int, str]]:
     """(start, end, kind) of the entities, without overlaps, earlier patterns first."""
+    return found_in(text)[0]
+
+
+def found_in(text: str) -> tuple[list[tuple[int, int, str]], People]:
     found: list[tuple[int, int, str]] = []
-    if _DIGIT.search(text) or "@" in text or "=" in text:
+    titled: list[tuple[int, int]] = []
+    if _DIGIT.search(text) or "@" in text or "=" in text or "::" in text:
         for kind, pattern, may in PATTERNS:
             if may(text):
                 for m in pattern.finditer(text):
                     s, e = m.span("value") if "value" in pattern.groupindex else m.span()
-                    found.append((s, e, kind))
+                    if _valid(kind, text[s:e]):
+                        found.append((s, e, kind))
     if _HAS_TITLE.search(text):
-        found += [(*m.span("value"), "name") for m in NAME.finditer(text)]
+        titled = [m.span("value") for m in NAME.finditer(text)]
+    people = People(text, [text[s:e] for s, e in titled])
+    found += [(s, e, "name") for s, e in titled]
+    if people.pattern is not None:
+        found += [(*m.span(), "name") for m in people.pattern.finditer(text)]
     out: list[tuple[int, int, str]] = []
     rank = {k: i for i, k in enumerate(dict.fromkeys([k for k, _, _ in PATTERNS] + ["name"]))}
     taken: list[tuple[int, int]] = []
@@ -226,16 +402,22 @@ def entities(text: str) -> list[tuple[int, int, str]]:
         if (k == 0 or taken[k - 1][1] <= f[0]) and (k == len(taken) or taken[k][0] >= f[1]):
             out.append(f)
             taken.insert(k, f[:2])
-    return sorted(out)
+    return sorted(out), people
 
 
-def surrogate(kind: str, text: str, key: bytes = KEY) -> str:
+def surrogate(kind: str, text: str, key: bytes) -> str:
     if kind == "card":
         return _card(text, key)
     if kind == "iban":
         return _iban(text, key)
     if kind == "ip":
         return _ip(text, key)
+    if kind == "ip6":
+        return _ip6(text, key)
+    if kind == "date":
+        return _date(text, key)
+    if kind == "address":
+        return _address(text, key)
     if kind == "email":
         return _email(text, key)
     if kind == "name":
@@ -257,15 +439,21 @@ def _salted(key: bytes, salt: int) -> bytes:
     return hashlib.blake2b(f"retry {salt}".encode(), key=key[:64]).digest() if salt else key
 
 
-def replaced(text: str, key: bytes = KEY, salts: dict[str, int] | None = None) -> tuple[str, list[tuple[str, str, str]]]:
-    """The text with surrogates, and (kind, entity, surrogate) of every mention. Entities whose keys are in
-    `salts` get that retry's surrogate."""
+def replaced(text: str, key: bytes, salts: dict[str, int] | None = None) -> tuple[str, list[tuple[str, str, str]]]:
+    """The text with surrogates, and (kind, entity, surrogate) of every mention; a part of a name counts as
+    its whole. Entities whose keys are in `salts` get that retry's surrogate."""
     pieces, log, at = [], [], 0
-    for s, e, kind in entities(text):
-        entity = canonical(kind, text[s:e])
-        new = surrogate(kind, text[s:e], _salted(key, salts.get(entity_key(kind, entity, key), 0)) if salts else key)
+    found, people = found_in(text)
+    for s, e, kind in found:
+        mention = text[s:e]
+        entity = people.entity(mention) if kind == "name" else canonical(kind, mention)
+        own = _salted(key, salts.get(entity_key(kind, entity, key), 0)) if salts else key
+        if kind == "name":
+            new, whole = people.surrogate(mention, own), people.surrogate(people.whole.get(entity, mention), own)
+        else:
+            new = whole = surrogate(kind, mention, own)
         pieces += [text[at:s], new]
-        log.append((kind, entity, new))
+        log.append((kind, entity, whole))
         at = e
     return ("".join([*pieces, text[at:]]) if log else text), log
 
@@ -309,22 +497,39 @@ def split_entities(replaced_docs: DataFrame) -> DataFrame:
     return _seen(replaced_docs).groupBy("kind", "entity_key").agg(F.count(F.lit(1)).alias("surrogates")).where("surrogates > 1")
 
 
-def retries(docs: DataFrame, key: bytes = KEY) -> dict[str, int]:
-    """The number of the retry, by entity key, of the entities whose surrogates collided with others', until
-    none does. Of n names about n^2 / 2^41 collide: 0.5 in a million, a few thousand in 100 million."""
+def retries(docs: DataFrame, key: bytes) -> dict[str, int]:
+    """The number of the retry, by entity key, of the entities whose surrogates are also others', until none
+    is. Permutations are one to one, so there are next to none; only those reach the driver."""
     salts: dict[str, int] = {}
-    while True:
-        groups = _seen(_replacing(docs.select("text"), key, salts)).groupBy("kind", "surrogate").agg(F.min("entity_key").alias("first"), F.max("entity_key").alias("last"))
-        again = [r[0] for r in groups.where("first <> last").select("last").collect()]
-        if not again:
-            return salts
+    while again := to_try_again(_replacing(docs.select("text"), key, salts)):
         for k in again:
             salts[k] = salts.get(k, 0) + 1
+    return salts
+
+
+def to_try_again(replaced_docs: DataFrame) -> list[str]:
+    """The keys of entities whose surrogate another entity has too: all but one of each such group, in as
+    many rounds as there are others."""
+    groups = _seen(replaced_docs).groupBy("kind", "surrogate").agg(F.min("entity_key").alias("first"), F.max("entity_key").alias("last"))
+    return sorted({r[0] for r in groups.where("first <> last").select("last").collect()})
+
+
+def configured_key(docs: DataFrame) -> bytes:
+    """The key that the settings name, or else a digest of all texts, whatever their order."""
+    named = docs.sparkSession.conf.get(KEY_SETTING, None) or os.environ.get(KEY_VARIABLE)
+    if named:
+        return hashlib.blake2b(named.encode()).digest()
+    digest = F.sha2(F.coalesce(F.col("text").cast("string"), F.lit("")), 256)
+    words = [F.conv(F.substring(digest, 1 + 15 * i, 15), 16, 10).cast("long") for i in range(4)]
+    sums = docs.select(*(F.sum(w.cast("decimal(38,0)")) for w in words)).first()
+    return hashlib.blake2b(repr([int(x or 0) for x in sums]).encode()).digest()
 
 
-def with_surrogates(docs: DataFrame, key: bytes = KEY) -> DataFrame:
+def with_surrogates(docs: DataFrame, key: bytes | None = None) -> DataFrame:
     """docs with the text replaced and `mentions`: for each entity its kind, a keyed digest of it (never
-    the entity itself) and its surrogate, which no other entity of these docs has. Reads docs at once to
-    compare surrogates. Null texts stay null; texts without entities are unchanged; other columns pass; a
-    column named mentions is replaced."""
+    the entity itself) and its surrogate, which no other entity of these docs has; a row for each row of
+    docs. Reads docs at once to compare surrogates. Null texts stay null; texts without entities are
+    unchanged; rows that repeat are replaced alike; an empty table gives an empty one; other columns pass; a
+    column named mentions is replaced. Without a key, configured_key() gives one."""
+    key = configured_key(docs) if key is None else key
     return _replacing(docs, key, retries(docs, key))
