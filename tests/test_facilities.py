@@ -54,19 +54,53 @@ def test_exchange_is_atomic(table):
         t.manifest.publish([], 0)
 
 
-def test_roll_off_drop_upsert(table, spark, tmp_path):
-    t, df = table
-    archive = PartitionedTable(spark, f"file://{tmp_path}/old", df.schema, "k", "s")
-    t.upsert(spark.createDataFrame([("001", "b", 7.0), ("002", "a", 8.0)], df.schema), ["k"])
-    assert t.scan("001", "003").agg(F.sum("v")).first()[0] == 15 and t.scan().count() == 100
-    t.roll_off("050", archive)
-    assert t.scan().count() == 50 and archive.scan().count() == 50
+def test_roll_off_and_drop(table):
+    t, _ = table
+    t.roll_off("050")
+    assert t.scan().count() == 50 == t.archive().scan().count() and t.archive().scan().agg(F.max("k")).first()[0] == "049"
     t.drop("050:100:b")
     assert t.scan().count() == 25
     with pytest.raises(KeyError):
         t.drop("nothing")
 
 
+def test_upsert_moves_rows_and_loses_none(table, spark):
+    t, df = table
+    rows = lambda *r: spark.createDataFrame(r, "k string, s string, v double")
+    t.upsert(rows(("001", "b", 7.0), ("002", "a", 8.0)), ["k"])
+    assert t.scan("001", "003").agg(F.sum("v")).first()[0] == 15 and t.scan().count() == 100
+    t.upsert(rows(("003", "a", -3.0)), ["k"])  # to another sub-partition
+    assert [tuple(r) for r in t.scan("003", "004").collect()] == [("003", "a", -3.0)] and t.scan().count() == 100
+    t.upsert(rows(("095", "b", 4.0)), ["v"])  # a key that is not the partition's: the row with v = 4 moves
+    assert t.scan("004", "005").count() == 0 and t.scan("095", "096").count() == 2 and t.scan().count() == 100
+    before = t.manifest.version()
+    for bad, why in ((rows(("200", "a", 1.0), ("001", "b", 2.0)), "outside"), (rows((None, "a", 1.0)), "outside"), (rows(("001", "b", 2.0), ("001", "b", 3.0)), "repeat")):
+        with pytest.raises(ValueError, match=why):
+            t.upsert(bad, ["k"])
+    assert t.manifest.version() == before and t.scan().count() == 100
+
+
+def test_update_in_place(table):
+    t, _ = table
+    with pytest.raises(ValueError, match="migrate it to heap"):
+        t.update(F.col("v") < 3, {"v": F.lit(0.0)})
+    for part in ("000:050:a", "000:050:b"):
+        t.migrate(part, StorageSpec("heap"))
+    old = t.snapshot()
+    t.update(F.col("v") < 3, {"v": F.col("v") - 10})
+    assert sorted(r["v"] for r in t.scan("000", "004").collect()) == [-10, -9, -8, 3] and old.scan().where("v < 0").count() == 0
+    with pytest.raises(ValueError, match="leave partitions"):
+        t.update(F.col("k") == "001", {"s": F.lit("a")})
+
+
+def test_large_partitions_are_written_by_several_tasks(spark, tmp_path, monkeypatch):
+    monkeypatch.setattr("vecstat.warehouse.storage.FILE_ROWS", 10)
+    df = spark.range(100).select(F.lit("x").alias("k"), "id")
+    t = PartitionedTable(spark, f"file://{tmp_path}/wide", df.schema, "k")
+    t.load_list(df, ["x"])
+    assert len(t.scan().select(F.input_file_name()).distinct().collect()) > 3 and checksum(t.scan()) == checksum(df)
+
+
 def test_layers(spark):
     prefix = f"t{uuid.uuid4().hex[:8]}_"
     layers = Layers(spark, prefix).ensure()
@@ -76,6 +110,11 @@ def test_layers(spark):
         layers.promote(df.union(df), "production", "k2", ["k"])
     with pytest.raises(PolicyError):
         Layers(spark, prefix, "analyst").write(df, "production", "x")
+    old = layers.table("production", "k")
+    assert layers.promote(df.where("k < 3"), "production", "k", ["k"]).count() == 3 and old.count() == 5
+    with pytest.raises(ValueError, match="other columns"):
+        layers.promote(df.withColumn("x", F.lit(1)), "production", "k", ["k"])
+    assert layers.promote(df.withColumn("x", F.lit(1)), "production", "k", ["k"], evolve=True).columns == ["k", "x"]
     layers.experiment_log("try", {"a": 1}, 5, "k")
     assert layers.table("sandbox", "experiment_log").first()["rows"] == 5
 

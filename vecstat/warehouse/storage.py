@@ -47,6 +47,7 @@ class Part:
     spec: StorageSpec = field(default_factory=StorageSpec)
     rows: int = 0
     checksum: str = ""
+    archived: bool = False
 
 
 class Manifest:
@@ -105,13 +106,18 @@ def checksum(df: DataFrame) -> tuple[int, str]:
     return row[0], str(row[1])
 
 
+#: Rows of a file that a load writes.
+FILE_ROWS = 4_000_000
+
+
 class PartitionedTable:
-    """A table partitioned by a key column (ranges or a list) with list sub-partitions by another."""
+    """A table partitioned by a key column (ranges or a list) with list sub-partitions by another. Archived
+    partitions are in the same manifest; `archived` opens those instead."""
 
-    def __init__(self, spark: SparkSession, root: str, schema: T.StructType, key: str, sub: str | None = None, version: int | None = None):
+    def __init__(self, spark: SparkSession, root: str, schema: T.StructType, key: str, sub: str | None = None, version: int | None = None, archived: bool = False):
         self.spark, self.root, self.schema, self.key, self.sub = spark, root.rstrip("/"), schema, key, sub
         self.manifest = Manifest(spark, root)
-        self.pinned = version
+        self.pinned, self.archived = version, archived
 
     # --- writing ---
     def _write(self, df: DataFrame, spec: StorageSpec) -> str:
@@ -143,23 +149,54 @@ class PartitionedTable:
         """One list partition for each value of the key."""
         return self._load(df, [Part(f"{v}:None", None, None, v, None, "") for v in values], spec)
 
+    def _place(self, parts: dict[int, Part]) -> Column:
+        """The number of the partition that a row belongs to, or -1."""
+        return F.coalesce(*(F.when(self.inside(p), F.lit(k)) for k, p in parts.items()), F.lit(-1))
+
     def _load(self, df: DataFrame, new: list[Part], spec: StorageSpec | None) -> int:
-        spec, names = spec or StorageSpec(), self.schema.fieldNames()
-        place = F.coalesce(*(F.when(self.inside(p), F.lit(k)) for k, p in enumerate(new)), F.lit(-1))
-        dealt = df.select(*names, place.alias("_part"))
+        version, parts = self.manifest.version(), self.manifest.read()
+        made = self._written(df.withColumn("_part", self._place(dict(enumerate(new)))), dict(enumerate(new)), spec or StorageSpec())
+        return self.manifest.publish([*parts, *made.values()], version)
+
+    def _written(self, dealt: DataFrame, parts: dict[int, Part], spec: StorageSpec) -> dict[int, Part]:
+        """The rows of a table with `_part` written as the content of these partitions, in one write; a row
+        of no partition is an error."""
+        names = self.schema.fieldNames()
+        dealt = dealt.select(*names, "_part")
         digest = F.coalesce(F.sum(F.xxhash64(*sorted(names)).cast("decimal(38,0)")), F.lit(0))
         found = {r[0]: (r[1], str(r[2])) for r in dealt.groupBy("_part").agg(F.count(F.lit(1)), digest).collect()}
         if -1 in found:
             raise ValueError("rows outside the partitions")
         root = f"{self.root}/data/{uuid.uuid4().hex}"
-        dealt.repartition("_part").write.format(spec.format).option("compression", spec.compression).option("header", "true").partitionBy("_part").save(root)
-        version, parts = self.manifest.version(), self.manifest.read()
-        nothing = self._write(self.spark.createDataFrame([], self.schema), spec) if len(found) < len(new) else ""
-        for k, p in enumerate(new):
+        files = {k: max(1, -(-rows // FILE_ROWS)) for k, (rows, _) in found.items()}
+        spread = dealt.repartition("_part")
+        if sum(files.values()) > len(files):  # a large partition is written by several tasks
+            salt = F.pmod(F.xxhash64(*names), F.element_at(F.create_map(*(F.lit(x) for item in files.items() for x in item)), F.col("_part")))
+            spread = dealt.repartition(sum(files.values()), "_part", salt)
+        spread.write.format(spec.format).option("compression", spec.compression).option("header", "true").partitionBy("_part").save(root)
+        nothing = self._write(self.spark.createDataFrame([], self.schema), spec) if len(found) < len(parts) else ""
+        out = {}
+        for k, p in parts.items():
             rows, sums = found.get(k, (0, "0"))
-            path = f"{root}/_part={k}" if rows else nothing
-            parts.append(replace(p, path=path, spec=spec, rows=rows, checksum=sums))
-        return self.manifest.publish(parts, version)
+            out[k] = replace(p, path=f"{root}/_part={k}" if rows else nothing, spec=spec, rows=rows, checksum=sums)
+        return out
+
+    def _numbered(self, parts: dict[int, Part]) -> DataFrame | None:
+        """All rows of these partitions with their number."""
+        out = None
+        for k, p in parts.items():
+            rows = self._read(p).withColumn("_part", F.lit(k))
+            out = rows if out is None else out.unionByName(rows)
+        return out
+
+    def _rewritten(self, parts: list[Part], changed: DataFrame, numbers: list[int]) -> list[Part]:
+        """parts with those of these numbers holding the rows of `changed`: a write for each storage."""
+        out = list(parts)
+        for spec in {parts[k].spec for k in numbers}:
+            own = {k: parts[k] for k in numbers if parts[k].spec == spec}
+            for k, p in self._written(changed.where(F.col("_part").isin(list(own))), own, spec).items():
+                out[k] = p
+        return out
 
     def add(self, df: DataFrame, lo: str | None = None, hi: str | None = None, value: str | None = None, sub: str | None = None, spec: StorageSpec | None = None) -> int:
         """A new range or list partition, at any time; rows outside it are an error."""
@@ -208,33 +245,59 @@ class PartitionedTable:
     def drop(self, part_id: str) -> int:
         return self._changed(part_id, lambda p: None)
 
-    def roll_off(self, keep_from: str, archive: PartitionedTable | None = None) -> int:
-        """Partitions that end at or before keep_from leave the table, into the archive's manifest if given."""
+    def roll_off(self, keep_from: str) -> int:
+        """Partitions that end at or before keep_from move to the archive: one manifest step, so a row is in
+        the table or in the archive at any time, never in both or neither."""
         version, parts = self.manifest.version(), self.manifest.read()
-        gone = [p for p in parts if p.hi is not None and p.hi <= keep_from]
-        if archive is not None and gone:
-            archive.manifest.publish(archive.manifest.read() + gone, archive.manifest.version())
-        return self.manifest.publish([p for p in parts if p not in gone], version)
+        old = lambda p: p.hi is not None and p.hi <= keep_from
+        return self.manifest.publish([replace(p, archived=p.archived or old(p)) for p in parts], version)
+
+    def archive(self) -> PartitionedTable:
+        """The archived partitions as a table to read."""
+        return PartitionedTable(self.spark, self.root, self.schema, self.key, self.sub, self.pinned, archived=True)
 
     def upsert(self, df: DataFrame, keys: list[str]) -> int:
-        """Rows of df replace or join those with the same keys; only touched partitions are rewritten."""
+        """Rows of df replace or join those with the same keys, which leave whatever partition holds them;
+        only touched partitions are rewritten. A row outside every partition, or keys that repeat in df,
+        are an error and change nothing. Archived partitions stay as they are."""
+        version, parts = self.manifest.version(), self.manifest.read()
+        live = {k: p for k, p in enumerate(parts) if not p.archived}
+        new = df.select(*self.schema.fieldNames()).withColumn("_part", self._place(live) if live else F.lit(-1))
+        touched = {r[0] for r in new.select("_part").distinct().collect()}
+        if -1 in touched:
+            raise ValueError("rows outside the partitions")
+        if df.groupBy(*keys).count().where("count > 1").limit(1).count():
+            raise ValueError(f"keys {keys} repeat")
+        if not touched:
+            return version
+        wanted, now = df.select(*keys), self._numbered(live)
+        touched |= {r[0] for r in now.join(wanted, keys, "left_semi").select("_part").distinct().collect()}
+        kept = self._numbered({k: live[k] for k in sorted(touched)}).join(wanted, keys, "left_anti")
+        return self.manifest.publish(self._rewritten(parts, kept.unionByName(new), sorted(touched)), version)
+
+    def update(self, where: Column, changes: dict[str, Column]) -> int:
+        """Sets columns of the rows that a condition holds for, in partitions of updatable storage (heap); rows
+        elsewhere, and changes that would move a row to another partition, are an error. One manifest step."""
         version, parts = self.manifest.version(), self.manifest.read()
-        out = []
-        for p in parts:
-            new = df.select(*self.schema.fieldNames()).where(self.inside(p))
-            if new.limit(1).count():
-                kept = self._read(p).join(new.select(*keys).distinct(), keys, "left_anti")
-                q = replace(p, path=self._write(kept.unionByName(new), p.spec))
-                rows, digest = checksum(self._read(q))
-                p = replace(q, rows=rows, checksum=digest)
-            out.append(p)
-        return self.manifest.publish(out, version)
+        live, hit = {k: p for k, p in enumerate(parts) if not p.archived}, F.coalesce(where, F.lit(False))
+        touched = sorted(r[0] for r in self._numbered(live).where(hit).select("_part").distinct().collect()) if live else []
+        if fixed := [parts[k].part_id for k in touched if parts[k].spec.kind != "heap"]:
+            raise ValueError(f"migrate it to heap first: {fixed}")
+        if not touched:
+            return version
+        own = {k: live[k] for k in touched}
+        changed = self._numbered(own).withColumns({c: F.when(hit, x).otherwise(F.col(c)) for c, x in changes.items()})
+        if changed.where(F.col("_part") != self._place(own)).limit(1).count():
+            raise ValueError("rows would leave partitions")
+        return self.manifest.publish(self._rewritten(parts, changed, touched), version)
 
     # --- reading ---
     def parts(self, lo: str | None = None, hi: str | None = None, sub: str | None = None) -> list[Part]:
         """The partitions that can hold keys in [lo, hi) and the sub value: what a scan opens."""
         found = []
         for p in self.manifest.read(self.pinned):
+            if p.archived != self.archived:
+                continue
             outside = (lo is not None and p.hi is not None and p.hi <= lo) or (hi is not None and p.lo is not None and p.lo >= hi) or (p.value is not None and ((lo is not None and p.value < lo) or (hi is not None and p.value >= hi)))
             if not outside and (sub is None or p.sub is None or p.sub == sub):
                 found.append(p)
@@ -256,4 +319,4 @@ class PartitionedTable:
 
     def snapshot(self) -> PartitionedTable:
         """The table as it is now, whatever is published later."""
-        return PartitionedTable(self.spark, self.root, self.schema, self.key, self.sub, self.manifest.version())
+        return PartitionedTable(self.spark, self.root, self.schema, self.key, self.sub, self.manifest.version(), self.archived)

@@ -114,10 +114,57 @@ def part_exchange(spark, sf_dir):
 def part_rolloff(spark, sf_dir):
     """Years before 1996 rolled off into an archive."""
     t = _table(spark, sf_dir)
-    archive = PartitionedTable(spark, new_folder(spark, "archive"), t.schema, "shipped", "l_returnflag")
-    t.roll_off("1996", archive)
+    t.roll_off("1996")
     each = lambda x, old: x.scan().groupBy(F.substring("shipped", 1, 4).cast("long").alias("y")).agg(F.count(F.lit(1)).alias("n")).withColumn("archived", F.lit(old))
-    return each(t, False).unionByName(each(archive, True))
+    return each(t, False).unionByName(each(t.archive(), True))
+
+
+BY_FLAG_AND_YEAR = "SELECT f AS l_returnflag, y, count(*) AS n, round(sum(p), 2) + 0.0 AS total FROM ({rows}) GROUP BY ALL"
+ORDER_ROWS = "SELECT o_orderstatus AS f, year(CASE WHEN {late} THEN o_orderdate + INTERVAL 1 YEAR ELSE o_orderdate END)::BIGINT AS y, {price} AS p FROM orders"
+
+
+def _orders(spark, sf_dir, spec=None):
+    o = load(spark, sf_dir, "orders").select("o_orderkey", "o_orderstatus", "o_totalprice", F.date_format("o_orderdate", "yyyy-MM-dd").alias("ordered"))
+    t = PartitionedTable(spark, new_folder(spark, "orders"), o.schema, "ordered")
+    t.load(o, YEARS, spec=spec)
+    return t, o
+
+
+def _by_flag_and_year(t):
+    each = t.scan().groupBy(F.col("o_orderstatus").alias("l_returnflag"), F.substring("ordered", 1, 4).cast("long").alias("y"))
+    return each.agg(F.count(F.lit(1)).alias("n"), stable(F.sum("o_totalprice"), 2).alias("total"))
+
+
+@query(BY_FLAG_AND_YEAR.format(rows=ORDER_ROWS.format(late="o_orderpriority = '1-URGENT'", price="CASE WHEN o_orderpriority = '1-URGENT' THEN o_totalprice + 1 ELSE o_totalprice END")))
+def part_upsert(spark, sf_dir):
+    """Urgent orders a year later and a unit dearer: their rows leave the partitions that held them."""
+    t, o = _orders(spark, sf_dir)
+    urgent = load(spark, sf_dir, "orders").where("o_orderpriority = '1-URGENT'").select("o_orderkey")
+    later = F.date_format(F.add_months(F.to_date("ordered"), 12), "yyyy-MM-dd")
+    t.upsert(o.join(urgent, "o_orderkey", "left_semi").withColumn("ordered", later).withColumn("o_totalprice", F.col("o_totalprice") + 1), ["o_orderkey"])
+    return _by_flag_and_year(t)
+
+
+@query(BY_FLAG_AND_YEAR.format(rows=ORDER_ROWS.format(late="false", price="CASE WHEN o_totalprice > 100000 THEN o_totalprice * 2 ELSE o_totalprice END")))
+def part_update(spark, sf_dir):
+    """Rows of an updatable table changed in place by a condition."""
+    t, _ = _orders(spark, sf_dir, StorageSpec("heap"))
+    t.update(F.col("o_totalprice") > 100000, {"o_totalprice": F.col("o_totalprice") * 2})
+    return _by_flag_and_year(t)
+
+
+@query("SELECT kind, codec, count(*) AS n, round(sum(l_extendedprice), 2) + 0.0 AS total FROM lineitem, (VALUES ('heap', 'off'), ('append_row', 'medium'), ('append_column', 'most'), ('external', 'medium')) s(kind, codec) WHERE year(l_shipdate) = 1995 GROUP BY ALL")
+def part_migrate(spark, sf_dir):
+    """A year of lineitem moved through every kind of storage, its checksum watched on the way."""
+    li = _lineitem(spark, sf_dir).where("substring(shipped, 1, 4) = '1995'")
+    t = PartitionedTable(spark, new_folder(spark, "kinds"), li.schema, "shipped")
+    t.add(li, "1995", "1996")
+    out = None
+    for kind, codec in (("heap", "off"), ("append_row", "medium"), ("append_column", "most"), ("external", "medium")):
+        t.migrate("1995:1996:None", StorageSpec(kind, codec))
+        each = t.snapshot().scan().agg(F.lit(kind).alias("kind"), F.lit(codec).alias("codec"), F.count(F.lit(1)).alias("n"), stable(F.sum("l_extendedprice"), 2).alias("total"))
+        out = each if out is None else out.unionByName(each)
+    return out
 
 
 @query("SELECT o_orderpriority, count(*) AS n, round(sum(l_extendedprice), 2) + 0.0 AS total FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1")
