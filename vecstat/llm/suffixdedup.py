@@ -14,7 +14,8 @@ starts such a suffix.
 3. A bucket's runs are merged by a loser tree that compares no known prefix again. Equal neighbours fold;
    within a group that shares an anchor, windows that hash alike are compared byte by byte and all but
    the earliest are covered.
-4. Covered spans come back to their document, which is cut and digested.
+4. Covered spans come back to their document, which is cut and digested. Texts are exchanged once: this
+   join reads the exchange of step 2 again.
 
 An anchor that very many documents share would fill one bucket with segments that differ in what stands
 around the shared passage. The most frequent anchors' segments are therefore cut into single windows,
@@ -93,13 +94,22 @@ def window_hashes(data: np.ndarray) -> np.ndarray:
     return _mix(h * _C1 + _mix(_ahead(h, LENGTH - n) * _C2))
 
 
+def _sliding_least(x: np.ndarray) -> np.ndarray:
+    """The least of the REACH values from each place on."""
+    n = 1
+    while (step := min(n, REACH - n, len(x) - 1)) > 0:
+        x = np.minimum(x[:-step], x[step:])
+        n += step
+    return x
+
+
 def _leftmost_least(hashes: np.ndarray) -> np.ndarray:
     """For each place the leftmost place of the least hash among the REACH from there on."""
-    value, place, n = hashes, np.arange(len(hashes)), 1
-    while (step := min(n, REACH - n, len(value) - 1)) > 0:
-        right = value[step:] < value[:-step]
-        value, place = np.where(right, value[step:], value[:-step]), np.where(right, place[step:], place[:-step])
-        n += step
+    # the place rides in the low bits; where that lost the least hash, it is looked up
+    low = np.uint64((1 << max(1, len(hashes).bit_length())) - 1)
+    place = (_sliding_least((hashes & ~low) | np.arange(len(hashes), dtype=np.uint64)) & low).astype(np.int64)
+    for p in np.flatnonzero(hashes[place] != _sliding_least(hashes)).tolist():
+        place[p] = p + int(np.argmin(hashes[p : p + REACH]))
     return place
 
 
@@ -440,37 +450,38 @@ def _cut(batch: pa.RecordBatch) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, kind), pa.array(sha, pa.string())], ["doc_id", "n_bytes", "n_removed", "spans", "kept_sha256"])
 
 
-def _documents(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, int]:
-    """(doc_id, variant, text) of the rows with an id, and the bytes of all texts. `variant` is the text's
-    hash where the id has several rows, else 0."""
-    texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+def _documents(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, list[str], int]:
+    """The rows with an id, the columns that tell documents apart, and the bytes of all texts. Where ids
+    have several rows, these columns are the id and `variant`: the text's hash for such an id, else 0."""
+    texts = docs.where("doc_id is not null").select("doc_id", "text")
+    if dict(texts.dtypes) != {"doc_id": "bigint", "text": "string"}:  # without need a cast keeps the exchange from being read twice
+        texts = texts.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     ids = texts.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"), F.sum(F.octet_length("text")).alias("bytes"))
     ids = scratch.land(ids, "ids")
     total, several = ids.agg(F.sum("bytes"), F.count_if(F.col("n") > 1)).first()
-    variant = F.lit(0).cast("long")
-    if several:
-        repeated = ids.where("n > 1").select(F.col("doc_id").alias("_id"))
-        repeated = F.broadcast(repeated) if several <= BROADCAST_ROWS else repeated.hint("merge")
-        texts = texts.join(repeated, F.col("doc_id") == F.col("_id"), "left")
-        variant = F.when(F.col("_id").isNotNull(), F.xxhash64(F.coalesce("text", F.lit("")))).otherwise(variant)
-    return texts.select("doc_id", variant.alias("variant"), "text"), total or 0
+    if not several:
+        return texts, ["doc_id"], total or 0
+    repeated = ids.where("n > 1").select(F.col("doc_id").alias("_id"))
+    repeated = F.broadcast(repeated) if several <= BROADCAST_ROWS else repeated.hint("merge")
+    texts = texts.join(repeated, F.col("doc_id") == F.col("_id"), "left")
+    variant = F.when(F.col("_id").isNotNull(), F.xxhash64(F.coalesce("text", F.lit("")))).otherwise(F.lit(0).cast("long"))
+    return texts.select("doc_id", variant.alias("variant"), "text"), ["doc_id", "variant"], total or 0
 
 
-def _spans_of(texts: DataFrame, total: int, scratch: Scratch) -> DataFrame:
-    """(doc_id, variant, blobs): packed spans of every document with a byte that is to go."""
+def _spans_of(texts: DataFrame, key: list[str], total: int, scratch: Scratch) -> DataFrame:
+    """`key` and blobs: packed spans of every document with a byte that is to go."""
     spark = texts.sparkSession
     tasks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-total // (BUCKETS_EACH * BUCKET_BYTES)))
     buckets = BUCKETS_EACH * tasks
-    texts = texts.where(F.octet_length("text") >= LENGTH)
-    blocks = _dealt(texts.mapInArrow(_anchor_blocks(buckets), BLOCK), tasks).mapInArrow(_repeated, BLOCK)
+    variant = (F.col("variant") if "variant" in key else F.lit(0).cast("long")).alias("variant")
+    blocks = _dealt(texts.where(F.octet_length("text") >= LENGTH).select("doc_id", variant, "text").mapInArrow(_anchor_blocks(buckets), BLOCK), tasks).mapInArrow(_repeated, BLOCK)
     blocks = scratch.land(blocks, "places")
     often = blocks.where(F.col("bucket") == FREQUENT_ROW).orderBy(F.col("doc_id").desc(), "blob").limit(MOST_FREQUENT).select("blob").collect()
     frequent = np.frombuffer(b"".join(r[0] for r in often), np.uint64)
-    key = ["doc_id", "variant"]
     places = blocks.where(F.col("bucket").isNull()).groupBy(*key).agg(F.collect_set("blob").alias("places"))
-    runs = texts.join(places, key).select(*key, "text", "places").mapInArrow(_segment_runs(buckets, frequent), BLOCK)
+    runs = texts.join(places, key).select("doc_id", variant, "text", "places").mapInArrow(_segment_runs(buckets, frequent), BLOCK)
     spans = _dealt(runs, tasks).mapInArrow(_merged, BLOCK)
-    return scratch.land(spans.groupBy(*key).agg(F.collect_set("blob").alias("blobs")), "spans")
+    return spans.groupBy(*key).agg(F.collect_set("blob").alias("blobs"))
 
 
 def suffix_dedup(docs: DataFrame) -> DataFrame:
@@ -482,8 +493,7 @@ def suffix_dedup(docs: DataFrame) -> DataFrame:
     the text are documents of their own, in the order of their texts' hashes. An empty table gives an
     empty one; other columns of docs, whatever their names, play no part."""
     scratch = Scratch(docs.sparkSession)
-    texts, total = _documents(docs, scratch)
-    key = ["doc_id", "variant"]
-    whole = texts.join(_spans_of(texts, total, scratch), key, "left").select("doc_id", "text", "blobs")
+    texts, key, total = _documents(docs, scratch)
+    whole = texts.join(_spans_of(texts, key, total, scratch), key, "left").select("doc_id", "text", "blobs")
     unnamed = docs.where("doc_id is null").select(F.lit(None).cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.lit(None).cast("array<binary>").alias("blobs"))
     return arrow_pass(whole.unionByName(unnamed), _cut, "doc_id long, n_bytes long, n_removed long, spans array<struct<first:long,end:long>>, kept_sha256 string")
