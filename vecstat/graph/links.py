@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -73,14 +75,15 @@ def clustering_coefficient(edges: DataFrame) -> DataFrame:
     return d.select("node", "degree", "tri", F.when(F.col("degree") < 2, 0.0).otherwise(2.0 * F.col("tri") / (F.col("degree") * (F.col("degree") - 1))).alias("cc"))
 
 
-def components(edges: DataFrame, max_rounds: int = 50) -> DataFrame:
+def components(edges: DataFrame) -> DataFrame:
     """(node, component): the smallest node that each node reaches. Labels spread to neighbours and jump to
-    their label's label, so long chains take few rounds; each round is written."""
+    their label's label, so long chains take few rounds; each round is written. Labels only fall, so there is
+    an end."""
     e = undirected(edges)
     both = landed(e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b"))), "both")
     label = both.select(F.col("a").alias("node")).distinct().withColumn("component", F.col("node"))
     mark = None
-    for k in range(max_rounds):
+    for k in count():
         near = both.join(label, both["b"] == label["node"]).groupBy(F.col("a").alias("_a")).agg(F.min("component").alias("m"))
         low = label.join(near, label["node"] == near["_a"]).select("node", F.least("component", "m").alias("component"))
         low = landed(low, f"low-{k}")
@@ -90,4 +93,3 @@ def components(edges: DataFrame, max_rounds: int = 50) -> DataFrame:
         if now == mark:
             return label
         mark = now
-    raise RuntimeError("components: no fixed point")

@@ -19,6 +19,12 @@ def stratified_sample(df: DataFrame, stratum: str, key: str, per_stratum: int, s
     return df.withColumn("_k", F.row_number().over(w)).where(F.col("_k") <= per_stratum).drop("_k")
 
 
+def reservoir(df: DataFrame, key: str, n: int, seed: int = 42) -> DataFrame:
+    """n rows, each set of n as likely as any other: those of the smallest keyed numbers. Each task keeps
+    its own n, so n rows a task are all that moves."""
+    return df.orderBy(rng.uniform_int(F.col(key), seed), key).limit(n)
+
+
 def tail_loss(df: DataFrame, group: str, key: str, share: float, seed: int = 42) -> DataFrame:
     """One row: groups, groups_in_sample, groups_lost: what a sample loses of the rare groups."""
     whole = df.groupBy(group).agg(F.count(F.lit(1)).alias("n"))

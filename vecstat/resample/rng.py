@@ -34,6 +34,17 @@ def uniform_u01(counter: Column, seed: int) -> Column:
     return uniform_int(counter, seed) / F.lit(float(P))
 
 
+def uniform_array(counter, seed: int):
+    """uniform_int() of a numpy array of counters."""
+    import numpy as np
+
+    def fifth(x):
+        two = x * x % P
+        return two * two % P * x % P
+
+    return fifth((fifth((np.asarray(counter, np.int64) * A1 + C1) % P) * A2 + int(seed)) % P)
+
+
 def below(counter: Column, seed: int, n: int) -> Column:
     """A whole number of 0 to n - 1, in integers only."""
     x = uniform_int(counter, seed) * F.lit(int(n)).cast("long")

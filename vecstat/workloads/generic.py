@@ -127,18 +127,41 @@ def op_quantiles_exact(spark, sf_dir):
     return load(spark, sf_dir, "events").groupBy("event_type").agg(stable(F.percentile("value", F.lit(0.1))).alias("q10"), stable(F.percentile("value", F.lit(0.9))).alias("q90"))
 
 
-@query()
+@query("SELECT round(quantile_cont(value, 0.5), 6) + 0.0 AS exact, true AS within FROM events")
 def op_sketch_quantile(spark, sf_dir):
-    """Opt-in approximation: mergeable sketches by day, merged to quantiles."""
-    per = load(spark, sf_dir, "events").groupBy(F.col("ts").cast("date").alias("day")).agg(F.kll_sketch_agg_double("value").alias("k"))
+    """Opt-in approximation: mergeable sketches by day, merged to a median, beside the exact one; whether
+    its rank is within the sketch's error of 1.65 % (k = 200)."""
+    e = load(spark, sf_dir, "events")
+    per = e.groupBy(F.col("ts").cast("date").alias("day")).agg(F.kll_sketch_agg_double("value").alias("k"))
     merged = per.agg(F.collect_list("k").alias("ks"))
     fold = F.aggregate(F.slice("ks", 2, F.size("ks")), F.element_at("ks", 1), lambda a, b: F.kll_sketch_merge_double(a, b))
-    return merged.select(F.kll_sketch_get_quantile_double(fold, F.lit(0.5)).alias("median"))
+    median = merged.select(F.kll_sketch_get_quantile_double(fold, F.lit(0.5)).alias("median"))
+    both = e.crossJoin(F.broadcast(median)).agg(F.percentile("value", F.lit(0.5)).alias("exact"), F.avg((F.col("value") <= F.col("median")).cast("double")).alias("share"))
+    return both.select(stable("exact").alias("exact"), (F.abs(F.col("share") - 0.5) < 0.0165).alias("within"))
 
 
-@query()
+@query("SELECT (SELECT count(DISTINCT text) FROM documents) AS texts, (SELECT count(DISTINCT source) FROM documents) AS sources, true AS texts_within, true AS sources_within")
 def op_approx_distinct(spark, sf_dir):
-    return load(spark, sf_dir, "documents").agg(F.approx_count_distinct("text", 0.02).alias("texts"), F.hll_sketch_estimate(F.hll_sketch_agg("source")).alias("sources"))
+    """Sketched distinct counts beside the exact ones: within three standard errors."""
+    d = load(spark, sf_dir, "documents").agg(
+        F.count_distinct("text").alias("texts"), F.count_distinct("source").alias("sources"),
+        F.approx_count_distinct("text", 0.02).alias("a"), F.hll_sketch_estimate(F.hll_sketch_agg("source")).alias("b"),
+    )
+    near = lambda a, n, e: F.abs(F.col(a) - F.col(n)) <= 3 * e * F.col(n)
+    return d.select("texts", "sources", near("a", "texts", 0.02).alias("texts_within"), near("b", "sources", 0.02).alias("sources_within"))
+
+
+@query("SELECT event_type, count(*) AS n FROM events GROUP BY 1 ORDER BY n DESC, event_type LIMIT 3")
+def op_approx_topk(spark, sf_dir):
+    """The three most frequent values by a bounded sketch: exact while it holds every distinct value."""
+    found = load(spark, sf_dir, "events").agg(F.expr("approx_top_k(event_type, 3)").alias("top"))
+    return found.select(F.explode("top").alias("t")).select(F.col("t.item").alias("event_type"), F.col("t.count").alias("n"))
+
+
+@query(f"SELECT event_id, event_type FROM events ORDER BY {rng.uniform_sql('event_id', 42)}, event_id LIMIT 100")
+def op_reservoir(spark, sf_dir):
+    """A sample of 100 rows of one scan: each task keeps its smallest keyed numbers."""
+    return S.reservoir(load(spark, sf_dir, "events").select("event_id", "event_type"), "event_id", 100)
 
 
 @query(f"SELECT event_id, value FROM events WHERE {rng.uniform_sql('event_id', 42)} < {int(0.1 * rng.P)}")

@@ -58,6 +58,6 @@ def clustering_coef(spark, sf_dir):
     return G.clustering_coefficient(edges(spark, sf_dir)).select("node", "degree", "tri", stable("cc", 9).alias("cc"))
 
 
-@query()
+@query(f"{BOTH}, r(a, b) AS (SELECT DISTINCT a, a FROM u UNION SELECT r.a, u.b FROM r JOIN u ON r.b = u.a) SELECT a AS node, min(b) AS component FROM r GROUP BY a")
 def graph_components(spark, sf_dir):
     return G.components(edges(spark, sf_dir))

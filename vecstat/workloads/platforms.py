@@ -68,13 +68,16 @@ def elt_events(spark, sf_dir):
     return landed.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), stable(F.avg("value")).alias("mean"))
 
 
-@query()
+@query("SELECT 10::BIGINT AS n, 10::BIGINT AS found")
 def elt_limit_probe(spark, sf_dir):
-    """A look at ten transformed rows of a raw file."""
+    """A look at ten transformed rows of a raw file, whichever come first; all are rows of the source."""
     path = new_folder(spark, "probe")
-    load(spark, sf_dir, "events").select("event_id", "value").write.csv(path)
+    e = load(spark, sf_dir, "events").select("event_id", "value")
+    e.write.csv(path)
     raw = X.attach(spark, "probe_events", "csv", path, "event_id long, value double")
-    return X.clean(raw).select("event_id", F.round("value").alias("rounded")).limit(10)
+    probe = X.clean(raw).select("event_id", F.round("value").alias("rounded")).limit(10)
+    both = probe.join(e.select(F.col("event_id").alias("id"), F.round("value").alias("own")), F.col("event_id") == F.col("id"), "left")
+    return both.agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("rounded") == F.col("own")).alias("found"))
 
 
 MONTHS = [(f"{y}-{m:02d}", f"{y + (m == 12)}-{m % 12 + 1:02d}") for y in range(1992, 2003) for m in (1, 4, 7, 10)]
@@ -319,6 +322,11 @@ def base_kmeans(spark, sf_dir):
     return B.library_kmeans(load(spark, sf_dir, "embeddings"), "embedding", 10)
 
 
-@query()
+@query("""WITH b AS (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem), n AS (SELECT count(DISTINCT o)::DOUBLE AS n FROM b), s AS (SELECT p, count(*) AS c FROM b GROUP BY p),
+two AS (SELECT x.p AS a, y.p AS b, count(*) AS c FROM b x JOIN b y ON x.o = y.o AND x.p <> y.p GROUP BY ALL)
+SELECT a AS antecedent, b AS consequent, round(two.c / sa.c::DOUBLE, 9) + 0.0 AS confidence, round(two.c / sa.c::DOUBLE / (sb.c / n), 6) + 0.0 AS lift, round(two.c / n, 9) + 0.0 AS support
+FROM two JOIN s sa ON sa.p = a JOIN s sb ON sb.p = b, n WHERE two.c >= ceil(0.0002 * n) AND two.c / sa.c::DOUBLE >= 0.05""")
 def base_rules(spark, sf_dir):
-    return B.library_rules(load(spark, sf_dir, "lineitem"), "l_orderkey", "l_partkey", 0.0002, 0.05)
+    """The baseline: association rules of the engine's package; those from one item to another."""
+    rules = B.library_rules(load(spark, sf_dir, "lineitem"), "l_orderkey", "l_partkey", 0.0002, 0.05)
+    return rules.where(F.size("antecedent") == 1).select(F.col("antecedent")[0].alias("antecedent"), F.col("consequent")[0].alias("consequent"), stable("confidence", 9).alias("confidence"), stable("lift").alias("lift"), stable("support", 9).alias("support"))

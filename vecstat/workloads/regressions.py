@@ -111,36 +111,55 @@ def spd_system(spark: SparkSession, sf_dir: str, ridge: float = 0.01):
     return a[:64, :64] + ridge * np.eye(64), a[:64, 64]
 
 
-@query()
+def _cg_sql(mean: str, ridge: float, steps: int, tol: float, out: str) -> str:
+    """Conjugate gradients over lists in a recursive query: `mean` is avg or sum, the Gram matrix's scale."""
+    return f"""WITH RECURSIVE z AS MATERIALIZED (SELECT embedding::DOUBLE[] AS x, CASE WHEN label = 0 THEN 1.0 ELSE -1.0 END::DOUBLE AS y FROM embeddings), ix AS (SELECT unnest(range(1, 65)) AS i),
+flat AS MATERIALIZED (SELECT row_number() OVER () AS r, x, y FROM z), cells AS (SELECT a.i AS i, b.i AS j, {mean}(x[a.i] * x[b.i]) + CASE WHEN a.i = b.i THEN {ridge} ELSE 0.0 END AS v FROM flat, ix a, ix b GROUP BY a.i, b.i),
+a AS MATERIALIZED (SELECT list(r ORDER BY i) AS a FROM (SELECT i, list(v ORDER BY j) AS r FROM cells GROUP BY i)), b AS MATERIALIZED (SELECT list(v ORDER BY i) AS b FROM (SELECT i, {mean}(x[i] * y) AS v FROM flat, ix GROUP BY i)),
+s(k, x, r, v, rr, t, bb) AS (
+  SELECT 0, list_transform(b, lambda q: 0.0::DOUBLE), b, b, list_dot_product(b, b), 0.0::DOUBLE, list_dot_product(b, b) FROM b
+  UNION ALL
+  SELECT k + 1, nx, nr, list_transform(range(1, 65), lambda i: nr[i] + nrr / rr * v[i]), nrr, t2, bb FROM (
+    SELECT *, list_dot_product(nr, nr) AS nrr FROM (
+      SELECT *, list_transform(range(1, 65), lambda i: x[i] + t2 * v[i]) AS nx, list_transform(range(1, 65), lambda i: r[i] - t2 * w[i]) AS nr FROM (
+        SELECT *, rr / list_dot_product(v, w) AS t2 FROM (SELECT s.*, list_transform(a.a, lambda row: list_dot_product(row, v)) AS w FROM s, a WHERE k < {steps} AND rr > {tol * tol} * bb)))))
+{out}"""
+
+
+_X_OUT = "SELECT (i - 1)::BIGINT AS idx, round(x[i], {digits}) + 0.0 AS x FROM (SELECT x, unnest(range(1, 65)) AS i FROM s WHERE k = (SELECT max(k) FROM s))"
+
+
+@query(_cg_sql("avg", 0.01, 200, 1e-13, _X_OUT.format(digits=6)))
 def cg_solution(spark, sf_dir):
     a, b = spd_system(spark, sf_dir)
-    return CG.conjugate_gradient(a, b, tol=1e-10).solution_df(spark)
+    return CG.conjugate_gradient(a, b, tol=1e-13, max_iter=200).solution_df(spark).select("idx", stable("x").alias("x"))
 
 
-@query()
+@query(_cg_sql("avg", 0.01, 12, 0.0, "SELECT k::INTEGER AS iter, round(t, 5) + 0.0 AS alpha, round(rr, 8) + 0.0 AS rr FROM s"))
 def cg_history(spark, sf_dir):
+    """The first twelve iterations: step length and squared residual."""
     a, b = spd_system(spark, sf_dir)
-    return CG.conjugate_gradient(a, b, tol=1e-10).history_df(spark)
+    return CG.conjugate_gradient(a, b, tol=0.0, max_iter=12).history_df(spark).select("iter", stable("alpha", 5).alias("alpha"), stable("rr", 8).alias("rr"))
 
 
-@query()
+@query(_cg_sql("avg", 0.1, 200, 1e-13, _X_OUT.format(digits=4)))
 def cg_table(spark, sf_dir):
-    """The same system with every vector in tables."""
+    """A better conditioned system with every vector in tables."""
     from ..linalg.matrix import CoordMatrix
 
     a, b = spd_system(spark, sf_dir, 0.1)
     cells = spark.createDataFrame([(i, j, float(a[i, j])) for i in range(64) for j in range(64)], "i long, j long, v double")
     rhs = spark.createDataFrame([(i, float(x)) for i, x in enumerate(b)], "idx long, val double")
-    return CG.conjugate_gradient_table(CoordMatrix(cells), rhs, tol=1e-4)[0]
+    return CG.conjugate_gradient_table(CoordMatrix(cells), rhs, tol=1e-8)[0].select("idx", stable("x", 4).alias("x"))
 
 
-@query()
+@query(_cg_sql("sum", 1.0, 200, 1e-13, _X_OUT.format(digits=5)))
 def cg_normal_equations(spark, sf_dir):
-    """X'X w = X'y by one scan an iteration, without X'X."""
+    """(X'X + I) w = X'y by one scan an iteration, without X'X."""
     e = embeddings(spark, sf_dir)
     labels = load(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("row_id"), F.when(F.col("label") == 0, 1.0).otherwise(-1.0).alias("val"))
     b = np.array([r[1] for r in sorted(e.rmatvec(labels).collect())])
-    return CG.conjugate_gradient(CG.normal_operator(e, 1.0), b, tol=1e-5, max_iter=30).solution_df(spark)
+    return CG.conjugate_gradient(CG.normal_operator(e, 1.0), b, tol=1e-9, max_iter=60).solution_df(spark).select("idx", stable("x", 5).alias("x"))
 
 
 RECURSIVE = """

@@ -76,22 +76,65 @@ def boot_ratio(spark, sf_dir):
     return t.select("trial_id", stable("theta", 9).alias("theta"))
 
 
-@query()
+SUMMARY = """SELECT count(*)::BIGINT AS m, round(avg(theta), 6) + 0.0 AS mean, round(stddev_samp(theta), 6) + 0.0 AS sd_trials, round(quantile_cont(theta, 0.5), 6) + 0.0 AS median,
+round(quantile_cont(theta, 0.025), 6) + 0.0 AS lo, round(quantile_cont(theta, 0.975), 6) + 0.0 AS hi FROM t"""
+
+
+def _summary(trials, n):
+    return B.summary(trials, "theta", 1, n).select("m", *(stable(c).alias(c) for c in ("mean", "sd_trials", "median", "lo", "hi")))
+
+
+_STEPS = " + ".join(f"(u >= {x})::INTEGER" for x in B.poisson_steps())
+
+
+@query(f"""WITH w AS (SELECT t, value, {rng.uniform_sql(f'(event_id * 200 + t) % {rng.P}', 42)} AS u FROM events, (SELECT unnest(range(0, 200)) AS t)),
+t AS (SELECT t, sum(({_STEPS}) * value) / sum({_STEPS}) AS theta FROM w GROUP BY t) {SUMMARY}""")
 def boot_poisson(spark, sf_dir):
     e = load(spark, sf_dir, "events").select("event_id", "value")
-    return B.summary(B.bootstrap(e, "event_id", {"theta": B.stat_mean("value")}, 200, mode="poisson"), "theta", 1, 1)
+    return _summary(B.bootstrap(e, "event_id", {"theta": B.stat_mean("value")}, 200, mode="poisson"), 1)
+
 
+def _normal_sql(counter: str, seed: int) -> str:
+    u1, u2 = (rng.uniform_sql(counter, seed + k) for k in (1, 2))
+    return f"sqrt(-2 * ln(({u1} + 1) / {rng.P + 1}.0::DOUBLE)) * cos(2 * pi() * ({u2} / {rng.P}.0::DOUBLE))"
 
-@query()
+
+@query(f"""WITH w AS (SELECT {rng.below_sql('event_id', 42, 20)} AS bag, t, value, greatest(0, round_even(20 + sqrt(20.0::DOUBLE) * {_normal_sql(f'(event_id * 30 + t) % {rng.P}', 42)}, 0)) AS w FROM events, (SELECT unnest(range(0, 30)) AS t))
+SELECT (bag * 30 + t)::BIGINT AS trial_id, round(sum(w * value) / sum(w), 6) + 0.0 AS theta FROM w GROUP BY ALL""")
 def boot_little_bags(spark, sf_dir):
     e = load(spark, sf_dir, "events").select("event_id", "value")
-    return B.bootstrap(e, "event_id", {"theta": B.stat_mean("value")}, 30, mode="blb")
+    return B.bootstrap(e, "event_id", {"theta": B.stat_mean("value")}, 30, mode="blb").select("trial_id", stable("theta").alias("theta"))
 
 
-@query()
+@query(f"""WITH n AS (SELECT count(*) AS n FROM events), m AS (SELECT n, CAST(floor(50 / (1 - 50.0::DOUBLE / n) + 10 * sqrt(50.0::DOUBLE) + 20) AS BIGINT) AS m FROM n),
+d AS (SELECT i // m AS trial_id, i % m AS slot, {rng.below_sql('i', 42, 'n')} AS row_id FROM (SELECT unnest(range(0, 100 * m)) AS i, m, n FROM m)),
+f AS (SELECT trial_id, row_id, min(slot) AS slot FROM d GROUP BY ALL), r AS (SELECT *, row_number() OVER (PARTITION BY trial_id ORDER BY slot, row_id) AS k FROM f)
+SELECT trial_id::BIGINT AS trial_id, round(avg(value), 7) + 0.0 AS theta FROM r JOIN events ON event_id = row_id WHERE k <= 50 GROUP BY 1""")
 def boot_distinct(spark, sf_dir):
     """Trials of 50 distinct rows each."""
-    return B.bootstrap(load(spark, sf_dir, "events"), "event_id", {"theta": B.stat_mean("value")}, 100, 50, replacement="trial")
+    t = B.bootstrap(load(spark, sf_dir, "events"), "event_id", {"theta": B.stat_mean("value")}, 100, 50, replacement="trial")
+    return t.select("trial_id", stable("theta", 7).alias("theta"))
+
+
+@query(f"""WITH s AS (SELECT event_id, value FROM events WHERE event_id < 100), d AS ({_design_sql(TRIALS, SIZE, 42, '100')}), t AS (SELECT trial_id, avg(value) AS theta FROM d JOIN s ON event_id = row_id GROUP BY trial_id),
+a AS (SELECT avg(value) AS theta_hat, count(*) AS n, stddev_samp(value) AS sd FROM s)
+SELECT count(*)::BIGINT AS m, max(n)::BIGINT AS n, round(max(theta_hat), 6) + 0.0 AS theta_hat, round(avg(theta), 6) + 0.0 AS mean, round(stddev_samp(theta), 6) + 0.0 AS sd_trials, round(max(sd) / sqrt(3.0::DOUBLE), 6) + 0.0 AS sd_expected FROM t, a""")
+def boot_printed(spark, sf_dir):
+    """The published shape: 10,000 trials of 3 of 100 subjects (the events numbered under 100, which is the
+    method's table here), with what theory expects of the trials' spread."""
+    s = load(spark, sf_dir, "events").where("event_id < 100").select("event_id", "value")
+    trials = B.bootstrap(s, "event_id", {"theta": B.stat_mean("value")}, TRIALS, SIZE)
+    a = s.agg(F.count(F.lit(1)).alias("n"), stable(F.avg("value")).alias("theta_hat"), stable(F.stddev_samp("value") / F.sqrt(F.lit(3.0))).alias("sd_expected"))
+    return B.summary(trials, "theta", SIZE, 100).select("m", stable("mean").alias("mean"), stable("sd_trials").alias("sd_trials")).crossJoin(a)
+
+
+@query(f"""WITH s AS (SELECT t AS trial_id, 2 + t % 4 AS n, sum(2 + t % 4) OVER (ORDER BY t) - (2 + t % 4) AS first FROM (SELECT unnest(range(0, 500)) AS t)),
+d AS (SELECT trial_id, n, first + unnest(range(0, n)) AS i FROM s), r AS (SELECT trial_id, n, {rng.below_sql('i', 3, '(SELECT count(*) FROM events)')} AS row_id FROM d)
+SELECT trial_id::BIGINT AS trial_id, max(n)::BIGINT AS size, round(avg(value), 7) + 0.0 AS theta FROM r JOIN events ON event_id = row_id GROUP BY trial_id""")
+def boot_unequal(spark, sf_dir):
+    """Trials of unequal size, 2 to 5 rows; the library warns of it."""
+    t = B.bootstrap(load(spark, sf_dir, "events"), "event_id", {"theta": B.stat_mean("value")}, 500, [2 + t % 4 for t in range(500)], seed=3)
+    return t.select("trial_id", (2 + F.pmod("trial_id", F.lit(4))).cast("long").alias("size"), stable("theta", 7).alias("theta"))
 
 
 @query("""SELECT event_id AS g, round((s - value) / (n - 1), 9) + 0.0 AS theta FROM events, (SELECT sum(value) AS s, count(*) AS n FROM events)""")
@@ -135,10 +178,15 @@ def influence_users(spark, sf_dir):
     return J.jackknife(load(spark, sf_dir, "events"), "value", by="user_id").select("g", stable("theta", 8).alias("theta"))
 
 
-@query()
+@query("SELECT g::BIGINT AS g, count(*) AS n, true AS within FROM events e JOIN (SELECT unnest(range(0, 20)) AS g) g ON e.event_id % 20 <> g.g GROUP BY g.g")
 def jack_median(spark, sf_dir):
-    """Leave-group-out medians from merged sketches."""
-    return J.jackknife_quantile(load(spark, sf_dir, "events"), "value", "event_id")
+    """Leave-group-out medians from merged sketches: the rows left, and whether the median's rank among them
+    is within the sketch's error of 1.65 % (k = 200)."""
+    e = load(spark, sf_dir, "events").select("event_id", "value")
+    medians = J.jackknife_quantile(e, "value", "event_id")
+    left = e.join(F.broadcast(medians), F.pmod("event_id", F.lit(20)) != F.col("g"))
+    ranks = left.groupBy("g").agg(F.count(F.lit(1)).alias("n"), F.avg((F.col("value") <= F.col("theta")).cast("double")).alias("share"))
+    return ranks.select("g", "n", (F.abs(F.col("share") - 0.5) < 0.0165).alias("within"))
 
 
 @query("""SELECT count(value) AS n, round(avg(value), 7) + 0.0 AS mean, round(stddev_samp(value), 7) + 0.0 AS sd, round(stddev_samp(value) / sqrt(count(value)), 8) + 0.0 AS se FROM events""")
