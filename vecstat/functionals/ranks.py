@@ -1,4 +1,4 @@
-"""Ranks without a global window: distinct values with counts, ranges from splitters, offsets."""
+"""Ranks without a global window: distinct values with counts, ranges of them, offsets."""
 
 from __future__ import annotations
 
@@ -16,32 +16,28 @@ def collapse(df: DataFrame, value: str, counts: dict[str, Column]) -> DataFrame:
     return df.groupBy(F.col(value).alias("value")).agg(*(F.sum(c.cast("long")).alias(name) for name, c in counts.items()))
 
 
-def splitters(values: DataFrame, per_range: int = RANGE) -> list[float]:
-    """Ascending bounds that cut the distinct values into ranges of about `per_range`."""
-    n = values.count()
-    parts = max(1, min(10_000, -(-n // per_range)))
-    if parts == 1:
-        return []
-    bounds = values.agg(F.percentile_approx("value", [k / parts for k in range(1, parts)], 100 * parts)).first()[0]
-    return sorted(set(bounds))
-
-
-def with_below(collapsed: DataFrame, total: str = "c", ascending: bool = True, per_range: int = RANGE) -> DataFrame:
+def with_below(collapsed: DataFrame, total: str = "c", ascending: bool = True, per_range: int = RANGE, also: tuple[str, ...] = ()) -> DataFrame:
     """The collapsed rows with `below`, the count of all rows of smaller value (of greater value when not
-    ascending). A range's rows meet in a window; the ranges' offsets are a small table."""
+    ascending), and below_x for each further count x in `also`. Values are dealt to ranges of about
+    `per_range` by sampled bounds; a range's rows meet in a window, and the ranges' offsets are a small table."""
     values = landed(collapsed, "collapsed")
-    bounds = splitters(values, per_range)
-    place = F.size(F.filter(F.array(*map(F.lit, bounds)), lambda b: b < F.col("value"))) if bounds else F.lit(0)
-    values = values.withColumn("_range", place)
-    sums = dict(values.groupBy("_range").agg(F.sum(total)).collect())
-    offset, run = {}, 0
-    for r in sorted(sums, reverse=not ascending):
-        offset[r], run = run, run + sums[r]
-    offsets = values.sparkSession.createDataFrame(sorted(offset.items()) or [(0, 0)], "_range int, _offset long")
+    parts = max(1, -(-values.count() // per_range))
+    if parts > 1:
+        values = landed(values.repartitionByRange(parts, "value").withColumn("_range", F.spark_partition_id()), "ranges")
+    else:
+        values = values.withColumn("_range", F.lit(0))
+    names = {total: "below", **{c: f"below_{c}" for c in also}}
+    offsets, run = [], dict.fromkeys(names, 0)
+    for row in sorted(values.groupBy("_range").agg(*(F.sum(c).alias(c) for c in names)).collect(), key=lambda r: r["_range"], reverse=not ascending):
+        offsets.append((row["_range"], *(run[c] for c in names)))
+        run = {c: run[c] + row[c] for c in names}
+    schema = "_range int, " + ", ".join(f"`_offset_{c}` long" for c in names)
+    table = values.sparkSession.createDataFrame(offsets or [(0, *(0 for _ in names))], schema)
     order = F.col("value").asc() if ascending else F.col("value").desc()
     w = Window.partitionBy("_range").orderBy(order).rowsBetween(Window.unboundedPreceding, -1)
-    inside = values.withColumn("_inside", F.coalesce(F.sum(total).over(w), F.lit(0)))
-    return inside.join(F.broadcast(offsets), "_range").withColumn("below", F.col("_inside") + F.col("_offset")).drop("_range", "_inside", "_offset")
+    inside = values.select("*", *(F.coalesce(F.sum(c).over(w), F.lit(0)).alias(f"_inside_{c}") for c in names))
+    out = inside.join(F.broadcast(table), "_range")
+    return out.select(*collapsed.columns, *((F.col(f"_inside_{c}") + F.col(f"_offset_{c}")).alias(n) for c, n in names.items()))
 
 
 def midrank(total: str = "c") -> Column:

@@ -31,6 +31,23 @@ class Gram:
         return (self.cross - np.outer(self.total, self.total) / self.n) / (self.n - ddof)
 
 
+def covariance_exprs(cols: list[F.Column]) -> list[F.Column]:
+    """The same state from the engine's own covariances, whose partial results are merged about their means:
+    one pass, and no digits lost to large means."""
+    return [
+        F.count(cols[0]).cast("double").alias("n"),
+        *(F.avg(c).alias(f"t{i}") for i, c in enumerate(cols)),
+        *(F.covar_pop(cols[i], cols[j]).alias(f"c{i}_{j}") for i, j in upper(len(cols))),
+    ]
+
+
+def from_covariances(row, k: int, dropped: int = 0) -> Gram:
+    n, cross = row["n"] or 0.0, np.zeros((k, k))
+    for i, j in upper(k):
+        cross[i, j] = cross[j, i] = n * (row[f"c{i}_{j}"] or 0.0)
+    return Gram(n, np.zeros(k), cross, np.array([row[f"t{i}"] or 0.0 for i in range(k)]), dropped)
+
+
 def upper(k: int) -> list[tuple[int, int]]:
     return [(i, j) for i in range(k) for j in range(i, k)]
 
@@ -59,6 +76,69 @@ def used_rows(cols: list[F.Column]) -> F.Column:
     return ok
 
 
+def centred_gram(df: DataFrame, cols: list[F.Column], weight: F.Column | None = None) -> Gram:
+    """The Gram state about the means, from one scan. Few columns without weights use the engine's
+    covariances; otherwise tasks sum about a mean of their own and their states are merged."""
+    k, ok = len(cols), used_rows(cols)
+    if k <= SUMS_UP_TO and weight is None:
+        row = df.agg(*covariance_exprs([F.when(ok, c) for c in cols]), F.count_if(~ok).alias("dropped")).first()
+        return from_covariances(row, k, row["dropped"])
+    rows = df.select(F.when(ok, F.array(*cols)).alias("v"), (F.lit(1.0) if weight is None else weight).cast("double").alias("w"))
+
+    def run(batches):
+        state, dropped = None, 0
+        for batch in batches:
+            dropped += batch.column(0).null_count
+            batch = batch.filter(batch.column(0).is_valid())
+            if batch.num_rows:
+                x, w = np.asarray(batch.column(0).flatten(), float).reshape(-1, k), np.asarray(batch.column(1), float)
+                state = merged(state, _about_mean(x, w))
+        yield _state_batch(state, dropped, k)
+
+    def together(batches):
+        state, dropped = None, 0
+        for batch in batches:
+            for row in batch.column(0).to_pylist():
+                one = np.array(row)
+                dropped += int(one[0])
+                if one[1] > 0:
+                    state = merged(state, (one[1], one[2 : k + 2], one[k + 2 :].reshape(k, k)))
+        yield _state_batch(state, dropped, k)
+
+    # the tasks' states meet in a few tasks first, so the driver gets a bounded number of them
+    states = rows.mapInArrow(run, "s array<double>").repartition(32).mapInArrow(together, "s array<double>").collect()
+    state, dropped = None, 0
+    for (row,) in states:
+        one = np.array(row)
+        dropped += int(one[0])
+        if one[1] > 0:
+            state = merged(state, (one[1], one[2 : k + 2], one[k + 2 :].reshape(k, k)))
+    n, mean, cross = state or (0.0, np.zeros(k), np.zeros((k, k)))
+    return Gram(n, np.zeros(k), cross, mean, dropped)
+
+
+def _about_mean(x: np.ndarray, w: np.ndarray) -> tuple[float, np.ndarray, np.ndarray]:
+    n = w.sum()
+    mean = w @ x / n if n else np.zeros(x.shape[1])
+    d = x - mean
+    return n, mean, (d * w[:, None]).T @ d
+
+
+def merged(a, b):
+    """Two states (n, mean, sums of products about the mean) as one."""
+    if a is None or not a[0]:
+        return b
+    if b is None or not b[0]:
+        return a
+    n, gap = a[0] + b[0], b[1] - a[1]
+    return n, a[1] + gap * (b[0] / n), a[2] + b[2] + np.outer(gap, gap) * (a[0] * b[0] / n)
+
+
+def _state_batch(state, dropped: int, k: int) -> pa.RecordBatch:
+    n, mean, cross = state or (0.0, np.zeros(k), np.zeros((k, k)))
+    return pa.RecordBatch.from_arrays([pa.array([np.concatenate(([dropped, n], mean, cross.ravel())).tolist()], pa.list_(pa.float64()))], ["s"])
+
+
 def gram(df: DataFrame, cols: list[F.Column | str], weight: F.Column | None = None, shift: np.ndarray | None = None) -> Gram:
     """The Gram state of numeric columns: one scan, one row to the driver. Rows with a null or NaN are
     left out and counted."""

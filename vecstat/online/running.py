@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from ..resample import rng
 
 Z95 = 1.959963984540054
+#: Groups whose sizes may be broadcast.
+MOST_GROUPS = 1_000_000
 
 
 def batches(df: DataFrame, key: str, steps: int, seed: int = 42) -> DataFrame:
@@ -45,7 +47,9 @@ def rare_first(df: DataFrame, key: str, group: str, steps: int = 10, seed: int =
     share is served, so that tail groups are complete early."""
     n = df.groupBy(F.col(group).alias("_g")).agg(F.count(F.lit(1)).alias("_n"))
     total = n.agg(F.sum("_n").alias("_t"), F.count(F.lit(1)).alias("_k"))
-    joined = df.join(F.broadcast(n.crossJoin(total)), df[group].eqNullSafe(F.col("_g")))
+    few = n.limit(MOST_GROUPS + 1).count() <= MOST_GROUPS
+    sizes = n.crossJoin(F.broadcast(total))
+    joined = df.join(F.broadcast(sizes) if few else sizes, df[group].eqNullSafe(F.col("_g")))
     quota = F.greatest(F.lit(1), F.ceil(F.col("_n") / (F.col("_t") / F.col("_k")) * steps / F.lit(1)))
     span = F.least(F.lit(steps), quota).cast("long")
     u = rng.uniform_u01(F.col(key), seed)

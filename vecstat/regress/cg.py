@@ -6,10 +6,10 @@ from collections.abc import Callable
 from dataclasses import dataclass, field
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..linalg import vector as V
 from ..linalg.matrix import CoordMatrix, RowMatrix
 from ..storage import landed
 from .driver import IterativeDriver
@@ -57,13 +57,38 @@ def normal_operator(rows: RowMatrix, l2: float = 0.0) -> Callable[[np.ndarray],
     k = rows.k
 
     def apply(v: np.ndarray) -> np.ndarray:
-        scores = V.vec_dot("vector", F.array(*map(F.lit, map(float, v))))
-        s = rows.df.select(V.vec_scale("vector", scores).alias("vector"))
-        return np.array(s.agg(V.vec_aggregate("vector", k).alias("s")).first()[0]) + l2 * v
+        shared = rows.df.sparkSession.sparkContext.broadcast(np.asarray(v, float))
+
+        def run(batches):
+            total = np.zeros(k)
+            for batch in batches:
+                x = np.asarray(batch.column(0).flatten(), float).reshape(batch.num_rows, -1)
+                total += (x @ shared.value) @ x if batch.num_rows else 0.0
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(k)), pa.array(total)], ["idx", "value"])
+
+        out = np.zeros(k)
+        for i, value in rows.df.select("vector").mapInArrow(run, "idx long, value double").groupBy("idx").agg(F.sum("value")).collect():
+            out[i] = value
+        shared.destroy()
+        return out + l2 * v
 
     return apply
 
 
+@dataclass
+class Metered:
+    """An operator that counts its calls and the bytes that its results bring to the driver."""
+
+    apply: Callable[[np.ndarray], np.ndarray]
+    calls: int = 0
+    bytes: int = 0
+
+    def __call__(self, v: np.ndarray) -> np.ndarray:
+        out = self.apply(v)
+        self.calls, self.bytes = self.calls + 1, self.bytes + out.nbytes
+        return out
+
+
 def conjugate_gradient(a, b, x0=None, tol: float = 1e-10, abs_eps: float = 0.0, max_iter: int | None = None, precondition: np.ndarray | None = None, refresh: int = 50) -> CGResult:
     """Solves A x = b with all vectors on the driver. Stops at |r|^2 <= max(tol^2 |b|^2, abs_eps); after n
     iterations at the latest unless max_iter says otherwise; every `refresh` iterations the residual is

@@ -76,14 +76,13 @@ def from_gram(state: G.Gram, names: list[str], intercept: bool, l2: float = 0.0)
 
 
 def ols(df: DataFrame, y: str | Column, x: list[str | Column], names: list[str] | None = None, intercept: bool = True, weights: str | None = None, l2: float = 0.0, center: bool = True) -> OLSResult:
-    """Least squares of y on x. One scan gives coefficients and R^2 together; `center` spends a pass of
-    averages so that sums are taken about the means. Rows with a null or NaN are left out and counted.
+    """Least squares of y on x. One scan gives coefficients and R^2 together, from sums about the means
+    (`center`) or, to compare, about zero. Rows with a null or NaN are left out and counted.
     A collinear design gives the solution of least norm and its rank."""
     names = names or [c if isinstance(c, str) else f"x{i}" for i, c in enumerate(x)]
     cols = [(F.col(c) if isinstance(c, str) else c).cast("double") for c in [*x, y]]
-    ok = G.used_rows(cols)
-    shift = G.approximate_means(df.where(ok), cols) if center else None
-    return from_gram(G.gram(df, cols, F.col(weights).cast("double") if weights else None, shift), names, intercept, l2)
+    weight = F.col(weights).cast("double") if weights else None
+    return from_gram((G.centred_gram if center else G.gram)(df, cols, weight), names, intercept, l2)
 
 
 def ols_vector(df: DataFrame, y: str, vector: str, k: int, intercept: bool = True) -> OLSResult:
@@ -93,14 +92,13 @@ def ols_vector(df: DataFrame, y: str, vector: str, k: int, intercept: bool = Tru
 
 
 def ols_by(df: DataFrame, by: list[str], y: str | Column, x: list[str | Column], names: list[str] | None = None, intercept: bool = True) -> DataFrame:
-    """A fit for each group: one shuffle of group states, solved where they are. Sums are taken about the
-    means of the whole table. Gives by..., beta_idx, name, beta, n, rank, r2."""
+    """A fit for each group from one scan: one shuffle of group states, each about its own means, solved where
+    they are. Gives by..., beta_idx, name, beta, n, rank, r2."""
     names = names or [c if isinstance(c, str) else f"x{i}" for i, c in enumerate(x)]
     cols = [(F.col(c) if isinstance(c, str) else c).cast("double") for c in [*x, y]]
     k = len(cols)
     used = df.where(G.used_rows(cols))
-    shift = G.approximate_means(used, cols)
-    states = used.groupBy(*by).agg(*G.sum_exprs([c - float(s) for c, s in zip(cols, shift, strict=True)]))
+    states = used.groupBy(*by).agg(*G.covariance_exprs(cols))
     schema = T.StructType([*(df.schema[c] for c in by), *T._parse_datatype_string("beta_idx int, name string, beta double, n long, rank int, r2 double").fields])
 
     def run(frames):
@@ -109,7 +107,7 @@ def ols_by(df: DataFrame, by: list[str], y: str | Column, x: list[str | Column],
         for frame in frames:
             rows = []
             for row in frame.to_dict("records"):
-                fit = from_gram(G.from_row(row, k, shift), names, intercept)
+                fit = from_gram(G.from_covariances(row, k), names, intercept)
                 rows += [(*(row[c] for c in by), i, m, float(b), fit.n, fit.rank, fit.r2) for i, (m, b) in enumerate(zip(fit.names, fit.beta, strict=True))]
             yield pd.DataFrame(rows, columns=schema.fieldNames())
 

@@ -77,14 +77,17 @@ def user_state(stream: DataFrame) -> DataFrame:
 
 def late_rows(df: DataFrame, order: str, time: str, delay: str, span: int = 10_000) -> DataFrame:
     """One row, n_late: rows that arrive (in order of an integer column) more than `delay` behind the
-    greatest time before them. Ranges of arrivals are windows of their own; their maxima, a row each, carry
-    over between them."""
+    greatest time before them. Ranges of arrivals are windows of their own; the ranges' maxima carry over
+    between them by a second level of ranges, so no window holds all rows, nor all ranges of a long feed."""
     ranged = df.select(F.floor(F.col(order) / span).alias("r"), F.col(order).alias("o"), F.col(time).cast("timestamp").alias("t"))
-    tops = ranged.groupBy("r").agg(F.max("t").alias("top"))
-    before = Window.partitionBy(F.lit(1)).orderBy("r").rowsBetween(Window.unboundedPreceding, -1)
-    carried = tops.select(F.col("r").alias("_r"), F.max("top").over(before).alias("carried"))
-    inside = Window.partitionBy("r").orderBy("o").rowsBetween(Window.unboundedPreceding, -1)
-    seen = ranged.join(F.broadcast(carried), ranged["r"] == carried["_r"]).withColumn("seen", F.greatest(F.coalesce(F.max("t").over(inside), F.col("carried")), F.coalesce("carried", F.max("t").over(inside))))
+    tops = ranged.groupBy("r").agg(F.max("t").alias("top")).withColumn("rr", F.floor(F.col("r") / span))
+    high = tops.groupBy("rr").agg(F.max("top").alias("high"))
+    before = lambda part, by: Window.partitionBy(part).orderBy(by).rowsBetween(Window.unboundedPreceding, -1)
+    # one row for every span^2 arrivals: these few are one window
+    first = high.select(F.col("rr").alias("_rr"), F.max("high").over(before(F.lit(1), "rr")).alias("_first"))
+    later = lambda a, b: F.greatest(F.coalesce(a, b), F.coalesce(b, a))
+    carried = tops.join(first, tops["rr"] == first["_rr"]).select(F.col("r").alias("_r"), later(F.max("top").over(before("rr", "r")), F.col("_first")).alias("carried"))
+    seen = ranged.join(carried, ranged["r"] == carried["_r"]).withColumn("seen", later(F.max("t").over(before("r", "o")), F.col("carried")))
     return seen.agg(F.count_if(F.col("t") < F.col("seen") - F.expr(f"INTERVAL {delay}")).alias("n_late"))
 
 

@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..storage import landed
+
 
 def with_norms(w: DataFrame) -> DataFrame:
     """(doc, term, w, norm): each document's norm once."""
@@ -30,21 +34,45 @@ def all_pairs_sparse(w: DataFrame, metric: str = "cosine") -> DataFrame:
 
 def similar_pairs(w: DataFrame, min_cos: float, metric: str = "cosine") -> DataFrame:
     """The pairs with cosine of at least min_cos, exactly, by prefix filtering: with a document's terms in
-    order of falling document frequency kept for last, weight that could not reach min_cos on its own need
-    not be indexed. Candidates share an indexed term; they are verified over all their terms."""
-    unit = with_norms(w).withColumn("u", F.col("w") / F.col("norm"))
-    df = unit.groupBy("term").agg(F.count(F.lit(1)).alias("c"))
-    ordered = unit.join(df, "term")
+    order of rising document frequency, weight that could not reach min_cos on its own need not be indexed.
+    Candidates share an indexed term and could reach min_cos if it were their first one; each is verified
+    from the two documents' packed terms, which travel once a pair."""
+    unit = landed(with_norms(w).select(F.col("doc"), F.xxhash64("term").alias("t"), (F.col("w") / F.col("norm")).alias("u"), "norm"), "unit")
+    df = unit.groupBy("t").agg(F.count(F.lit(1)).alias("c")).where("c > 1")
     # from the rarest term on: the squared weight of a term and all commoner ones; below min_cos^2 a term
     # and its commoner successors can't make a pair alone
-    rest = F.sum(F.col("u") * F.col("u")).over(Window.partitionBy("doc").orderBy("c", "term").rowsBetween(0, Window.unboundedFollowing))
-    prefix = ordered.withColumn("rest", rest).where(F.col("rest") >= min_cos * min_cos * (1 - 1e-9))
-    one, two = (prefix.select("term", F.col("doc").alias(f"doc_{s}")) for s in "ij")
-    candidates = one.join(two, "term").where("doc_i > doc_j").select("doc_i", "doc_j").distinct()
-    a = unit.select(F.col("doc").alias("doc_i"), "term", F.col("w").alias("w_i"), F.col("norm").alias("norm_i"))
-    b = unit.select(F.col("doc").alias("doc_j"), "term", F.col("w").alias("w_j"), F.col("norm").alias("norm_j"))
-    scored = candidates.join(a, "doc_i").join(b, ["doc_j", "term"]).groupBy("doc_i", "doc_j").agg(_theta("cosine").alias("cos"), _theta(metric).alias("theta"))
-    return scored.where(F.col("cos") >= min_cos).select("doc_i", "doc_j", "theta")
+    rest = F.sum(F.col("u") * F.col("u")).over(Window.partitionBy("doc").orderBy("c", "t").rowsBetween(0, Window.unboundedFollowing))
+    least = min_cos * (1 - 1e-9)
+    prefix = unit.join(df, "t").withColumn("rest", rest).where(F.col("rest") >= least * least)
+    one, two = (prefix.select("t", *(F.col(c).alias(f"{c}_{s}") for c in ("doc", "u", "rest"))) for s in "ij")
+    after = lambda s: F.greatest(F.lit(0.0), F.col(f"rest_{s}") - F.col(f"u_{s}") * F.col(f"u_{s}"))
+    could = F.col("u_i") * F.col("u_j") + F.sqrt(after("i") * after("j")) >= least
+    candidates = landed(one.join(two, "t").where((F.col("doc_i") > F.col("doc_j")) & could).select("doc_i", "doc_j").distinct(), "candidates")
+    live = candidates.select(F.explode(F.array("doc_i", "doc_j")).alias("doc")).distinct()
+    packed = unit.join(live, "doc", "left_semi").groupBy("doc").agg(F.sort_array(F.collect_list(F.struct("t", "u"))).alias("p"), F.first("norm").alias("norm"))
+    packed = landed(packed.select("doc", F.col("p.t").alias("t"), F.col("p.u").alias("u"), "norm"), "packed")
+    side = lambda s: packed.select(*(F.col(c).alias(f"{c}_{s}") for c in ("doc", "t", "u", "norm")))
+    both = candidates.join(side("i"), "doc_i").join(side("j"), "doc_j").select("doc_i", "doc_j", "t_i", "u_i", "t_j", "u_j", "norm_i", "norm_j")
+    kind = candidates.schema["doc_i"].dataType.simpleString()
+
+    def run(batches):
+        for batch in batches:
+            cos = []
+            for ti, ui, tj, uj in zip(*(batch.column(k) for k in (2, 3, 4, 5)), strict=True):
+                _, a, b = np.intersect1d(ti.values.to_numpy(), tj.values.to_numpy(), assume_unique=True, return_indices=True)
+                cos.append(float(ui.values.to_numpy()[a] @ uj.values.to_numpy()[b]))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(cos, pa.float64()), batch.column(6), batch.column(7)], ["doc_i", "doc_j", "cos", "norm_i", "norm_j"])
+
+    scored = both.mapInArrow(run, f"doc_i {kind}, doc_j {kind}, cos double, norm_i double, norm_j double").where(F.col("cos") >= min_cos)
+    theta = {"cosine": F.col("cos"), "squared_norm": F.col("cos") / (F.col("norm_i") * F.col("norm_j")), "dot": F.col("cos") * F.col("norm_i") * F.col("norm_j")}[metric]
+    return scored.select("doc_i", "doc_j", theta.alias("theta"))
+
+
+def owner_groups(groups: DataFrame, owners: DataFrame) -> DataFrame:
+    """(component, owners, documents) of groups of near copies that several owners hold: `owners` is
+    (node, owner), an advertiser of a page or the like."""
+    both = groups.join(owners, "node")
+    return both.groupBy("component").agg(F.count_distinct("owner").alias("owners"), F.count_distinct("node").alias("documents")).where("owners > 1")
 
 
 def top_k_pairs(pairs: DataFrame, k: int) -> DataFrame:
@@ -57,8 +85,6 @@ def top_k_pairs(pairs: DataFrame, k: int) -> DataFrame:
 def hyperplane_candidates(df: DataFrame, row_id: str, vector: str, k: int, bands: int = 12, bits: int = 8, seed: int = 1) -> DataFrame:
     """(i, j) candidates of dense vectors by signs of random projections: an equi-join on bands of bits.
     Approximate; recall is measured in the tests."""
-    import numpy as np
-
     rng = np.random.Generator(np.random.Philox(seed))
     planes = rng.standard_normal((bands, bits, k))
     v = F.col(vector)

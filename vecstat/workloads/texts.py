@@ -77,6 +77,16 @@ def near_copies(spark, sf_dir):
     return P.near_copy_groups(P.similar_pairs(weights(spark, sf_dir), 0.9))
 
 
+@query(f"""WITH RECURSIVE {WN}, e AS (SELECT doc_i AS a, doc_j AS b FROM p WHERE dot / (ni * nj) >= 0.9 UNION ALL SELECT doc_j, doc_i FROM p WHERE dot / (ni * nj) >= 0.9),
+r(a, b) AS (SELECT a, a FROM e UNION SELECT r.a, e.b FROM r JOIN e ON r.b = e.a), g AS (SELECT a AS node, min(b) AS component FROM r GROUP BY a)
+SELECT component, count(DISTINCT coalesce(source, '')) AS owners, count(DISTINCT node) AS documents FROM g JOIN documents ON doc_id = node GROUP BY component HAVING count(DISTINCT coalesce(source, '')) > 1""")
+def near_copy_owners(spark, sf_dir):
+    """The fraud pattern: groups of near copies that several owners (here sources) hold."""
+    groups = P.near_copy_groups(P.similar_pairs(weights(spark, sf_dir), 0.9))
+    owners = load(spark, sf_dir, "documents").select(F.col("doc_id").alias("node"), F.coalesce("source", F.lit("")).alias("owner"))
+    return P.owner_groups(groups, owners)
+
+
 HOST_TC = "(SELECT doc, term, count(*) AS n FROM (SELECT regexp_extract(url, '^https?://([^/]+)', 1) AS doc, unnest(regexp_extract_all(lower(regexp_replace(html, '<[^>]*>', ' ', 'g')), '[a-z]+')) AS term FROM pages) GROUP BY ALL)"
 
 
