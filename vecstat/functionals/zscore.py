@@ -30,6 +30,21 @@ def describe(df: DataFrame, col: str, by: list[str] | None = None, quantiles=(0.
     return df.groupBy(*(by or [])).agg(F.count(x).alias("n"), F.avg(x).alias("mean"), F.var_samp(x).alias("variance"), F.min(x).alias("least"), F.max(x).alias("greatest"), *(q(x, F.lit(p)).alias(f"q{int(p * 100)}") for p in quantiles))
 
 
+def ks_distance(df: DataFrame, col: str, mu: float, sd: float) -> float:
+    """The Kolmogorov-Smirnov distance: the greatest gap between the data's distribution and the normal law,
+    over distinct values with the counts below them, so without a window over all rows."""
+    from .ranks import collapse, with_below
+    from .tails import norm_sf
+
+    x = F.col(col).cast("double")
+    ranked = with_below(collapse(df.where(x.isNotNull() & ~F.isnan(x)).select(x.alias("v")), "v", {"c": F.lit(1)}))
+    n = ranked.agg(F.sum("c")).first()[0]
+    if not n:
+        return math.nan
+    law = 1 - norm_sf((F.col("value") - F.lit(float(mu))) / F.lit(float(sd)))
+    return ranked.agg(F.max(F.greatest(F.abs(F.col("below") / n - law), F.abs((F.col("below") + F.col("c")) / n - law)))).first()[0]
+
+
 def fit_report(df: DataFrame, col: str, mu: float, sd: float) -> DataFrame:
     """Shares of values within 1, 2 and 3 sd, beside those of the normal law."""
     z = F.abs(z_of(F.col(col), mu, sd))

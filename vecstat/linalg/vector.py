@@ -143,6 +143,23 @@ def vec_aggregate(col: str, k: int, f=F.sum) -> Column:
     return F.array(*(f(F.col(col)[i]) for i in range(k)))
 
 
+def vec_mean(col: str, k: int) -> Column:
+    return vec_aggregate(col, k, F.avg)
+
+
+def vec_min(col: str, k: int) -> Column:
+    return vec_aggregate(col, k, F.min)
+
+
+def vec_max(col: str, k: int) -> Column:
+    return vec_aggregate(col, k, F.max)
+
+
+def vec_nonzero(col: str, k: int) -> Column:
+    """How many vectors are not 0 at each place."""
+    return vec_aggregate(col, k, lambda x: F.count_if(x != 0))
+
+
 def series(spark: SparkSession, lo: int, hi: int, name: str = "i") -> DataFrame:
     return spark.range(lo, hi + 1).withColumnRenamed("id", name)
 
@@ -156,6 +173,8 @@ SQL_FUNCTIONS = {
     "vec_norm2": ("a ARRAY<DOUBLE>", "DOUBLE", "aggregate(transform(a, x -> x * x), 0D, (t, x) -> t + x)"),
     "vec_outer": ("a ARRAY<DOUBLE>, b ARRAY<DOUBLE>", "ARRAY<DOUBLE>", "flatten(transform(a, x -> transform(b, y -> x * y)))"),
     "vec_cosine": ("a ARRAY<DOUBLE>, b ARRAY<DOUBLE>", "DOUBLE", "try_divide(aggregate(zip_with(a, b, (x, y) -> x * y), 0D, (t, x) -> t + x), sqrt(aggregate(transform(a, x -> x * x), 0D, (t, x) -> t + x)) * sqrt(aggregate(transform(b, x -> x * x), 0D, (t, x) -> t + x)))"),
+    "array_place": ("entries ARRAY<STRUCT<p: BIGINT, v: DOUBLE>>, size INT, fill DOUBLE", "ARRAY<DOUBLE>", "transform(sequence(0L, CAST(size - 1 AS BIGINT)), i -> coalesce(try_element_at(map_from_entries(entries), i), fill))"),
+    "z_score": ("x DOUBLE, mu DOUBLE, sd DOUBLE, n DOUBLE", "DOUBLE", "try_divide((x - mu) * sqrt(n), sd)"),
     "logpdf_normal": ("x DOUBLE, mu DOUBLE, sd DOUBLE", "DOUBLE", "-0.5D * ln(2 * pi() * sd * sd) - (x - mu) * (x - mu) / (2 * sd * sd)"),
 }
 

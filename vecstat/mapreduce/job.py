@@ -21,6 +21,24 @@ Mapper = Callable[[dict], Iterable[tuple]]
 Combiner = Callable[[pd.DataFrame], pd.DataFrame]
 
 
+def piped(df: DataFrame, command: list[str], schema: str) -> DataFrame:
+    """A map in any language: each task starts the command, writes its rows to it as tab-separated text and
+    reads rows of `schema` from what it prints. A command that fails fails the task."""
+    names = [c.split()[0] for c in schema.split(",")]
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        import io
+        import subprocess
+
+        for frame in frames:
+            text = frame.to_csv(sep="\t", header=False, index=False)
+            out = subprocess.run(command, input=text, capture_output=True, text=True, check=True).stdout
+            if out:
+                yield pd.read_csv(io.StringIO(out), sep="\t", header=None, names=names, keep_default_na=False)
+
+    return df.mapInPandas(run, schema)
+
+
 @dataclass
 class MapReduce:
     """map: a row (dict) to rows of map_schema, whose first column is the key; or SQL text with {input}.

@@ -38,36 +38,72 @@ def describe_methods() -> list[tuple[str, str, str]]:
     return [(n, str(inspect.signature(method(n))), (inspect.getdoc(method(n)) or "").split("\n")[0]) for n in sorted(METHODS)]
 
 
+class RankTest:
+    """The rank test over the rows of one partition: (sample, value) in, a row for each sample out."""
+
+    def __init__(self):
+        self.rows = []
+
+    def eval(self, row):
+        if row[0] is not None and row[1] is not None:
+            self.rows.append((str(row[0]), float(row[1])))
+
+    def terminate(self):
+        from .functionals.mannwhitney import _test
+
+        values, sums, n, totals, ties, i = sorted(self.rows, key=lambda r: r[1]), {}, {}, {}, 0.0, 0
+        while i < len(values):
+            j = i
+            while j < len(values) and values[j][1] == values[i][1]:
+                j += 1
+            ties += (j - i) ** 3 - (j - i)
+            for s, v in values[i:j]:
+                sums[s] = sums.get(s, 0.0) + (i + j + 1) / 2
+                n[s], totals[s] = n.get(s, 0) + 1, totals.get(s, 0.0) + v
+            i = j
+        for s in sorted(sums):
+            _, _, _, avg, rank_sum, u, z, p, *_ = _test(s, "rest", n[s], len(values) - n[s], totals[s] / n[s], sums[s], ties, "two-sided", True, 0, ties > 0)
+            yield s, n[s], avg, rank_sum, u, z, p
+
+
+class Shred:
+    """A row's text to the named pieces of it: (output, piece) for every match of a pattern."""
+
+    def eval(self, text: str, output: str, pattern: str):
+        import re
+
+        for m in re.finditer(pattern, text or ""):
+            yield output, m[1] if m.re.groups else m[0]
+
+
+class UnnestMatrix:
+    """A flat matrix of width k to its cells (i, j, v), zeros left out."""
+
+    def eval(self, cells: list, k: int):
+        for at, v in enumerate(cells or []):
+            if v:
+                yield at // k, at % k, float(v)
+
+
+TABLE_FUNCTIONS = {
+    "mann_whitney": (RankTest, "sample string, n long, avg double, rank_sum double, u double, z double, p double"),
+    "shred": (Shred, "output string, piece string"),
+    "unnest_matrix": (UnnestMatrix, "i int, j int, v double"),
+}
+
+
 def register_all(spark: SparkSession) -> list[str]:
-    """Creates the SQL functions: vectors as inlined bodies, least squares as grouped aggregates, the rank
-    test as a table function for inputs that fit one task."""
+    """Creates the SQL functions: vectors, placement and z-scores as inlined bodies, least squares as grouped
+    aggregates, and the table functions, of which the rank test takes the rows of one partition."""
     from pyspark.sql.functions import udtf
 
+    from .functionals.tails import norm_sf_sql
     from .linalg import vector
     from .regress import ols
+    from .session import ship
 
-    class RankTest:
-        def __init__(self):
-            self.rows = []
-
-        def eval(self, row):
-            self.rows.append((str(row[0]), float(row[1])))
-
-        def terminate(self):
-            values = sorted(self.rows, key=lambda r: r[1])
-            i = 0
-            sums, n = {}, {}
-            while i < len(values):
-                j = i
-                while j < len(values) and values[j][1] == values[i][1]:
-                    j += 1
-                for s, _ in values[i:j]:
-                    sums[s] = sums.get(s, 0.0) + (i + j + 1) / 2
-                    n[s] = n.get(s, 0) + 1
-                i = j
-            for s in sorted(sums):
-                yield s, n[s], sums[s], sums[s] - n[s] * (n[s] + 1) / 2
-
-    table_function = udtf(RankTest, returnType="sample string, n long, rank_sum double, u double")
-    spark.udtf.register("mann_whitney", table_function)
-    return [*vector.register_sql(spark), *ols.register_sql(spark), "mann_whitney"]
+    ship(spark)
+    for name, (made, schema) in TABLE_FUNCTIONS.items():
+        spark.udtf.register(name, udtf(made, returnType=schema))
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION norm_sf(z DOUBLE) RETURNS DOUBLE RETURN {norm_sf_sql('z')}")
+    return [*vector.register_sql(spark), "norm_sf", *ols.register_sql(spark), *TABLE_FUNCTIONS]

@@ -7,6 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..linalg import vector as V
 from ..storage import landed
 
 
@@ -95,6 +96,15 @@ def hyperplane_candidates(df: DataFrame, row_id: str, vector: str, k: int, bands
     return one.join(two, "key").where("i > j").select("i", "j").distinct()
 
 
+def similar_vectors(df: DataFrame, row_id: str, vector: str, k: int, min_cos: float, bands: int = 24, bits: int = 8, seed: int = 1) -> DataFrame:
+    """(i, j, cos) of dense vectors with cosine of at least min_cos: hyperplane candidates, each checked. Pairs
+    that no band brings together are missed: at a cosine c a band does with (1 - acos(c) / pi)^bits."""
+    found = hyperplane_candidates(df, row_id, vector, k, bands, bits, seed)
+    side = lambda s: df.select(F.col(row_id).alias(s), F.col(vector).alias(f"v_{s}"))
+    both = found.join(side("i"), "i").join(side("j"), "j")
+    return both.select("i", "j", V.cosine("v_i", "v_j").alias("cos")).where(F.col("cos") >= min_cos)
+
+
 def near_copy_groups(pairs: DataFrame) -> DataFrame:
     """(node, component): groups of documents connected by pairs."""
     from ..graph.links import components

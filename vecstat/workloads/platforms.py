@@ -206,7 +206,7 @@ _X = ["1.0", "l_quantity", "l_discount", "l_tax", "l_extendedprice"]
 @query(" UNION ALL ".join(f"SELECT {5 * i + j}::BIGINT AS cell, round(sum({_X[i]}::DOUBLE * {_X[j]}), 2) + 0.0 AS total FROM lineitem" for i in range(5) for j in range(i, 5) if (i, j) != (4, 4)))
 def mr_gram(spark, sf_dir):
     """The summation form of least squares through map, combine and reduce."""
-    job = MapReduce(MF.gram_map, "cell long, total double", MF.sum_reduce, "cell long, total double", MF.sum_combine)
+    job = MapReduce(MF.gram_map, "cell long, total double", combine=MF.sum_combine, associative=True)
     return job.run(load(spark, sf_dir, "lineitem").select("l_quantity", "l_discount", "l_tax", "l_extendedprice")).where("cell <> 24").select("cell", stable("total", 2).alias("total"))
 
 
