@@ -1,4 +1,7 @@
-"""The corpus pipeline: documents to a mixed, cleaned training corpus, stage by stage."""
+"""The corpus pipeline: documents to a mixed, cleaned training corpus, stage by stage.
+
+Every stage takes null texts as empty, keeps the columns that it gets whatever their names, gives an empty
+table for an empty one, and treats rows that repeat as its docstring says."""
 
 from __future__ import annotations
 
@@ -9,27 +12,30 @@ from vecstat.llm.common import Scratch, table
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality classifier rejects go."""
+    """Documents that the quality classifier rejects go; a score that ties with the threshold stays, and rows
+    that repeat stay or go together."""
     return quality.keep_good(docs, quality.fit(docs, table(spark, sf_dir, "labels")))
 
 
 def exact_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of equal texts the one with the smallest id stays."""
+    """Of equal texts the one with the smallest id stays, null ids last; of rows that repeat in full, one."""
     return exactdedup.exact_dedup(docs)
 
 
 def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near duplicates the document with the smallest id stays."""
+    """Of each group of near duplicates the document with the smallest id stays; documents without words and
+    rows without an id stay."""
     return neardup.near_dedup(docs)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold a window of a benchmark item go."""
+    """Documents that hold a window of a benchmark item go; rows that repeat stay or go together."""
     return decontaminate.decontaminate(docs, table(spark, sf_dir, "benchmark"))
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The mix by source weights: a row for each copy of a document, with its shard."""
+    """The mix by source weights: a row for each copy of a document, with its shard. Where an id repeats, the
+    most copies that one of its rows has hold for each of them."""
     return mixing.mixed(docs, mixing.mixing_plan(docs))
 
 

@@ -127,6 +127,23 @@ def test_surrogates(odd, none):
     assert surrogates.with_surrogates(none).count() == 0 and surrogates.collisions(out).count() == 0
 
 
+def test_texts_of_many_megabytes(spark, labels):
+    """One text of 6 MB of distinct words beside a near copy and a short one, through every operator on texts."""
+    words = [f"w{i}" for i in range(800_000)]
+    big, near = " ".join(words), " ".join([*words[:700_000], *("x" for _ in range(1000)), *words[700_000:]])
+    docs = spark.createDataFrame([(1, big), (2, near), (3, "short one")], "doc_id long, text string").repartition(3)
+    cut = {r["doc_id"]: r["n_removed"] for r in suffixdedup.suffix_dedup(docs).collect()}
+    assert cut[1] == cut[3] == 0 and len(big) - 300 < cut[2] < len(near)
+    assert {r["doc_id"]: r["component"] for r in neardup.near_components(docs).collect()} == {1: 1, 2: 1, 3: 3}
+    assert all(len(r["restored"]) > 8 for r in toxicity.toxicity_scores(docs, toxicity.fit(docs, labels)).collect())
+    assert surrogates.with_surrogates(docs).join(docs.withColumnRenamed("text", "t"), "doc_id").where("text <> t").count() == 0
+    counted = {r["doc_id"]: r["n_tokens"] for r in tokencount.token_counts(docs).collect()}
+    assert counted[2] > counted[1] > 800_000 and counted[3] == 2
+    assert {r["doc_id"]: r["members"] for r in exactdedup.exact_groups(docs).collect()} == {1: 1, 2: 1, 3: 1}
+    bench = spark.createDataFrame([(1, " ".join(words[500_000:500_020]))], "item_id long, text string")
+    assert {r["doc_id"]: r["spans"] for r in decontaminate.contamination(docs, bench).select("doc_id", F.transform("spans", lambda s: s["first"]).alias("spans")).collect()} == {1: [500_000], 2: [500_000], 3: []}
+
+
 def test_held_out_share(spark):
     assert 150 < spark.range(1000).where(is_held_out(F.col("id"))).count() < 250
 

@@ -216,6 +216,87 @@ def test_held_out_accuracy(spark, name, label, least):
     assert s.min() >= 0 and s.max() <= 1 and auc(s, y) > least
 
 
+@pytest.mark.parametrize(("name", "label", "threshold", "floor"), [("op3_quality", "quality", quality.THRESHOLD, (0.98, 0.99, 0.9)), ("op5_toxicity", "toxic", toxicity.THRESHOLD, (0.97, 0.9, 0.98))])
+def test_held_out_decisions(spark, name, label, threshold, floor):
+    """Accuracy, and the share of label 1 and of label 0 that is decided right, at the query's threshold."""
+    big = "/root/testdata/sf0.1"
+    rows = queries.QUERIES[name](spark, big).where("held_out").join(spark.read.parquet(f"{big}/labels.parquet"), "doc_id").select("score", "predicted", label).collect()
+    assert all(r["predicted"] == int(r["score"] >= threshold) for r in rows)
+    right = np.array([r["predicted"] == r[label] for r in rows])
+    y = np.array([r[label] for r in rows])
+    assert right.mean() >= floor[0] and right[y == 1].mean() >= floor[1] and right[y == 0].mean() >= floor[2]
+
+
+def test_the_difference_is_the_only_evidence_of_quality():
+    """Texts of one length are ordered by the compressed-size difference alone."""
+    good, bad = [b"a plain sentence of common words follows here. " * 40] * 8, [b"zxq### vvk$$$ wqz%%% " * 90] * 8
+    m = quality.CompressionModel(good, bad)
+    y = np.array([0.0] * 8 + [1.0] * 8)
+    m.calibration = quality.Logistic(m.features([t[: 200 + 90 * i] for i, t in enumerate(bad)] + [t[: 200 + 90 * i] for i, t in enumerate(good)]), y)
+    texts = [(good[0][:k] + bad[0])[:600] for k in range(0, 600, 40)]
+    order = np.argsort([m.difference(t) for t in texts], kind="stable")
+    assert (np.diff(np.array(m.score(texts))[order]) >= -1e-12).all() and m.score(texts)[-1] > 0.9 > 0.1 > m.score(texts)[0]
+    assert m.score([b""]).shape == (1,) and 0 <= m.score([b""])[0] <= 1
+
+
+def brute_decode(token: str, model: toxicity.CharacterModel) -> float:
+    """The best score of all paths through the lattice."""
+
+    def score(pieces):
+        p, a, b = 0.0, 0, 0
+        for text, cost in pieces:
+            p += cost
+            for byte in text.encode():
+                c = toxicity._CLASS[byte]
+                p += model.score(a, b, c)
+                a, b = b, c
+        return p + model.score(a, b, 0)
+
+    return max((score(path), "".join(t for t, _ in path)) for path in itertools.product(*toxicity.lattice(token)))
+
+
+def test_viterbi_equals_all_paths():
+    restore = restorer(b" the idiot and moron was stupid as trash or a loser in those other ones ")
+    g = random.Random(15)
+    for token in ["1d10t", "m00r0n", "l0s3r", "tr@@sh", "s*up1d", "i d 1 0 t", "t\to o", "a\nb", *("".join(g.choice("i1dot0 rs3@") for _ in range(g.randint(1, 7))) for _ in range(150))]:
+        best, text = brute_decode(token, restore.model)
+        found = toxicity.decode(token, restore.model)
+        if found != text:  # only where two paths are as good
+            assert abs(best - brute_decode_of(token, restore.model, found)) < 1e-6, token
+
+
+def brute_decode_of(token: str, model, wanted: str) -> float:
+    best = -np.inf
+    for path in itertools.product(*toxicity.lattice(token)):
+        if "".join(t for t, _ in path) == wanted:
+            p, a, b = 0.0, 0, 0
+            for text, cost in path:
+                p += cost
+                for byte in text.encode():
+                    c = toxicity._CLASS[byte]
+                    p += model.score(a, b, c)
+                    a, b = b, c
+            best = max(best, p + model.score(a, b, 0))
+    return best
+
+
+def test_restoring_catches_disguised_words():
+    """Words learnt in plain form are caught in disguise, and would not be without restoring."""
+    g = random.Random(16)
+    clean = [f"w{g.choice('aeiou')}{g.choice('bdklmnrst')}{g.choice('aeiou')}{x}" for x in ("lo", "ra", "ne", "ti", "mu", "da", "so", "ke")]
+    bad = ["moron", "idiot", "loser", "trash"]
+    hide = {"moron": ["m0r0n", "m o r o n", "mooooron", "m.o.r.o.n"], "idiot": ["1d10t", "i d i o t", "idiiiiot", "!d!ot"], "loser": ["l0s3r", "l-o-s-e-r", "looooser", "lo$er"], "trash": ["tr@sh", "t r a s h", "trrrrash", "7rash"]}
+    text = lambda words: " ".join(g.choice(clean) for _ in range(12)) + " " + " ".join(words) + " " + " ".join(g.choice(clean) for _ in range(8))
+    train = [(text([g.choice(bad)] if k else []), k) for k in (0, 1) for _ in range(150)]
+    model = toxicity.ToxicityModel(restorer(" ".join(t for t, _ in train).encode()))
+    model.learn([t for t, _ in train], np.array([k for _, k in train], float))
+    hidden = [text([g.choice(hide[g.choice(bad)])]) for _ in range(100)]
+    plain = [text([]) for _ in range(100)]
+    caught = model.score(hidden) >= 0.5
+    unrestored = model.calibration(model.features([t.lower() for t in hidden])) >= 0.5
+    assert caught.mean() > 0.95 and unrestored.mean() < 0.5 and (model.score(plain) >= 0.5).mean() < 0.02
+
+
 @pytest.mark.parametrize(("said", "meant"), [("1d10t", "idiot"), ("m0r0n", "moron"), ("stuuuupid", "stupid"), ("i d i o t", "idiot"), ("tr@sh", "trash"), ("$tupid", "stupid"), ("l.0.s.e.r", "loser")])
 def test_deobfuscation(said, meant):
     counts = np.zeros(toxicity.SYMBOLS**3, np.int64)

@@ -327,8 +327,9 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Toxic
 
 
 def toxicity_scores(docs: DataFrame, model: ToxicityModel) -> DataFrame:
-    """docs with `score` (probability of being toxic) and `restored`, the text it was computed from. Null
-    counts as an empty text. Columns of these names are replaced."""
+    """docs with `score` (probability of being toxic) and `restored`, the text it was computed from, a row for
+    each row of docs. Null counts as an empty text; equal texts, rows that repeat among them, get equal
+    scores; an empty table gives an empty one. Columns of these names are replaced, others pass."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
     frame = docs.drop("score", "restored")
     at = frame.columns.index("text")
