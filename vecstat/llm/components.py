@@ -2,22 +2,25 @@
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import Scratch
 
 
-def components(links: DataFrame, scratch: Scratch, name: str, max_rounds: int = 60) -> DataFrame:
+def components(links: DataFrame, scratch: Scratch, name: str) -> DataFrame:
     """(node, component) with the smallest node of each component, for every node that has a link.
 
     links holds pairs (a, b). A step attaches neighbours to the smallest node seen, by an aggregation
     with partial minima and a join that adaptive execution can split, so a node with very many links
-    burdens no single task; the number of rounds grows with the logarithm of the longest chain."""
+    burdens no single task; the number of rounds grows with the logarithm of the longest chain. Nodes only
+    ever attach to smaller ones, so there is an end."""
     pairs = links.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     pairs = scratch.land(pairs, f"{name}-0")
     mark = None
-    for k in range(1, max_rounds + 1):
+    for k in count(1):
         both = pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
         large = both.join(least, "a").where("b > a and b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
@@ -29,6 +32,4 @@ def components(links: DataFrame, scratch: Scratch, name: str, max_rounds: int =
         if now == mark:
             break
         mark = now
-    else:
-        raise RuntimeError(f"components: no fixed point after {max_rounds} rounds")
     return pairs.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(pairs.select(F.col("b").alias("node"), F.col("b").alias("component"))).distinct()
