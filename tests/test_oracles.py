@@ -10,7 +10,6 @@ import pytest
 from vecstat.workloads import ORACLES, QUERIES
 
 DATA = "/root/testdata/sf0.001"
-NO_ROWS = {"base_rules", "graph_components", "graph_edges", "graph_degree", "pagerank", "clustering_coef", "adhoc_reach", "layer_crossjoin", "svm_quality"}
 
 
 def plain(v):
@@ -42,4 +41,4 @@ def test_query(spark, duck, name):
         assert sorted(df.columns) == sorted(columns)
         assert canonical(rows, df.columns) == canonical(right, columns)
     else:
-        assert rows or name in NO_ROWS
+        assert rows

@@ -303,3 +303,131 @@ def test_graph(spark):
     assert {r["node"]: r["cc"] for r in clustering_coefficient(e).collect()} == {1: 1.0, 2: 1.0, 3: pytest.approx(1 / 3), 4: 0.0, 7: 0.0, 8: 0.0}
     assert {r["node"]: r["component"] for r in components(e).collect()} == {1: 1, 2: 1, 3: 1, 4: 1, 7: 7, 8: 7}
     assert sum(r["rank"] for r in pagerank(e, iters=10).collect()) == pytest.approx(1)
+
+
+SF = "/root/testdata/sf0.01"
+
+
+def test_svm_queries_equal_numpy(spark):
+    """Scores of the least-squares machine from its closed form; the hinge machine's gradient vanishes; the
+    trait chart counts what the two machines say."""
+    from vecstat.functions.shapes import SHAPES
+    from vecstat.regress import svm as S
+    from vecstat.workloads import QUERIES
+    from vecstat.workloads.regressions import quality_rows
+
+    rows = quality_rows(spark, SF).collect()
+    x = np.array([[*r["vector"], 1.0] for r in rows])
+    y = np.where(np.array([r["quality"] for r in rows]) > 0, 1.0, -1.0)
+    train = np.array([not r["held"] for r in rows])
+    z, t, n, c = x[train], y[train], train.sum(), 100.0
+    penal = np.eye(x.shape[1])
+    penal[-1, -1] = 1e-8
+    w = np.linalg.solve(penal + c / n * z.T @ z, c / n * z.T @ t)
+    want = dict(zip([r["doc_id"] for r in rows], x @ w, strict=True))
+    got = {r["doc_id"]: r["score"] for r in QUERIES["svm_scores"](spark, SF).collect()}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-6 for k in want)
+    model = S.svm_fit(quality_rows(spark, SF).where("not held"), "quality", "vector", len(SHAPES), c=c)
+    v = np.append(model.weights[0], model.bias[0])
+    gap = 1 - t * (z @ v)
+    gradient = penal @ v - c / n * z.T @ (t * np.maximum(0, gap))
+    assert np.abs(gradient).max() < 1e-5
+    scored = S.svm_predict(quality_rows(spark, SF), model, "vector")
+    report = S.accuracy_and_margin(scored, "quality", "pred", "score").first()
+    side = y * (x @ v)
+    assert report["accuracy"] == pytest.approx((side > 0).mean()) and report["margin"] == pytest.approx(side.mean()) and report["least_margin"] == pytest.approx(side.min())
+    held = {(int(a), int(b)): 0 for a in (0, 1) for b in (0, 1)}
+    for good, said in zip(y[~train] > 0, (x @ v)[~train] > 0, strict=True):
+        held[int(good), int(said)] += 1
+    assert {(r["label"], r["pred"]): r["n"] for r in QUERIES["svm_quality"](spark, SF).collect()} == {k: m for k, m in held.items() if m}
+    chart = {(r["is_quality"], r["is_toxic"]): r["n"] for r in QUERIES["trait_chart"](spark, SF).collect()}
+    assert sum(chart.values()) == len(rows) and sum(m for (q, _), m in chart.items() if q) == int((x @ v > 0).sum())
+
+
+def test_click_model_equals_numpy(spark):
+    from vecstat.workloads import QUERIES
+
+    events = spark.read.parquet(f"{SF}/events.parquet").select("user_id", "event_type", "value").toPandas()
+    users = events.groupby("user_id")
+    counts = {t: (events.event_type == t).groupby(events.user_id).sum() for t in ("click", "view", "error", "purchase")}
+    x = np.column_stack([*(np.log1p(counts[t]) for t in ("click", "view", "error")), users.value.mean() / 50, np.ones(len(users))])
+    y, w, n = (counts["purchase"] > 10).to_numpy(float), np.zeros(5), len(users)
+    for _ in range(60):
+        p = 1 / (1 + np.exp(-x @ w))
+        w -= np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x / n + 1e-3 * np.eye(5), x.T @ (p - y) / n + 1e-3 * w)
+    want = dict(zip(counts["click"].index, x @ w, strict=True))
+    got = {r["user_id"]: r["score"] for r in QUERIES["click_model"](spark, SF).collect()}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-4 for k in want)
+
+
+def test_one_against_rest_equals_numpy(spark):
+    """Each class's weights make that class's gradient vanish."""
+    from vecstat.regress import svm as S
+
+    e = spark.read.parquet(f"{SF}/embeddings.parquet")
+    model = S.svm_fit(e, "label", "embedding", 64, c=10.0, classes=[0, 1, 2], max_outer=25)
+    rows = e.select("label", "embedding").collect()
+    z, labels = np.array([[*r["embedding"], 1.0] for r in rows]), np.array([r["label"] for r in rows])
+    penal = np.eye(65)
+    penal[-1, -1] = 1e-8
+    for k in range(3):
+        v, t = np.append(model.weights[k], model.bias[k]), np.where(labels == k, 1.0, -1.0)
+        assert np.abs(penal @ v - 10 / len(z) * z.T @ (t * np.maximum(0, 1 - t * (z @ v)))).max() < 1e-4
+
+
+def test_bootstrap_intervals_cover(spark):
+    """Of 300 tables of 40 normal values, the 95 % intervals of Poisson trials hold the mean about 95 times in 100."""
+    g = np.random.default_rng(4)
+    held = 0
+    steps = np.array(B.poisson_steps())
+    for k in range(300):
+        x = g.normal(5, 2, 40)
+        u = rng.uniform_array(np.arange(40)[:, None] * 400 + np.arange(400) + 1_000_000 * k, 42)
+        weights = np.searchsorted(steps, u, side="right")
+        means = (weights * x[:, None]).sum(0) / weights.sum(0)
+        lo, hi = np.quantile(means, [0.025, 0.975])
+        held += lo <= 5 <= hi
+    assert 0.88 < held / 300 < 0.99
+    assert abs(weights.mean() - 1) < 0.05 and abs(weights.var() - 1) < 0.1
+
+
+def test_portable_numbers_in_numpy_and_in_the_engine(spark):
+    got = [r[0] for r in spark.range(1000).select(rng.uniform_int(F.col("id"), 7)).collect()]
+    assert got == rng.uniform_array(np.arange(1000), 7).tolist()
+
+
+def test_rank_test_p_values_are_uniform(spark):
+    """Under the null, p-values of the normal approximation are spread evenly."""
+    from vecstat.functionals.mannwhitney import _test
+
+    g, ps = np.random.default_rng(5), []
+    for _ in range(400):
+        ranks = g.permutation(120) + 1.0
+        ps.append(_test("a", "b", 60, 60, 0.0, ranks[:60].sum(), 0.0, "two-sided", True, 0, True)[7])
+    ps = np.sort(ps)
+    assert np.abs(ps - (np.arange(400) + 0.5) / 400).max() < 1.63 / np.sqrt(400)
+
+
+def test_unequal_trials_are_warned_of(spark):
+    df = spark.range(50).select("id", F.col("id").cast("double").alias("v"))
+    with pytest.warns(UserWarning, match="unequal"):
+        t = B.bootstrap(df, "id", {"t": B.stat_mean("v")}, 3, [1, 5, 0]).collect()
+    assert sorted(r["trial_id"] for r in t) == [0, 1]
+    plan = B.design(spark, 30, 20, 28, replacement="trial")  # nearly the whole table
+    each = plan.groupBy("trial_id").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("row_id").alias("d")).collect()
+    assert len(each) == 20 and all(r["n"] == r["d"] == 28 for r in each)
+
+
+def test_centred_states_merge(spark):
+    """Wide and weighted least squares from merged states equal numpy, far from zero."""
+    g = np.random.default_rng(6)
+    x = g.normal(0, 1, (400, 15)) + 1e6
+    y = x @ np.arange(15) + g.normal(0, 0.1, 400) - 1e7
+    names = [f"x{i}" for i in range(15)]
+    df = spark.createDataFrame([(*map(float, r), float(t), float(k % 3 + 1)) for k, (r, t) in enumerate(zip(x, y, strict=True))], [*names, "y", "w"]).repartition(5)
+    fit = ols(df, "y", names)
+    assert np.allclose(fit.beta[1:], np.linalg.lstsq(x - x.mean(0), y - y.mean(), rcond=None)[0], atol=1e-5) and fit.r2 > 0.999
+    w = np.sqrt(np.arange(400) % 3 + 1.0)
+    a = np.column_stack([np.ones(400), x[:, 0] - 1e6])
+    weighted = ols(df, "y", ["x0"], weights="w")
+    assert np.allclose(weighted.beta[1], np.linalg.lstsq(a * w[:, None], y * w, rcond=None)[0][1], rtol=1e-6)

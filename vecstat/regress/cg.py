@@ -19,10 +19,42 @@ class NotPositiveDefinite(ValueError):
     pass
 
 
+@dataclass
+class State:
+    x: np.ndarray
+    r: np.ndarray
+    z: np.ndarray
+    v: np.ndarray
+    rz: float
+    alpha: float = 0.0
+
+
+def update_alpha(s: State, av: np.ndarray) -> float:
+    """The step along v that minimises the quadratic."""
+    curvature = float(s.v @ av)
+    if curvature <= 0:
+        raise NotPositiveDefinite(f"v'Av = {curvature:g}: the matrix is not positive definite")
+    return s.rz / curvature
+
+
+def update_x(s: State, alpha: float) -> np.ndarray:
+    return s.x + alpha * s.v
+
+
+def update_r(s: State, alpha: float, av: np.ndarray) -> np.ndarray:
+    return s.r - alpha * av
+
+
+def update_v(s: State, z: np.ndarray, rz: float) -> np.ndarray:
+    """The next direction, conjugate to the ones before."""
+    return z + rz / s.rz * s.v
+
+
 @dataclass
 class CGResult:
     x: np.ndarray
     history: list[tuple[int, float, float]] = field(default_factory=list)  # iteration, step length, |r|^2
+    states: list[State] = field(default_factory=list)  # one for each iteration, where asked for
 
     @property
     def iterations(self) -> int:
@@ -31,20 +63,15 @@ class CGResult:
     def solution_df(self, spark) -> DataFrame:
         return spark.createDataFrame([(i, float(x)) for i, x in enumerate(self.x)], "idx long, x double")
 
+    def states_df(self, spark) -> DataFrame:
+        """(iter, x, r, v, alpha): the state row of each iteration."""
+        rows = [(i, s.x.tolist(), s.r.tolist(), s.v.tolist(), float(s.alpha)) for i, s in enumerate(self.states)]
+        return spark.createDataFrame(rows, "iter int, x array<double>, r array<double>, v array<double>, alpha double")
+
     def history_df(self, spark) -> DataFrame:
         return spark.createDataFrame(self.history, "iter int, alpha double, rr double")
 
 
-@dataclass
-class State:
-    x: np.ndarray
-    r: np.ndarray
-    z: np.ndarray
-    v: np.ndarray
-    rz: float
-    alpha: float = 0.0
-
-
 def operator(a) -> Callable[[np.ndarray], np.ndarray]:
     """v -> A v for an array, a RowMatrix (one scan each) or a callable."""
     if isinstance(a, RowMatrix):
@@ -89,11 +116,12 @@ class Metered:
         return out
 
 
-def conjugate_gradient(a, b, x0=None, tol: float = 1e-10, abs_eps: float = 0.0, max_iter: int | None = None, precondition: np.ndarray | None = None, refresh: int = 50) -> CGResult:
+def conjugate_gradient(a, b, x0=None, tol: float = 1e-10, abs_eps: float = 0.0, max_iter: int | None = None, precondition: np.ndarray | None = None, refresh: int = 50, keep_states: bool = False) -> CGResult:
     """Solves A x = b with all vectors on the driver. Stops at |r|^2 <= max(tol^2 |b|^2, abs_eps); after n
     iterations at the latest unless max_iter says otherwise; every `refresh` iterations the residual is
     computed anew. precondition: a positive diagonal to divide by (Jacobi). A direction of non-positive
-    curvature raises NotPositiveDefinite. A v is computed once an iteration."""
+    curvature raises NotPositiveDefinite. A v is computed once an iteration. keep_states keeps every
+    iteration's state."""
     av, b = operator(a), np.asarray(b, float)
     x = np.zeros(len(b)) if x0 is None else np.asarray(x0, float).copy()
     d = np.ones(len(b)) if precondition is None else np.asarray(precondition, float)
@@ -103,22 +131,23 @@ def conjugate_gradient(a, b, x0=None, tol: float = 1e-10, abs_eps: float = 0.0,
 
     def step(s: State) -> State:
         w = av(s.v)
-        curvature = float(s.v @ w)
-        if curvature <= 0:
-            raise NotPositiveDefinite(f"v'Av = {curvature:g}: the matrix is not positive definite")
-        alpha = s.rz / curvature
-        x = s.x + alpha * s.v
-        n = len(history)
-        r = b - av(x) if n % refresh == 0 else s.r - alpha * w
+        alpha, n = update_alpha(s, w), len(history)
+        x = update_x(s, alpha)
+        r = b - av(x) if n % refresh == 0 else update_r(s, alpha, w)
         z = r / d
         rz = float(r @ z)
         history.append((n, alpha, float(r @ r)))
-        return State(x, r, z, z + rz / s.rz * s.v, rz, alpha)
+        new = State(x, r, z, update_v(s, z, rz), rz, alpha)
+        if keep_states:
+            states.append(new)
+        return new
 
     z = r / d
+    start = State(x, r, z, z, float(r @ z))
+    states = [start] if keep_states else []
     driver = IterativeDriver(len(b) if max_iter is None else max_iter)
-    end = driver.run(State(x, r, z, z, float(r @ z)), step, lambda _: history[-1][2] <= limit)
-    return CGResult(end.x, history)
+    end = driver.run(start, step, lambda _: history[-1][2] <= limit)
+    return CGResult(end.x, history, states)
 
 
 def conjugate_gradient_table(a: CoordMatrix, b: DataFrame, tol: float = 1e-10, max_iter: int = 50) -> tuple[DataFrame, DataFrame]:

@@ -147,6 +147,13 @@ def classification_report(df: DataFrame, label: str, pred: str) -> DataFrame:
     return n.join(total, n["label"].eqNullSafe(total["_l"])).select("label", "pred", "n", (F.col("n") / F.col("_t")).alias("share"))
 
 
+def accuracy_and_margin(df: DataFrame, label: str, pred: str, score: str) -> DataFrame:
+    """One row for a two-class model: n, accuracy, and the mean and least margin (the score on the label's
+    side; negative where the decision is wrong)."""
+    side = F.when(F.col(label) > 0, F.col(score)).otherwise(-F.col(score))
+    return df.agg(F.count(F.lit(1)).alias("n"), F.avg((F.col(pred) == (F.col(label) > 0).cast("int")).cast("double")).alias("accuracy"), F.avg(side).alias("margin"), F.min(side).alias("least_margin"))
+
+
 def newton_cg(grad_hess: Callable[[np.ndarray], tuple[float, np.ndarray, np.ndarray]], x0: np.ndarray, tol: float = 1e-8, max_outer: int = 50) -> tuple[np.ndarray, int]:
     """Minimises a smooth objective by its second-order expansion: grad_hess(x) gives value, gradient and
     Hessian; each step solves the quadratic model by CG, with step halving."""

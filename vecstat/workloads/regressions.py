@@ -162,6 +162,14 @@ def cg_normal_equations(spark, sf_dir):
     return CG.conjugate_gradient(CG.normal_operator(e, 1.0), b, tol=1e-9, max_iter=60).solution_df(spark).select("idx", stable("x", 5).alias("x"))
 
 
+@query(_cg_sql("avg", 0.01, 8, 0.0, "SELECT k::INTEGER AS iter, round(x[1], 6) + 0.0 AS x0, round(r[1], 6) + 0.0 AS r0, round(v[1], 6) + 0.0 AS v0, round(t, 6) + 0.0 AS alpha FROM s"))
+def cg_states(spark, sf_dir):
+    """The state row of each of eight iterations, by its first components."""
+    a, b = spd_system(spark, sf_dir)
+    rows = CG.conjugate_gradient(a, b, tol=0.0, max_iter=8, keep_states=True).states_df(spark)
+    return rows.select("iter", *(stable(F.col(c)[0]).alias(f"{c}0") for c in "xrv"), stable("alpha").alias("alpha"))
+
+
 RECURSIVE = """
 WITH RECURSIVE m AS (SELECT avg(l_quantity / 50 * l_quantity / 50) AS a, avg(l_quantity / 50) AS b, avg(l_extendedprice / 50000 * l_quantity / 50) AS p, avg(l_extendedprice / 50000) AS q FROM lineitem),
 s(k, x0, x1, r0, r1, v0, v1) AS (
