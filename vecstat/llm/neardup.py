@@ -258,8 +258,9 @@ def prefix_pairs(placed: DataFrame, texts: DataFrame, scratch: Scratch) -> DataF
     prefix = scratch.land(known.withColumn("at", at).where(100 * F.col("at") <= (100 - PERCENT) * F.col("n") + 100).select("s", "id", "component", "n", "at"), "prefix")
     scratch.drop("tokens")
     # a shingle that many prefixes hold is cut in parts: one side is dealt to them, the other copied
-    held = prefix.groupBy("s").agg(F.ceil(F.count(F.lit(1)) / TOGETHER).cast("int").alias("parts"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("s", "parts")
-    held = scratch.land(prefix.join(held, "s"), "held")
+    hot = scratch.land(prefix.groupBy("s").agg(F.ceil(F.count(F.lit(1)) / TOGETHER).cast("int").alias("parts")).where("parts > 1"), "hot")
+    few = hot.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+    held = prefix.join(F.broadcast(hot) if few else hot.hint("merge"), "s", "left").withColumn("parts", F.coalesce("parts", F.lit(1)))
     named = lambda df, x: df.select("s", "part", *(F.col(c).alias(f"{c}_{x}") for c in ("id", "component", "n", "at")))
     one = named(held.withColumn("part", F.pmod(F.xxhash64("id"), "parts").cast("int")), "a")
     two = named(held.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))), "b")
