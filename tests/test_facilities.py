@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from vecstat import metrics, registry
 from vecstat.baselines import baselines as B
+from vecstat.functionals.mannwhitney import mann_whitney
 from vecstat.linalg.layouts import MatrixHandle, choose_layout
 from vecstat.linalg.matrix import RowMatrix
 from vecstat.mapreduce.job import MapReduce, Pipeline, named, run_config
@@ -221,5 +222,8 @@ def test_registry(spark):
     coef, r2 = spark.sql("SELECT ols_coef(y, v), ols_r2(y, v) FROM xy").first()
     assert coef == pytest.approx([2 / 3, 0.5]) and r2 == pytest.approx(0.75)
     spark.createDataFrame([("A", 1.0), ("A", 2.0), ("B", 2.0), ("B", 3.0)], "s string, v double").createOrReplaceTempView("sv")
-    assert [tuple(r) for r in spark.sql("SELECT * FROM mann_whitney(TABLE(sv) WITH SINGLE PARTITION) ORDER BY sample").collect()] == [("A", 2, 3.5, 0.5), ("B", 2, 6.5, 3.5)]
+    found = spark.sql("SELECT * FROM mann_whitney(TABLE(sv) WITH SINGLE PARTITION) ORDER BY sample").collect()
+    assert [(r["sample"], r["n"], r["rank_sum"], r["u"]) for r in found] == [("A", 2, 3.5, 0.5), ("B", 2, 6.5, 3.5)]
+    whole = {r["sample"]: r for r in mann_whitney(spark.table("sv"), "s", "v").collect()}
+    assert all((r["z"], r["p"]) == pytest.approx((whole[r["sample"]]["z"], whole[r["sample"]]["p"])) for r in found)
     assert registry.call("z_score", df=df, col="y", mu=1, sd=1).count() == 3
