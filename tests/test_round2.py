@@ -20,3 +20,16 @@ def test_extract_goes_in_parts(spark, monkeypatch):
     got = B.extract_ols(df, "y", ["x"])
     assert got["rows"] == 1000 and got["beta"] == pytest.approx(whole["beta"], rel=1e-9)
     assert got["beta"] == pytest.approx(np.polyfit(range(1000), [3 * i - 7 + i % 2 for i in range(1000)], 1)[::-1], rel=1e-6)
+
+
+
+def test_export_goes_in_parts(spark, tmp_path):
+    df = spark.range(100).select(F.when(F.col("id") % 3 > 0, (F.col("id") % 3).cast("string")).alias("k"), F.col("id").cast("double").alias("v")).coalesce(1)
+    most = []
+
+    def work(f):
+        most.append(len(f))
+        return f.groupby("k", as_index=False, dropna=False).agg(n=("v", "size"), total=("v", "sum"))
+
+    back, _ = B.export_and_import(df, str(tmp_path / "x"), work, "k string, n long, total double", lambda f: f.groupby("k", as_index=False, dropna=False).sum(), rows=30)
+    assert max(most) <= 30 and {(r["n"], r["total"]) for r in back.collect()} == {(34, 1683.0), (33, 1617.0), (33, 1650.0)}
