@@ -33,3 +33,11 @@ def test_export_goes_in_parts(spark, tmp_path):
 
     back, _ = B.export_and_import(df, str(tmp_path / "x"), work, "k string, n long, total double", lambda f: f.groupby("k", as_index=False, dropna=False).sum(), rows=30)
     assert max(most) <= 30 and {(r["n"], r["total"]) for r in back.collect()} == {(34, 1683.0), (33, 1617.0), (33, 1650.0)}
+
+
+def test_families_are_fitted_above_zero(spark, tmp_path):
+    e = spark.createDataFrame([(0.0,), (1.0,), (3.0,)], "value double")
+    e.write.parquet(str(tmp_path / "events.parquet"))
+    got = {r["model"]: r["loglik"] for r in QUERIES["llr_families"](spark, str(tmp_path)).collect()}
+    assert got["exponential"] == pytest.approx(3 * -math.log(2) - 4 / 2, abs=1e-3) and math.isnan(got["lognormal"])
+    assert got["normal"] == pytest.approx(-1.5 * math.log(2 * math.pi) - (4 + 1 + 1) / 2, abs=1e-3)
