@@ -41,3 +41,10 @@ def test_families_are_fitted_above_zero(spark, tmp_path):
     got = {r["model"]: r["loglik"] for r in QUERIES["llr_families"](spark, str(tmp_path)).collect()}
     assert got["exponential"] == pytest.approx(3 * -math.log(2) - 4 / 2, abs=1e-3) and math.isnan(got["lognormal"])
     assert got["normal"] == pytest.approx(-1.5 * math.log(2 * math.pi) - (4 + 1 + 1) / 2, abs=1e-3)
+
+
+def test_large_sums_are_symmetric(spark):
+    cells = [(0, 1, 1e12), (1, 0, 1e12 + 0.01), (0, 0, 2e12)]
+    m = M.CoordMatrix(spark.createDataFrame(cells, "i long, j long, v double"))
+    assert m.is_symmetric(relative=1e-12) and not m.is_symmetric(1e-3)
+    assert not M.CoordMatrix(spark.createDataFrame([(0, 1, 1.0), (1, 0, 1.1)], "i long, j long, v double")).is_symmetric(relative=1e-12)
