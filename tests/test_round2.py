@@ -3,11 +3,15 @@
 import math
 
 import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
 from vecstat.baselines import baselines as B
 from vecstat.linalg import matrix as M
+from vecstat.text import pairs as P
+from vecstat.text import slices as S
+from vecstat.text import tfidf as T
 from vecstat.workloads import QUERIES
 
 DATA = "/root/testdata/sf0.001"
@@ -48,3 +52,37 @@ def test_large_sums_are_symmetric(spark):
     m = M.CoordMatrix(spark.createDataFrame(cells, "i long, j long, v double"))
     assert m.is_symmetric(relative=1e-12) and not m.is_symmetric(1e-3)
     assert not M.CoordMatrix(spark.createDataFrame([(0, 1, 1.0), (1, 0, 1.1)], "i long, j long, v double")).is_symmetric(relative=1e-12)
+
+
+def _texts(n: int) -> list[tuple[int, str | None]]:
+    g = np.random.default_rng(5)
+    made = [" ".join(f"w{chr(97 + int(x) % 26)}{chr(97 + int(x) // 26)}" for x in np.minimum(g.zipf(1.3, int(g.integers(3, 40))), 400)) for _ in range(n // 2)]
+    near = [t + " tail" for t in made[: n // 4]]
+    return list(enumerate([*made, *near, *made[: n // 8], *["same text here"] * (n // 8), "", None]))
+
+
+def _weighted(df):
+    return P.all_pairs_sparse(T.tfidf(T.term_counts(df, "doc_id", "text"))).toPandas()
+
+
+@pytest.fixture(scope="module")
+def texts(spark):
+    df = spark.createDataFrame(_texts(240), "doc_id long, text string")
+    return df, _weighted(df)
+
+
+@pytest.fixture
+def small_slices(monkeypatch):
+    monkeypatch.setattr(S, "SLICE_DOCS", 40)
+    monkeypatch.setattr(S, "AT_ONCE", 17)
+    monkeypatch.setattr(S, "HEAD", 9)
+
+
+def test_top_of_asked_documents_over_slices(texts, small_slices):
+    df, every = texts
+    asked = F.pmod("doc", F.lit(3)) == 0
+    got = {(r["doc"], r["rank"]): (r["other"], round(r["theta"], 7)) for r in S.Corpus(df, "doc_id", "text", asked).top(3, asked).collect()}
+    both = pd.concat([every.set_axis(["doc", "other", "theta"], axis=1), every.set_axis(["other", "doc", "theta"], axis=1)])
+    both = both[both["doc"] % 3 == 0].assign(near=lambda d: d["theta"].round(9)).sort_values(["doc", "near", "other"], ascending=[True, False, True])
+    both["rank"] = both.groupby("doc").cumcount() + 1
+    assert got == {(r.doc, r.rank): (r.other, round(r.theta, 7)) for r in both[both["rank"] <= 3].itertuples()}
