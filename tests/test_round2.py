@@ -86,3 +86,14 @@ def test_top_of_asked_documents_over_slices(texts, small_slices):
     both = both[both["doc"] % 3 == 0].assign(near=lambda d: d["theta"].round(9)).sort_values(["doc", "near", "other"], ascending=[True, False, True])
     both["rank"] = both.groupby("doc").cumcount() + 1
     assert got == {(r.doc, r.rank): (r.other, round(r.theta, 7)) for r in both[both["rank"] <= 3].itertuples()}
+
+
+def test_pairs_of_representatives_lose_no_link(texts, small_slices):
+    df, every = texts
+    c = S.Corpus(df, "doc_id", "text")
+    pairs = {(r["doc_i"], r["doc_j"]) for r in c.pairs(0.9).collect()}
+    copies = {r["doc_i"]: r["doc_j"] for r in c.copies().collect()}
+    links = {(r.doc_i, r.doc_j) for r in every[every["theta"] >= 0.9].itertuples()}
+    rep = lambda d: copies.get(d, d)
+    assert pairs == {(max(rep(i), rep(j)), min(rep(i), rep(j))) for i, j in links if rep(i) != rep(j)}
+    assert len(pairs) + len(copies) < len(links) / 2 and all((d, r) in links for d, r in copies.items())
