@@ -97,3 +97,10 @@ def test_pairs_of_representatives_lose_no_link(texts, small_slices):
     rep = lambda d: copies.get(d, d)
     assert pairs == {(max(rep(i), rep(j)), min(rep(i), rep(j))) for i, j in links if rep(i) != rep(j)}
     assert len(pairs) + len(copies) < len(links) / 2 and all((d, r) in links for d, r in copies.items())
+
+
+def test_owners_of_near_copies(spark, texts, tmp_path):
+    df, _ = texts
+    df.withColumn("source", F.when(F.col("doc_id") % 2 == 0, "a")).write.parquet(str(tmp_path / "documents.parquet"))
+    got = QUERIES["near_copy_owners"](spark, str(tmp_path)).collect()
+    assert max(r["documents"] for r in got) >= 30 and all(r["owners"] == 2 for r in got)
