@@ -104,3 +104,16 @@ def test_owners_of_near_copies(spark, texts, tmp_path):
     df.withColumn("source", F.when(F.col("doc_id") % 2 == 0, "a")).write.parquet(str(tmp_path / "documents.parquet"))
     got = QUERIES["near_copy_owners"](spark, str(tmp_path)).collect()
     assert max(r["documents"] for r in got) >= 30 and all(r["owners"] == 2 for r in got)
+
+
+@pytest.mark.parametrize("metric", ["cosine", "squared_norm"])
+def test_links_of_every_document(texts, small_slices, metric):
+    df, every = texts
+    values = P.all_pairs_sparse(T.tfidf(T.term_counts(df, "doc_id", "text")), metric).toPandas()
+    near = every[every["theta"] >= 0.5][["doc_i", "doc_j"]].merge(values, on=["doc_i", "doc_j"])
+    both = pd.concat([near[["doc_i", "theta"]].set_axis(["doc", "theta"], axis=1), near[["doc_j", "theta"]].set_axis(["doc", "theta"], axis=1)])
+    n, best = both.groupby("doc").size(), both.groupby("doc")["theta"].max()
+    rows = S.Corpus(df, "doc_id", "text").links(0.5, metric).collect()
+    assert len(rows) == df.count()
+    for r in rows:
+        assert r["n_links"] == n.get(r["doc"], 0) and (r["theta"] == pytest.approx(best[r["doc"]]) if r["n_links"] else r["theta"] is None)
