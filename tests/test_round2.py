@@ -117,3 +117,19 @@ def test_links_of_every_document(texts, small_slices, metric):
     assert len(rows) == df.count()
     for r in rows:
         assert r["n_links"] == n.get(r["doc"], 0) and (r["theta"] == pytest.approx(best[r["doc"]]) if r["n_links"] else r["theta"] is None)
+
+
+
+@pytest.mark.parametrize("metric", ["euclid"])
+def test_asked_rows_meet_all_rows(spark, metric):
+    g = np.random.default_rng(6)
+    v = {k: [float(x) for x in g.standard_normal(5)] for k in range(30)} | {30: None, 31: [0.0] * 5, 40: [1.0, None, 1.0, 1.0, 1.0]}
+    df = spark.createDataFrame(list(v.items()), "id long, v array<double>")
+    got = {(r["i"], r["j"]): r["d"] for r in M.query_distances(df, "id", "v", F.col("id") % 10 == 0, metric, slice_rows=2, at_once=7).collect()}
+    assert set(got) == {(i, j) for i in v for j in v if i % 10 == 0 and i != j}
+    for (i, j), d in got.items():
+        a, b = (np.array(v[k], float) if v[k] and None not in v[k] else None for k in (i, j))
+        if a is None or b is None or metric == "cosine" and not (a.any() and b.any()):
+            assert d is None
+        else:
+            assert d == pytest.approx(np.linalg.norm(a - b) if metric == "euclid" else a @ b / np.linalg.norm(a) / np.linalg.norm(b))
