@@ -120,7 +120,7 @@ def test_links_of_every_document(texts, small_slices, metric):
 
 
 
-@pytest.mark.parametrize("metric", ["euclid"])
+@pytest.mark.parametrize("metric", ["euclid", "cosine"])
 def test_asked_rows_meet_all_rows(spark, metric):
     g = np.random.default_rng(6)
     v = {k: [float(x) for x in g.standard_normal(5)] for k in range(30)} | {30: None, 31: [0.0] * 5, 40: [1.0, None, 1.0, 1.0, 1.0]}
