@@ -133,3 +133,13 @@ def test_asked_rows_meet_all_rows(spark, metric):
             assert d is None
         else:
             assert d == pytest.approx(np.linalg.norm(a - b) if metric == "euclid" else a @ b / np.linalg.norm(a) / np.linalg.norm(b))
+
+
+
+def test_asked_vectors_find_close_ones(spark):
+    g = np.random.default_rng(4)
+    base = g.standard_normal((40, 16))
+    df = spark.createDataFrame([(2 * i + j, [float(x) for x in b + 0.05 * j * g.standard_normal(16)]) for i, b in enumerate(base) for j in (0, 1)], "id long, v array<double>")
+    got = {(r["i"], r["j"]) for r in P.similar_vectors(df, "id", "v", 16, 0.95, bits=12, queries=F.col("id") % 4 == 0).collect()}
+    exact = {(r["i"], r["j"]) for r in M.query_distances(df, "id", "v", F.col("id") % 4 == 0, "cosine", 0.95).collect()}
+    assert got <= exact and len(got) >= 0.9 * len(exact) and len(exact) >= 20
