@@ -143,3 +143,10 @@ def test_asked_vectors_find_close_ones(spark):
     got = {(r["i"], r["j"]) for r in P.similar_vectors(df, "id", "v", 16, 0.95, bits=12, queries=F.col("id") % 4 == 0).collect()}
     exact = {(r["i"], r["j"]) for r in M.query_distances(df, "id", "v", F.col("id") % 4 == 0, "cosine", 0.95).collect()}
     assert got <= exact and len(got) >= 0.9 * len(exact) and len(exact) >= 20
+
+
+
+def test_counts_by_batch_equal_counts(spark):
+    df = spark.createDataFrame([("a", "<p>One\ntwo</p\n>two"), ("a", "two<b"), ("b", None), ("b", "<i>x</i>y"), (None, "z")], "host string, html string")
+    plain = T.term_counts(df.select("host", F.regexp_replace("html", "<[^>]*>", " ").alias("text")), "host", "text").collect()
+    assert {tuple(r) for r in T.term_counts_by_batch(df, "host", "html", blank="<[^>]*>").collect()} == {tuple(r) for r in plain}

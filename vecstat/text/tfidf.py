@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import re
+from collections import Counter
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -15,6 +19,25 @@ def term_counts(df: DataFrame, doc: str, text: str, pattern: str = "[a-z]+") ->
     return df.select(F.col(doc).alias("doc"), F.explode(tokens(F.col(text), pattern)).alias("term")).groupBy("doc", "term").agg(F.count(F.lit(1)).alias("n"))
 
 
+def term_counts_by_batch(df: DataFrame, doc: str, text: str, pattern: str = "[a-z]+", blank: str | None = None) -> DataFrame:
+    """The same rows, counted inside Arrow batches first: for few docs of many texts. What matches `blank`
+    counts as a space."""
+    rows = df.select(F.col(doc).alias("doc"), F.col(text).alias("text"))
+    kind = rows.schema["doc"].dataType.simpleString()
+
+    def run(batches):
+        find, gap = re.compile(pattern).findall, re.compile(blank) if blank else None
+        for batch in batches:
+            n: dict = {}
+            for key, words in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                n.setdefault(key, Counter()).update(find((gap.sub(" ", words or "") if gap else words or "").lower()))
+            cells = [(d, t, c) for d, by in n.items() for t, c in by.items()]
+            columns = ([r[k] for r in cells] for k in range(3))
+            yield pa.RecordBatch.from_arrays([pa.array(v, f.type) for v, f in zip(columns, (batch.schema.field(0), pa.field("t", pa.string()), pa.field("n", pa.int64())), strict=True)], ["doc", "term", "n"])
+
+    return rows.mapInArrow(run, f"doc {kind}, term string, n long").groupBy("doc", "term").agg(F.sum("n").alias("n"))
+
+
 def doc_totals(tc: DataFrame) -> DataFrame:
     return tc.groupBy("doc").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("n_terms"))
 
