@@ -150,3 +150,8 @@ def test_counts_by_batch_equal_counts(spark):
     df = spark.createDataFrame([("a", "<p>One\ntwo</p\n>two"), ("a", "two<b"), ("b", None), ("b", "<i>x</i>y"), (None, "z")], "host string, html string")
     plain = T.term_counts(df.select("host", F.regexp_replace("html", "<[^>]*>", " ").alias("text")), "host", "text").collect()
     assert {tuple(r) for r in T.term_counts_by_batch(df, "host", "html", blank="<[^>]*>").collect()} == {tuple(r) for r in plain}
+
+
+def test_feed_carries_every_event(spark):
+    got, events = QUERIES["feed_source"](spark, DATA).collect(), spark.read.parquet(f"{DATA}/events.parquet").collect()
+    assert sorted((r["reading"], r["level"]) for r in got) == sorted((r["event_id"], r["value"]) for r in events)
